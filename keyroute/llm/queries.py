@@ -6,18 +6,37 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import quality_rules
+from . import quality_rules, range_coder, token_counts
+from .store import fresh_path
 from .tables import table
 
 Query = Callable[[SparkSession, str], DataFrame]
 
 
+def tokenizer(name: str) -> str:
+    from keyroute import _tokenizer_assets
+
+    return _tokenizer_assets.path(name)
+
+
+def op3_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return token_counts.count_tokens(table(spark, sf_dir, "documents"), tokenizer("byte_bpe_50k.json"), token_counts.fresh_cache(spark))
+
+
+def op8_range_coder(spark: SparkSession, sf_dir: str) -> DataFrame:
+    path = fresh_path(spark, "token-ids")
+    range_coder.write_ids(table(spark, sf_dir, "documents"), tokenizer("byte_bpe_50k.json"), 2, path)
+    return range_coder.read_ids(spark, path)
+
+
 def op7_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     return quality_rules.report(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
 
 
 QUERIES: dict[str, Query] = {
+    "op3_token_counts": op3_token_counts,
     "op7_quality_rules": op7_quality_rules,
+    "op8_range_coder": op8_range_coder,
 }
 
 ORACLE_SQL: dict[str, str] = {}
