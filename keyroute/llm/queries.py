@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import quality_rules, range_coder, token_counts
+from . import minmax_dedup, quality_rules, range_coder, token_counts
 from .store import fresh_path
 from .tables import table
 
@@ -19,6 +19,10 @@ def tokenizer(name: str) -> str:
     return _tokenizer_assets.path(name)
 
 
+def op2_minmax_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return minmax_dedup.near_duplicates(table(spark, sf_dir, "documents"), minmax_dedup.Similarity(words=3, percent=85))
+
+
 def op3_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     return token_counts.count_tokens(table(spark, sf_dir, "documents"), tokenizer("byte_bpe_50k.json"), token_counts.fresh_cache(spark))
 
@@ -34,6 +38,7 @@ def op7_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 QUERIES: dict[str, Query] = {
+    "op2_minmax_dedup": op2_minmax_dedup,
     "op3_token_counts": op3_token_counts,
     "op7_quality_rules": op7_quality_rules,
     "op8_range_coder": op8_range_coder,
