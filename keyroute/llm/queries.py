@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import minmax_dedup, quality_rules, range_coder, token_counts
+from . import line_chunks, minmax_dedup, quality_rules, range_coder, spaced_seeds, token_counts
 from .store import fresh_path
 from .tables import table
 
@@ -33,6 +33,14 @@ def op8_range_coder(spark: SparkSession, sf_dir: str) -> DataFrame:
     return range_coder.read_ids(spark, path)
 
 
+def op4_spaced_seeds(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return spaced_seeds.report(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark"))
+
+
+def op10_line_chunks(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return line_chunks.report(table(spark, sf_dir, "documents"))
+
+
 def op7_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     return quality_rules.report(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
 
@@ -40,8 +48,10 @@ def op7_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
 QUERIES: dict[str, Query] = {
     "op2_minmax_dedup": op2_minmax_dedup,
     "op3_token_counts": op3_token_counts,
+    "op4_spaced_seeds": op4_spaced_seeds,
     "op7_quality_rules": op7_quality_rules,
     "op8_range_coder": op8_range_coder,
+    "op10_line_chunks": op10_line_chunks,
 }
 
 ORACLE_SQL: dict[str, str] = {}
