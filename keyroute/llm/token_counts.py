@@ -77,7 +77,9 @@ def count_tokens(docs: DataFrame, tokenizer: str, cache: str, limit: int = 512)
     misses = distinct.join(known, "digest", "left_anti").mapInArrow(_count(tokenizer), "digest binary, n_tokens long")
     misses.select(F.lit(version).alias("version"), "digest", "n_tokens").write.mode("append").parquet(cache)
     sizes = keyed.select("doc_id", F.octet_length("text").cast("long").alias("n_bytes"), "digest")
-    return sizes.join(read_cache(spark, cache, version), "digest").select("doc_id", "n_bytes", "n_tokens", (F.col("n_tokens") > limit).alias("over_limit"))
+    # dealt anew behind its aggregate: the join's own exchanges are then ones that Spark may split where copies pile up
+    stored = read_cache(spark, cache, version).repartition(int(spark.conf.get("spark.sql.shuffle.partitions")))
+    return sizes.join(stored, "digest").select("doc_id", "n_bytes", "n_tokens", (F.col("n_tokens") > limit).alias("over_limit"))
 
 
 def fresh_cache(spark: SparkSession) -> str:
