@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import line_chunks, minmax_dedup, quality_rules, range_coder, spaced_seeds, token_counts
+from . import line_chunks, minmax_dedup, quality_rules, range_coder, spaced_seeds, suffix_radix, token_counts, window_index
 from .store import fresh_path
 from .tables import table
 
@@ -41,6 +41,14 @@ def op10_line_chunks(spark: SparkSession, sf_dir: str) -> DataFrame:
     return line_chunks.report(table(spark, sf_dir, "documents"))
 
 
+def op5_window_index(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return window_index.report(table(spark, sf_dir, "documents"))
+
+
+def op6_suffix_radix(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return suffix_radix.report(table(spark, sf_dir, "documents"))
+
+
 def op7_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     return quality_rules.report(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
 
@@ -49,6 +57,8 @@ QUERIES: dict[str, Query] = {
     "op2_minmax_dedup": op2_minmax_dedup,
     "op3_token_counts": op3_token_counts,
     "op4_spaced_seeds": op4_spaced_seeds,
+    "op5_window_index": op5_window_index,
+    "op6_suffix_radix": op6_suffix_radix,
     "op7_quality_rules": op7_quality_rules,
     "op8_range_coder": op8_range_coder,
     "op10_line_chunks": op10_line_chunks,
