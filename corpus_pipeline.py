@@ -1,12 +1,19 @@
-"""Cleaning a corpus in stages, each one operator of keyroute.llm."""
+"""Cleaning a corpus in stages, each one operator of keyroute.llm.
+
+Quality rules drop rows, line dedup shortens texts, near-duplicate removal keeps one row of each group,
+decontamination drops rows with benchmark passages, and the last stage adds each text's piece ids and
+puts the text decoded from them in its place.
+"""
 
 from __future__ import annotations
 
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
-from keyroute.llm import quality_rules
+from keyroute.llm import line_chunks, minmax_dedup, piece_codec, quality_rules, spaced_seeds
+from keyroute.llm.queries import tokenizer
 from keyroute.llm.store import written
 from keyroute.llm.tables import table
 
@@ -17,8 +24,30 @@ def quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     return quality_rules.keep(docs, table(spark, sf_dir, "labels"))
 
 
+def lines(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    return line_chunks.deduplicate(docs)
+
+
+def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    return minmax_dedup.deduplicate(docs)
+
+
+def decontamination(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    return spaced_seeds.clean(docs, table(spark, sf_dir, "benchmark"))
+
+
+def pieces(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    path = tokenizer("piece_bpe_32k.model")
+    encoded = piece_codec.decode(piece_codec.encode(docs, path, "piece_ids"), path, "piece_ids", "decoded")
+    return encoded.withColumn("text", F.when(F.col("text").isNotNull(), F.col("decoded"))).drop("decoded")
+
+
 STAGES: list[tuple[str, Stage]] = [
     ("quality_rules", quality),
+    ("line_dedup", lines),
+    ("near_duplicates", near_duplicates),
+    ("decontamination", decontamination),
+    ("pieces", pieces),
 ]
 
 #: SQL has no learned rules and no tokenizer; tests/llm compares with a brute-force version.

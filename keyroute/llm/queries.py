@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import line_chunks, minmax_dedup, quality_rules, range_coder, spaced_seeds, suffix_radix, token_counts, window_index
+from . import line_chunks, minmax_dedup, piece_codec, quality_rules, range_coder, spaced_seeds, suffix_radix, token_counts, window_index
 from .store import fresh_path
 from .tables import table
 
@@ -49,6 +49,10 @@ def op6_suffix_radix(spark: SparkSession, sf_dir: str) -> DataFrame:
     return suffix_radix.report(table(spark, sf_dir, "documents"))
 
 
+def op9_piece_codec(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return piece_codec.report(table(spark, sf_dir, "documents"), tokenizer("piece_bpe_32k.model"))
+
+
 def op7_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     return quality_rules.report(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
 
@@ -61,6 +65,7 @@ QUERIES: dict[str, Query] = {
     "op6_suffix_radix": op6_suffix_radix,
     "op7_quality_rules": op7_quality_rules,
     "op8_range_coder": op8_range_coder,
+    "op9_piece_codec": op9_piece_codec,
     "op10_line_chunks": op10_line_chunks,
 }
 
