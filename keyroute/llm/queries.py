@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import line_chunks, minmax_dedup, piece_codec, quality_rules, range_coder, spaced_seeds, suffix_radix, token_counts, window_index
+from . import line_chunks, maxent_lm, minmax_dedup, piece_codec, quality_rules, range_coder, spaced_seeds, suffix_radix, token_counts, window_index
 from .store import fresh_path
 from .tables import table
 
@@ -19,6 +19,10 @@ def tokenizer(name: str) -> str:
     return _tokenizer_assets.path(name)
 
 
+def op1_maxent_lm(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return maxent_lm.score(table(spark, sf_dir, "documents"))
+
+
 def op2_minmax_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return minmax_dedup.near_duplicates(table(spark, sf_dir, "documents"), minmax_dedup.Similarity(words=3, percent=85))
 
@@ -58,6 +62,7 @@ def op7_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 QUERIES: dict[str, Query] = {
+    "op1_maxent_lm": op1_maxent_lm,
     "op2_minmax_dedup": op2_minmax_dedup,
     "op3_token_counts": op3_token_counts,
     "op4_spaced_seeds": op4_spaced_seeds,
