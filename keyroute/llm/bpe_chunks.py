@@ -19,10 +19,26 @@ _ENDS_OPEN = re.compile(r"\s\Z")
 JOINED = 2_000  # chunks given to the library in one string
 
 
+class Numbers(dict):
+    """Numbers of chunks by first use; the unseen ones wait to be learned."""
+
+    def __init__(self):
+        super().__init__()
+        self.unseen: list[str] = []
+
+    def __missing__(self, chunk: str) -> int:
+        number = self[chunk] = len(self)
+        self.unseen.append(chunk)
+        return number
+
+
+CAPACITY = 1_400_000  # some 350 MB in a worker
+
+
 class ChunkEncoder:
     """Ids of texts. Known chunks are forgotten when there are more than capacity of them."""
 
-    def __init__(self, path: str, capacity: int = 800_000):
+    def __init__(self, path: str, capacity: int = CAPACITY):
         os.environ["TOKENIZERS_PARALLELISM"] = "false"  # a task has one core
         from tokenizers import Tokenizer
 
@@ -35,40 +51,37 @@ class ChunkEncoder:
         self._forget()
 
     def _forget(self) -> None:
-        self.index: dict[str, int] = {}
+        self.index = Numbers()
         self.start, self.length, self.pool, self.used = np.zeros(1024, np.int64), np.zeros(1024, np.int32), np.zeros(4096, np.int32), 0
 
     def _whole(self, texts: list[str]) -> list[list[int]]:
         return [e.ids for e in self.library.encode_batch_fast(texts, add_special_tokens=False)]
 
-    def _learn(self, chunks: list[str]) -> None:
-        """Chunks as parts() gives them: with a mark in front, the beginning of a text; else what follows a space."""
+    def _learn(self, chunks: list[str], number: int) -> None:
+        """Ids of chunks as parts() gives them, the first with the given number: with a mark in front, the
+        beginning of a text; else what follows a space."""
         alone, joined = [], []
-        for c in chunks:
-            (alone if not c or c[0] == " " or _ENDS_OPEN.search(c) else joined).append(c)
-        known = [(c, np.array(ids, np.int32)) for c, ids in zip(alone, self._whole([c[1:] if c[:1] == " " else " " + c for c in alone]), strict=True)]
-        texts = ["".join([" " + c for c in joined[i : i + JOINED]]) for i in range(0, len(joined), JOINED)]
-        n = len(self.index)
-        for i, ids in enumerate(self._whole(texts)):
-            flat = np.array(ids, np.int32)
-            self._add(joined[i * JOINED : (i + 1) * JOINED], flat, np.flatnonzero(self.opens[flat]))
-        for c, ids in known:
-            self._add([c], ids, np.zeros(1, np.int64))
-        assert len(self.index) == n + len(chunks)
-
-    def _add(self, chunks: list[str], flat: np.ndarray, starts: np.ndarray) -> None:
-        n, m = len(self.index), len(chunks)
-        if len(starts) != m:
+        for i, c in enumerate(chunks):
+            (alone if not c or c[0] == " " or _ENDS_OPEN.search(c) else joined).append(i)
+        for lo in range(0, len(joined), JOINED):
+            at = joined[lo : lo + JOINED]
+            flat = np.array(self._whole(["".join([" " + chunks[i] for i in at])])[0], np.int32)
+            self._put(np.array(at) + number, flat, np.flatnonzero(self.opens[flat]))
+        texts = [chunks[i][1:] if chunks[i][:1] == " " else " " + chunks[i] for i in alone]
+        for i, ids in zip(alone, self._whole(texts), strict=True):
+            self._put(np.array([i + number]), np.array(ids, np.int32), np.zeros(1, np.int64))
+
+    def _put(self, numbers: np.ndarray, flat: np.ndarray, starts: np.ndarray) -> None:
+        if len(starts) != len(numbers):
             raise AssertionError("chunks and their first ids disagree")
-        while n + m > len(self.start):
+        while len(self.index) > len(self.start):
             self.start, self.length = np.concatenate([self.start, np.zeros_like(self.start)]), np.concatenate([self.length, np.zeros_like(self.length)])
         while self.used + len(flat) > len(self.pool):
             self.pool = np.concatenate([self.pool, np.zeros_like(self.pool)])
         self.pool[self.used : self.used + len(flat)] = flat
-        self.start[n : n + m] = starts + self.used
-        self.length[n : n + m] = np.diff(np.append(starts, len(flat)))
+        self.start[numbers] = starts + self.used
+        self.length[numbers] = np.diff(np.append(starts, len(flat)))
         self.used += len(flat)
-        self.index.update(zip(chunks, range(n, n + m), strict=True))
 
     def parts(self, text: str) -> list[str] | None:
         if _UNCLEAN.search(text) or any(s in text for s in self.special):
@@ -90,10 +103,11 @@ class ChunkEncoder:
             else:
                 counts[i] = len(parts)
                 flat += parts
-        unseen = [c for c in set(flat) if c not in self.index]
-        if unseen:
-            self._learn(unseen)
+        known = len(self.index)
         numbers = np.fromiter(map(self.index.__getitem__, flat), np.int64, len(flat))
+        if self.index.unseen:
+            unseen, self.index.unseen = self.index.unseen, []
+            self._learn(unseen, known)
         return numbers, counts, dict(zip(odd, (np.array(x, np.int32) for x in self._whole([texts[i] for i in odd])), strict=True))
 
     def count(self, texts: list[str]) -> np.ndarray:

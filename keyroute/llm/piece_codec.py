@@ -30,7 +30,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import types as T
 
-from .bpe_chunks import ChunkEncoder
+from .bpe_chunks import CAPACITY, ChunkEncoder
 from .token_counts import text_slices
 
 MARK = "▁"
@@ -170,7 +170,7 @@ class PieceModel:
 class PieceEncoder(ChunkEncoder):
     """Ids of texts by a PieceModel, with one walk for each distinct word."""
 
-    def __init__(self, path: str, capacity: int = 800_000):
+    def __init__(self, path: str, capacity: int = CAPACITY):
         self.model, self.capacity = PieceModel(path), capacity
         self.size = len(self.model.pieces)
         self._forget()
@@ -186,11 +186,11 @@ class PieceEncoder(ChunkEncoder):
     def _whole(self, texts: list[str]) -> list[list[int]]:
         return [self.model.segment(t) for t in texts]
 
-    def _learn(self, chunks: list[str]) -> None:
+    def _learn(self, chunks: list[str], number: int) -> None:
         ids = self._whole(chunks)
         length = np.fromiter(map(len, ids), np.int64, len(ids))
         flat = np.fromiter((i for x in ids for i in x), np.int32, int(length.sum()))
-        self._add(chunks, flat, np.cumsum(length) - length)
+        self._put(np.arange(number, number + len(chunks)), flat, np.cumsum(length) - length)
 
 
 _SEGMENT = re.compile(f"{MARK}+[^{MARK}]*|[^{MARK}]+")

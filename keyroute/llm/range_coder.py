@@ -21,6 +21,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .bpe_chunks import encoder
+from .store import written
 from .token_counts import text_slices
 
 BITS, LANES, STRIDE, BLOCK = 20, 2048, 128, 1 << 19
@@ -110,30 +111,28 @@ def decode_block(n: int, payload: bytes, states: bytes, marks: bytes, mark_words
     return out
 
 
-def _histogram(path: str, end_id: int):
-    def run(batches):
-        total = None
-        for b in batches:
-            for texts in text_slices(b.column(0)):
-                h = encoder(path).histogram(texts)
-                h[end_id] += len(texts)
-                total = h if total is None else total + h
-        if total is not None:
-            at = np.flatnonzero(total)
-            yield pa.RecordBatch.from_arrays([pa.array(at), pa.array(total[at])], names=["id", "n"])
+@dataclass(frozen=True)
+class Sparse:
+    """A block's own table, for the pass before the shared one is known."""
 
-    return run
+    symbols: bytes
+    shares: bytes
 
+    @classmethod
+    def of(cls, f: Frequencies) -> Sparse:
+        seen = np.flatnonzero(f.share)
+        return cls(seen.astype("<u4").tobytes(), f.share[seen].astype("<u4").tobytes())
+
+    def dense(self) -> Frequencies:
+        symbols = np.frombuffer(self.symbols, "<u4")
+        share = np.zeros(int(symbols[-1]) + 1, np.uint64)
+        share[symbols] = np.frombuffer(self.shares, "<u4")
+        return Frequencies(share)
 
-def frequencies(docs: DataFrame, tokenizer: str, end_id: int) -> Frequencies:
-    """The shared table, counted over all texts. The driver gets one row for each id of the vocabulary."""
-    counted = docs.select("text").mapInArrow(_histogram(tokenizer, end_id), "id long, n long").groupBy("id").agg(F.sum("n").alias("n")).toPandas()
-    counts = np.zeros(max(int(counted["id"].max()) + 1 if len(counted) else 1, end_id + 1))
-    counts[counted["id"].to_numpy(np.int64)] = counted["n"].to_numpy()
-    return quantised(counts)
 
+def _tokenise(path: str, end_id: int):
+    """Documents to blocks of ids, each under its own table."""
 
-def _encode(path: str, end_id: int, table):
     def run(batches):
         from pyspark import TaskContext
 
@@ -143,10 +142,12 @@ def _encode(path: str, end_id: int, table):
         def flush():
             nonlocal block, first, ids, sizes, docs, size
             flat, length = np.concatenate(ids), np.concatenate(sizes)
-            row = {"part": part, "block": block, "first": first, "n_tokens": len(flat), "n_docs": len(docs), "doc_ids": np.array([d or 0 for d in docs], "<i8").tobytes(), "null_ids": np.packbits([d is None for d in docs]).tobytes(), "lengths": length.astype("<i8").tobytes(), "checksum": zlib.crc32(flat.astype("<u4").tobytes())} | encode_block(flat, table.value)
+            own = quantised(np.bincount(flat))
+            table = Sparse.of(own)
+            row = {"part": part, "block": block, "first": first, "n_tokens": len(flat), "n_docs": len(docs), "doc_ids": np.array([d or 0 for d in docs], "<i8").tobytes(), "null_ids": np.packbits([d is None for d in docs]).tobytes(), "lengths": length.astype("<i8").tobytes(), "checksum": zlib.crc32(flat.astype("<u4").tobytes()), "symbols": table.symbols, "shares": table.shares} | encode_block(flat, own)
             block, first = block + 1, first + len(flat)
             ids, sizes, docs, size = [], [], [], 0
-            return pa.RecordBatch.from_pylist([row], schema=ARROW_SCHEMA)
+            return pa.RecordBatch.from_pylist([row], schema=OWN_ARROW)
 
         for b in batches:
             doc_ids, done = b.column(0).to_pylist(), 0
@@ -170,18 +171,62 @@ def _encode(path: str, end_id: int, table):
     return run
 
 
+def _own_ids(row: dict) -> np.ndarray:
+    return decode_block(row["n_tokens"], row["payload"], row["states"], row["marks"], row["mark_words"], Sparse(row["symbols"], row["shares"]).dense())
+
+
+def _histogram(batches):
+    total = np.zeros(0, np.int64)
+    for b in batches:
+        for row in b.to_pylist():
+            n = np.bincount(_own_ids(row))
+            if len(n) > len(total):
+                n, total = total, n
+            total[: len(n)] += n
+    if total.any():
+        at = np.flatnonzero(total)
+        yield pa.RecordBatch.from_arrays([pa.array(at), pa.array(total[at])], names=["id", "n"])
+
+
+def frequencies(own: DataFrame) -> Frequencies:
+    """The shared table, counted over all blocks. The driver gets one row for each id of the vocabulary."""
+    counted = own.select("n_tokens", "payload", "states", "marks", "mark_words", "symbols", "shares").mapInArrow(_histogram, "id long, n long").groupBy("id").agg(F.sum("n").alias("n")).toPandas()
+    counts = np.zeros(int(counted["id"].max()) + 1 if len(counted) else 1)
+    counts[counted["id"].to_numpy(np.int64)] = counted["n"].to_numpy()
+    return quantised(counts)
+
+
+def _recode(table):
+    def run(batches):
+        for b in batches:
+            for row in b.to_pylist():
+                coded = encode_block(_own_ids(row), table.value)
+                yield pa.RecordBatch.from_pylist([{k: v for k, v in row.items() if k not in ("symbols", "shares")} | coded], schema=ARROW_SCHEMA)
+
+    return run
+
+
 ARROW_SCHEMA = pa.schema([(n, {"int": pa.int32(), "long": pa.int64(), "binary": pa.binary()}[t]) for n, t in (x.split() for x in BLOCK_SCHEMA.split(", "))])
 
 
-def write_ids(docs: DataFrame, tokenizer: str, end_id: int, path: str, freq: Frequencies | None = None) -> Frequencies:
-    """Write the ids of all texts in ascending doc_id order to path; the frequency table goes to path/table."""
+OWN_SCHEMA = BLOCK_SCHEMA + ", symbols binary, shares binary"
+OWN_ARROW = pa.schema([*ARROW_SCHEMA, pa.field("symbols", pa.binary()), pa.field("shares", pa.binary())])
+
+
+def write_ids(docs: DataFrame, tokenizer: str, end_id: int, path: str) -> Frequencies:
+    """Write the ids of all texts in ascending doc_id order to path; the frequency table goes to path/table.
+
+    Texts are tokenised once, into blocks under tables of their own; those give the shared table, and are
+    coded again under it.
+    """
     spark = docs.sparkSession
-    freq = freq or frequencies(docs, tokenizer, end_id)
-    shared = spark.sparkContext.broadcast(freq)  # of the vocabulary's size
     order = [F.col("doc_id").asc_nulls_first(), F.xxhash64("text"), F.length("text")]
     n = int(spark.conf.get("spark.sql.shuffle.partitions"))
     rows = docs.select("doc_id", "text").repartitionByRange(n, *order).sortWithinPartitions(*order)
-    rows.mapInArrow(_encode(tokenizer, end_id, shared), BLOCK_SCHEMA).write.parquet(f"{path}/blocks")
+    own = written(rows.mapInArrow(_tokenise(tokenizer, end_id), OWN_SCHEMA), "own-blocks")
+    freq = frequencies(own)
+    shared = spark.sparkContext.broadcast(freq)  # of the vocabulary's size
+    own.mapInArrow(_recode(shared), BLOCK_SCHEMA).write.parquet(f"{path}/blocks")
     spark.createDataFrame([(freq.share.astype("<u8").tobytes(),)], "share binary").coalesce(1).write.parquet(f"{path}/table")
     return freq
 
