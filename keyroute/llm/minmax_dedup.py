@@ -7,8 +7,9 @@ of 4 values miss a pair of similarity 0.85 with probability 6e-11, one of 0.8 wi
 
 Copies of a text are one node. In a bucket, nodes are compared with a pivot (the node that shares most
 buckets with others), links are confirmed on the texts' full shingle sets, and pairs of one component
-need no test. What pivots leave open is compared across components within each bucket, so no candidate
-is dropped and no group is expanded into all pairs.
+need no test. What pivots leave open is compared across components within each bucket, but for pairs
+that cannot be linked: of a set of n shingles u of which are in no other open set, at most n - u can be
+shared. So no link is lost, and a group of near copies is not expanded into all pairs.
 
 Defined results: a null text, or one without words, has an empty set, is linked with nothing and stays;
 a null id is never the smallest; rows that repeat an id are judged by their texts; further columns of
@@ -48,12 +49,12 @@ def _multipliers() -> np.ndarray:
     return np.random.default_rng(5).integers(1, 1 << 63, PERMUTATIONS, dtype=np.uint64) * K.U(2) + K.U(1)
 
 
-def slice_signatures(s: K.Slice, k: int) -> tuple[np.ndarray, np.ndarray]:
-    """Set sizes and bands (texts x bands) of the texts of a slice; texts without words have zeros."""
+def slice_shingles(s: K.Slice, k: int) -> tuple[np.ndarray, np.ndarray]:
+    """Hashes of the shingles of the texts of a slice, with repeats, and where each text's begin."""
     data = K.lower_ascii(s.data)
     w = K.words(data, s.offsets)
     prefix = K.FIRST.prefix(K.word_hashes(data, w))
-    n_docs, count = len(s.offsets) - 1, w.count
+    count = w.count
     size = np.where(count >= k, count - k + 1, np.minimum(count, 1))
     first = np.concatenate([[0], np.cumsum(size)])
     h = np.empty(int(first[-1]), np.uint64)
@@ -61,6 +62,13 @@ def slice_signatures(s: K.Slice, k: int) -> tuple[np.ndarray, np.ndarray]:
     h[long] = K.FIRST.windows(prefix, k)[K.in_one_text(w.first, k)]
     short = (count > 0) & (count < k)
     h[first[:-1][short]] = K.FIRST.span(prefix, w.first[:-1][short], w.first[1:][short])
+    return first, h
+
+
+def slice_signatures(s: K.Slice, k: int) -> tuple[np.ndarray, np.ndarray]:
+    """Set sizes and bands (texts x bands) of the texts of a slice; texts without words have zeros."""
+    first, h = slice_shingles(s, k)
+    n_docs, size = len(s.offsets) - 1, np.diff(first)
     distinct = np.fromiter((len(np.unique(h[first[i] : first[i + 1]])) for i in range(n_docs)), np.int64, n_docs)
     filled = np.flatnonzero(size)
     bands = np.zeros((n_docs, 2 * PERMUTATIONS // ROWS), np.uint64)
@@ -135,10 +143,14 @@ def classes(rows: DataFrame, like: Similarity) -> DataFrame:
         if step < PIVOT_ROUNDS:
             pivot = open_members.groupBy("bucket").agg(F.max(F.struct("rank", "node", "n", "root")).alias("p"))
             pairs = open_members.join(pivot, "bucket").where("root != p.root").select(F.least("node", "p.node").alias("a"), F.greatest("node", "p.node").alias("b"), F.col("n").alias("na"), F.col("p.n").alias("nb"))
+            pairs = pairs.where(F.lit(100) * F.least("na", "nb") >= F.lit(like.percent) * F.greatest("na", "nb"))
         else:
-            other = open_members.select("bucket", F.col("node").alias("b"), F.col("n").alias("nb"), F.col("root").alias("other"))
-            pairs = open_members.join(other, "bucket").where("root != other and node < b").select(F.col("node").alias("a"), "b", F.col("n").alias("na"), "nb")
-        pairs = pairs.where(F.lit(100) * F.least("na", "nb") >= F.lit(like.percent) * F.greatest("na", "nb")).select("a", "b").distinct()
+            rest = _linkable(open_members, _shareable(keyed, nodes, open_members, like), like)
+            other = rest.select("bucket", F.col("node").alias("b"), F.col("n").alias("nb"), F.col("m").alias("mb"), F.col("root").alias("other"))
+            most = F.least("m", "mb")
+            fits = F.lit(100) * most >= F.lit(like.percent) * (F.col("n") + F.col("nb") - most)
+            pairs = rest.join(other, "bucket").where((F.col("root") != F.col("other")) & (F.col("node") < F.col("b")) & fits).select(F.col("node").alias("a"), "b")
+        pairs = pairs.select("a", "b").distinct()
         if tested is not None:
             pairs = pairs.join(tested, ["a", "b"], "left_anti")
         pairs = written(pairs, "pairs")
@@ -159,15 +171,46 @@ def classes(rows: DataFrame, like: Similarity) -> DataFrame:
     return out.select("id", "n_shingles", F.when(F.col("n_shingles") == 0, F.col("id")).otherwise(F.col("component")).alias("component"))
 
 
+def _texts(keyed: DataFrame, nodes: DataFrame, asked: DataFrame) -> DataFrame:
+    """(node, text) of the asked nodes, written."""
+    one = keyed.groupBy("digest").agg(F.first("text").alias("text"))  # combined before the shuffle
+    return written(one.join(nodes.join(asked, "node").select("digest", "node"), "digest").select("node", "text"), "texts")
+
+
 def _confirmed(keyed: DataFrame, nodes: DataFrame, pairs: DataFrame, like: Similarity) -> DataFrame:
     """Those of pairs whose texts' sets are similar enough."""
-    asked = pairs.select(F.col("a").alias("node")).union(pairs.select(F.col("b").alias("node"))).distinct()
-    one = keyed.groupBy("digest").agg(F.first("text").alias("text"))  # combined before the shuffle
-    texts = written(one.join(nodes.join(asked, "node").select("digest", "node"), "digest").select("node", "text"), "texts")
+    texts = _texts(keyed, nodes, pairs.select(F.col("a").alias("node")).union(pairs.select(F.col("b").alias("node"))).distinct())
     a, b = texts.select(F.col("node").alias("a"), F.col("text").alias("ta")), texts.select(F.col("node").alias("b"), F.col("text").alias("tb"))
     return pairs.join(a, "a").join(b, "b").select("a", "b", "ta", "tb").mapInArrow(_confirm(like), "a long, b long")
 
 
+def _shareable(keyed: DataFrame, nodes: DataFrame, members: DataFrame, like: Similarity) -> DataFrame:
+    """(node, own): how many shingles of a node are in no other node of members. Hash collisions only lower it."""
+
+    def hashes(batches):
+        for b in batches:
+            for s in K.slices(b.column(1)):
+                first, h = slice_shingles(s, like.words)
+                sets = [np.unique(h[i:j]) for i, j in zip(first[:-1], first[1:], strict=True)]
+                node = b.column(0).slice(s.lo, s.hi - s.lo).to_numpy()
+                yield pa.RecordBatch.from_arrays([pa.array(np.repeat(node, [len(x) for x in sets])), pa.array(K.signed(np.concatenate([np.zeros(0, np.uint64), *sets])))], names=["node", "h"])
+
+    texts = _texts(keyed, nodes, members.select("node").distinct())
+    single = texts.mapInArrow(hashes, "node long, h long").groupBy("h").agg(F.count("*").alias("sets"), F.min("node").alias("node")).where("sets = 1")
+    return written(single.groupBy("node").agg(F.count("*").alias("own")), "own")
+
+
+def _linkable(members: DataFrame, own: DataFrame, like: Similarity) -> DataFrame:
+    """Members that may still be linked across roots of their bucket, with m: the most shingles they can share."""
+    m = F.col("n") - F.coalesce("own", F.lit(0))
+    rest = members.join(own, "node", "left").select(*members.columns, m.alias("m")).where(F.lit(100) * F.col("m") >= F.lit(like.percent) * F.col("n"))
+    for _ in range(2):
+        sizes = rest.groupBy("bucket").agg(F.min("n").alias("least"), F.min("root").alias("lo"), F.max("root").alias("hi")).where("lo != hi").select("bucket", "least")
+        smallest = F.greatest("m", "least")  # of any set that shares m
+        rest = written(rest.join(sizes, "bucket").where(F.lit(100) * F.col("m") >= F.lit(like.percent) * (F.col("n") + smallest - F.col("m"))).select(*rest.columns), "rest")
+    return rest
+
+
 def near_duplicates(docs: DataFrame, like: Similarity) -> DataFrame:
     """doc_id, n_shingles, component_id and kept for each row of docs."""
     found = classes(docs.select(F.col("doc_id").cast("long").alias("id"), "text"), like)
