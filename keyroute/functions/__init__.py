@@ -25,7 +25,7 @@ def date_family(c: str) -> dict[str, Column]:
 def math_family(a: str, b: str) -> dict[str, Column]:
     x, y = F.col(a), F.col(b)
     return {
-        "rounded": F.round(x * (1 - y), 2), "down": F.floor(x).cast("long"), "up": F.ceil(x).cast("long"), "size": F.abs(-x), "log": F.round(F.log(x), 6),
+        "rounded": F.round(x * (1 - y), 6), "down": F.floor(x).cast("long"), "up": F.ceil(x).cast("long"), "size": F.abs(-x), "log": F.round(F.log(x), 6),
         "squared": F.round(F.pow(y, F.lit(2)), 8), "rest": F.pmod(F.floor(x).cast("long"), F.lit(97)), "bucket": F.width_bucket(x, F.lit(0.0), F.lit(100000.0), F.lit(10)).cast("long"),
         "most": F.greatest(x, y), "least": F.least(x, y),
     }

@@ -115,9 +115,9 @@ def rank(df: DataFrame, by: Sequence[str], order: Sequence[Column], **functions:
     return df.select("*", *[f.over(w).alias(n) for n, f in functions.items()])
 
 
-def frame(df: DataFrame, by: Sequence[str], order: Sequence[Column], first: int, last: int, kind: str = "rows", **functions: Column) -> DataFrame:
+def frame(df: DataFrame, by: Sequence[str], order: Sequence[Column], begin: int, end: int, kind: str = "rows", **functions: Column) -> DataFrame:
     w = Window.partitionBy(*by).orderBy(*order)
-    w = w.rowsBetween(first, last) if kind == "rows" else w.rangeBetween(first, last)
+    w = w.rowsBetween(begin, end) if kind == "rows" else w.rangeBetween(begin, end)
     return df.select("*", *[f.over(w).alias(n) for n, f in functions.items()])
 
 

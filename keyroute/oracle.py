@@ -86,14 +86,14 @@ v AS (SELECT unnest([
 SELECT x.name AS name, round(x.value, 4) AS value FROM v"""
 TOTALS = """p AS (SELECT 1048576.0 AS a, 16384.0 AS n, 256.0 AS pg, 16384.0 AS pa, 0.044 AS t), f AS (SELECT *, (16 * 8000 + n * 1100 + 256 * 4000) / 4e6 AS scan, 16 * t AS scan_io,
 (17 * 8000 + n * 1100 + n * 150 + n * 150 + n * 900) / 4e6 AS merge0, (pg / 16 * 8000 + pg * 950 + pg * 150 + pg * 4000) / 4e6 AS back, (a * 150 + a / 64 * 4000) / 32e6 AS host, (pa / 16 * 8000 + pa * 5100) / 4e6 AS serial, pa / 16 * t AS serial_io FROM p),
-g AS (SELECT 'krs' AS algorithm, 5.1 + merge0 + 2 * 33 * 4000 / 4e6 + back AS cpu, 5.1 + merge0 + 2 * 33 * 4000 / 4e6 + host AS cpu_host, 1.8 + 17 * t + 16 * t AS io FROM f
+g AS (SELECT 'krs' AS algorithm, 5.1 + merge0 + 2 * 32 * 4000 / 4e6 + back AS cpu, 5.1 + merge0 + 2 * 32 * 4000 / 4e6 + host AS cpu_host, 1.8 + 17 * t + 16 * t AS io FROM f
 UNION ALL SELECT 'rrs', 5.1 + merge0 + 2 * 256 * 4000 / 4e6 + back, 5.1 + merge0 + 2 * 256 * 4000 / 4e6 + host, 1.8 + 17 * t + 16 * t FROM f
 UNION ALL SELECT 'base_a', scan + 436.0 + serial, scan + 436.0 + serial, scan_io + 160.1 + serial_io FROM f
 UNION ALL SELECT 'base_b', scan + 5.1 + a * (62.5 + 450 + 900) / 4e6, scan + 5.1 + a * (62.5 + 450 + 900) / 4e6, scan_io + 1.8 FROM f
 UNION ALL SELECT 'base_c', scan + 5.1 + a * (62.5 + 450 + 150) / 4e6, scan + 5.1 + a * (62.5 + 450 + 150) / 4e6, scan_io + 1.8 FROM f
 UNION ALL SELECT 'base_d', scan + 5.1 + n * (62.5 + 150) / 4e6 + serial, scan + 5.1 + n * (62.5 + 150) / 4e6 + serial, scan_io + 1.8 + serial_io FROM f)"""
 SQL["cost_table1"] = f"WITH {TOTALS} SELECT algorithm, round(cpu, 3) AS cpu, round(cpu_host, 3) AS cpu_host, round(io, 3) AS io, round(cpu + io, 3) AS total, round(cpu_host + io, 3) AS total_host FROM g"
-ELAPSED = """5.1 + 1.8 + (17 * 8000 + 16384 * (1100 + 300) + 2 * 33 * 4000 + 16384 * ceil(log2({s})) * 150) / 4e6 + 17 * 0.044 + (256 / 16 * 8000 + 16384 * 1100 + 256 * 4000) / 4e6 + 16 * 0.044"""
+ELAPSED = """5.1 + 1.8 + (17 * 8000 + 16384 * (1100 + 300) + 2 * 32 * 4000 + 16384 * ceil(log2({s})) * 150) / 4e6 + 17 * 0.044 + (256 / 16 * 8000 + 16384 * 1100 + 256 * 4000) / 4e6 + 16 * 0.044"""
 SQL["cost_growth"] = f"SELECT CAST(s AS INTEGER) AS sites, round(({ELAPSED.format(s='s')}) / ({ELAPSED.format(s='2')}), 4) AS model FROM (SELECT unnest([2, 4, 8, 16, 32, 64]) AS s)"
 SQL["cost_skew"] = """WITH r AS (SELECT unnest([64, 200, 400, 1000, 2000]) AS record), z AS (SELECT unnest([1, 2, 4, 8]) AS z), h AS (SELECT unnest([false, true]) AS helped),
 w AS (SELECT *, 8000 + floor(4086.0 / record) * 1100 AS own, 8000 + 2 * 4000 AS give, 2 * 4000 + floor(4086.0 / record) * 1100 AS take FROM r, z, h),
@@ -158,8 +158,8 @@ for fmt in ("csv", "json", "orc"):
 
 SQL["fn_string"] = "SELECT p_partkey, upper(p_name) AS up, lower(p_name) AS low, substring(p_name, 2, 4) AS cut, concat_ws('-', p_name, 'x') AS joined, trim('  ' || p_name, ' ') AS trimmed, length(p_name) AS len, p_name LIKE '%a%' AS has_a, regexp_extract(p_name, '([0-9]+)', 1) AS digits, split_part(p_name, ' ', 1) AS first_word, lpad(p_name, 24, '*') AS padded FROM part"
 SQL["fn_date"] = "SELECT o_orderkey, year(o_orderdate) AS y, month(o_orderdate) AS m, CAST(CAST(date_trunc('month', o_orderdate) AS DATE) AS VARCHAR) AS month_start, date_diff('day', DATE '1992-01-01', CAST(o_orderdate AS DATE)) AS days_since, CAST(CAST(o_orderdate AS DATE) + 30 AS VARCHAR) AS later, quarter(o_orderdate) AS q, day(o_orderdate) AS dom, CAST(CAST(CAST(o_orderdate AS DATE) + INTERVAL 12 MONTH AS DATE) AS VARCHAR) AS next_year FROM orders"
-SQL["fn_math"] = f"SELECT {LINE}, round(l_extendedprice * (1 - l_discount), 2) AS rounded, CAST(floor(l_extendedprice) AS BIGINT) AS down, CAST(ceil(l_extendedprice) AS BIGINT) AS up, abs(-l_extendedprice) AS size, round(ln(l_extendedprice), 6) AS log, round(pow(l_discount, 2), 8) AS squared, CAST(floor(l_extendedprice) AS BIGINT) % 97 AS rest, CAST(least(greatest(floor(l_extendedprice / 10000) + 1, 0), 11) AS BIGINT) AS bucket, greatest(l_extendedprice, l_discount) AS most, least(l_extendedprice, l_discount) AS least FROM lineitem"
-SQL["fn_array"] = "SELECT vec_id, CAST(len(list_filter(embedding, v -> v > 0)) AS BIGINT) AS positive, round(list_sum(list_transform(embedding, v -> CAST(v AS DOUBLE))), 4) AS total, list_max(embedding) AS largest, list_min(embedding) AS smallest, embedding[2] AS second, len(embedding) AS n FROM embeddings"
+SQL["fn_math"] = f"SELECT {LINE}, round(l_extendedprice * (1 - l_discount), 6) AS rounded, CAST(floor(l_extendedprice) AS BIGINT) AS down, CAST(ceil(l_extendedprice) AS BIGINT) AS up, abs(-l_extendedprice) AS size, round(ln(l_extendedprice), 6) AS log, round(pow(l_discount, 2), 8) AS squared, CAST(floor(l_extendedprice) AS BIGINT) % 97 AS rest, CAST(least(greatest(floor(l_extendedprice / 10000) + 1, 0), 11) AS BIGINT) AS bucket, greatest(l_extendedprice, l_discount) AS most, least(l_extendedprice, l_discount) AS least FROM lineitem"
+SQL["fn_array"] = "SELECT vec_id, CAST(len(list_filter(embedding, lambda v: v > 0)) AS BIGINT) AS positive, round(list_sum(list_transform(embedding, lambda v: CAST(v AS DOUBLE))), 4) AS total, list_max(embedding) AS largest, list_min(embedding) AS smallest, embedding[2] AS second, len(embedding) AS n FROM embeddings"
 SQL["fn_map"] = "SELECT o_orderkey, 'key,value' AS keys, CAST(o_orderkey AS VARCHAR) AS key_text, o_orderpriority AS value_text, CAST(NULL AS VARCHAR) AS absent, CAST(2 AS BIGINT) AS entries FROM orders"
 SQL["fn_json"] = "SELECT event_id, json_extract_string(props, '$.k') AS raw, json_extract_string(props, '$.k') AS parsed, json_extract_string(props, '$.k') AS again FROM events"
 SQL["fn_null"] = "WITH v AS (SELECT o_orderkey, o_totalprice, CASE WHEN o_orderkey % 97 = 0 THEN NULL ELSE o_totalprice END AS value FROM orders) SELECT o_orderkey, value, coalesce(value, -1) AS filled, value IS NULL AS is_missing, CASE WHEN value IS NULL THEN 'none' WHEN value > 100000 THEN 'high' ELSE 'low' END AS kind, nullif(o_totalprice, 0) AS nullified FROM v"

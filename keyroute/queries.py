@@ -6,7 +6,7 @@ import os
 from collections.abc import Callable
 from dataclasses import replace
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from . import cost, functions, measure, streaming, workloads
@@ -489,7 +489,7 @@ def agg_grouping_sets(spark, d):
 
 @query
 def agg_pivot(spark, d):
-    return rel.pivot(table(spark, d, "orders"), ["o_orderpriority"], "o_orderstatus", ["F", "O", "P"], F.count("*"))
+    return rel.pivot(table(spark, d, "orders"), ["o_orderpriority"], "o_orderstatus", ["F", "O", "P"], F.count(F.lit(1)))
 
 
 @query
@@ -561,7 +561,7 @@ def win_lag_lead(spark, d):
 @query
 def win_first_last_nth(spark, d):
     e = table(spark, d, "events").select("event_id", "user_id", "value")
-    return rel.frame(e, ["user_id"], [F.col("event_id")], -(1 << 62), 1 << 62, first=F.first("value"), last=F.last("value"), third=F.nth_value("value", 3)).drop("value")
+    return rel.frame(e, ["user_id"], [F.col("event_id")], Window.unboundedPreceding, Window.unboundedFollowing, first=F.first("value"), last=F.last("value"), third=F.nth_value("value", 3)).drop("value")
 
 
 @query
