@@ -6,8 +6,8 @@ seeds of every position of every text. Each hit fixes an alignment; it is verifi
 themselves: of some LEAST_TOKENS aligned tokens around the hit (all, for a shorter item) at most one in
 ONE_IN_WRONG is replaced.
 
-A token is a run of characters other than space and control white space, with A-Z in lower case and
-ASCII punctuation at its ends dropped. A benchmark item with fewer tokens than the shortest mask spans
+A token is a run of characters other than space, control white space and ASCII punctuation, in lower
+case. A benchmark item with fewer tokens than the shortest mask spans
 (8) is no evidence of a leak and is not sought.
 
 Defined results: a null or empty text has no tokens and is clean; repeated rows are judged alike; null
@@ -27,16 +27,14 @@ from .store import one_row_bytes
 
 #: Fixed masks: 1 marks a place that counts.
 MASKS = ("11011011", "1101000110011")
-#: Within a character class: ASCII punctuation; space and control white space.
-MARKS, SPACE = r"!-/:-@\[-`{-~", r"\x20\x09-\x0D"
+#: Between tokens: ASCII punctuation, space and control white space.
+BETWEEN = r"[!-/:-@\[-`{-~\x20\x09-\x0D]+"
 LEAST_TOKENS, ONE_IN_WRONG = 13, 5
 BROADCAST_BYTES = 32 << 20
 
 
 def tokens(text: Column) -> Column:
-    lower = F.translate(text, "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz")
-    inner = F.regexp_replace(lower, rf"^[{MARKS}{SPACE}]+|[{MARKS}{SPACE}]+$", "")
-    return F.array_remove(F.split(inner, f"[{MARKS}]*[{SPACE}]+[{MARKS}]*"), "")
+    return F.array_remove(F.split(F.lower(text), BETWEEN), "")
 
 
 def seeds(hashes: Column, i: Column, masks: tuple[str, ...] = MASKS) -> Column:
@@ -62,14 +60,16 @@ def benchmark_seeds(benchmark: DataFrame) -> DataFrame:
     return _positions(items, ["item_id"]).select("item_id", F.col("w").alias("item"), F.col("i").alias("j"), "seed")
 
 
-def _agrees(words: Column, i: Column, item: Column, j: Column) -> Column:
-    """Do LEAST_TOKENS aligned tokens that hold the hit's position agree well enough? Plain comparisons of
-    array elements, so the test stays in generated code."""
-    n = LEAST_TOKENS
-    same = [F.coalesce((F.get(words, i + k) == F.get(item, j + k)).cast("int"), F.lit(0)) for k in range(1 - n, n)]
-    best = F.greatest(*[reduce(lambda a, b: a + b, same[s : s + n]) for s in range(n)])
-    needed = F.least(F.lit(n), F.size(item)) * (ONE_IN_WRONG - 1)
-    return best * ONE_IN_WRONG >= needed
+def _same(words: Column, i: Column, item: Column, j: Column) -> Column:
+    """1 where aligned tokens agree, for the places around a hit."""
+    near = F.sequence(F.lit(1 - LEAST_TOKENS), F.lit(LEAST_TOKENS - 1))
+    return F.transform(near, lambda k: F.coalesce((F.get(words, i + k) == F.get(item, j + k)).cast("int"), F.lit(0)))
+
+
+def _agrees(same: Column, item_tokens: Column) -> Column:
+    """Do LEAST_TOKENS aligned tokens that hold the hit's position agree well enough?"""
+    sums = F.transform(F.sequence(F.lit(1), F.lit(LEAST_TOKENS)), lambda s: F.aggregate(F.slice(same, s, LEAST_TOKENS), F.lit(0), lambda t, x: t + x))
+    return F.array_max(sums) * ONE_IN_WRONG >= F.least(F.lit(LEAST_TOKENS), item_tokens) * (ONE_IN_WRONG - 1)
 
 
 def hits(docs: DataFrame, benchmark: DataFrame) -> DataFrame:
@@ -78,9 +78,10 @@ def hits(docs: DataFrame, benchmark: DataFrame) -> DataFrame:
     test = benchmark_seeds(benchmark)
     if one_row_bytes(benchmark, "text") * len(MASKS) * 64 < BROADCAST_BYTES:  # an item goes with each of its seeds
         test = F.broadcast(test)
+    # the test stands in the aggregate: as a filter it would move into the join and end its generated code
     found = _positions(keyed, list(KEY)).join(test, "seed")
-    found = found.where(_agrees(F.col("w"), F.col("i"), F.col("item"), F.col("j")))
-    return found.groupBy(*KEY, "item_id").agg(F.count("*").alias("hits"))
+    found = found.select(*KEY, "item_id", F.size("item").alias("n"), _same(F.col("w"), F.col("i"), F.col("item"), F.col("j")).alias("same"))
+    return found.groupBy(*KEY, "item_id").agg(F.sum(_agrees(F.col("same"), F.col("n")).cast("long")).alias("hits")).where("hits > 0")
 
 
 KEY = ("k_id", "k_text", "k_length")
