@@ -53,7 +53,7 @@ class Roller:
         if n < k:
             return np.zeros(0, np.uint64)
         _, down = self._powers(len(prefix))
-        return mix((prefix[k:] - prefix[: n - k + 1]) * down[: n - k + 1] + U(k) * self.salt)
+        return mix((prefix[k:] - prefix[: n - k + 1]) * down[: n - k + 1] + U(k * int(self.salt) & 0xFFFFFFFFFFFFFFFF))
 
 
 def mix(x: np.ndarray) -> np.ndarray:

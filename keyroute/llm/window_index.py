@@ -23,9 +23,9 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .store import fresh_path, written
-from .sync_blocks import BLOCKS, Unit, blocks, covered, places, windows, with_spans
+from .sync_blocks import BLOCKS, Unit, blocks, contexts, covered, parts, places, unpack, windows, with_spans
 
-WORDS = Unit(n=20, k=5, by_word=True)
+WORDS = Unit(n=20, k=5, by_word=True, step=4)
 MAX_RUNS = 3
 
 
@@ -88,24 +88,38 @@ def repeated_spans(docs: DataFrame, n_batches: int, unit: Unit = WORDS) -> DataF
         repeated = again if repeated is None else repeated.union(again)
         if len(index.runs) > MAX_RUNS:
             index.compact()
-    found = written(blocks(rows, unit).join(repeated.distinct(), "h"), "blocks").select(*(c.split()[0] for c in BLOCKS.split(", ")))
-    place = F.struct("kid", "tie", "lo")
-    kinds = written(found.groupBy("h", "b").agg(F.min(place).alias("at"), F.first("n").alias("n")), "kinds")
-    later = found.join(kinds.select("h", "b", "at"), ["h", "b"]).where(place != F.col("at")).select("kid", "tie", F.col("lo").alias("first"), (F.col("lo") + F.col("n") - 1 + unit.n).alias("end"))
-    mixed = kinds.groupBy("h").agg(F.count("*").alias("kinds")).where("kinds > 1").select("h")
-    spots = kinds.join(mixed, "h").select("at.*", "n", "h")
-    single = written(windows(rows, spots, unit), "windows")
+    repeated = written(repeated.distinct(), "repeated")  # so the next join may be split where a leader is common
+    found = written(blocks(rows, unit).join(repeated, "h").select(*(c.split()[0] for c in BLOCKS.split(", "))), "blocks")
+    later, kinds = _later(found, ["n"], unit)
+    around = written(contexts(docs, _mixed(kinds).select("at.*", "n", "h"), unit), "contexts")
+    smaller = written(parts(around, unit), "parts")
+    later_parts, kinds = _later(smaller, ["n", "context"], unit)
+    single = written(windows(around, _mixed(kinds).select("at.*", "n", "context", "h"), unit), "windows")
     spot = F.struct("kid", "tie", "start")
-    first = single.groupBy("h", "w").agg(F.min(spot).alias("lo"), F.max(spot).alias("hi")).where("lo != hi").select("h", "w", "lo")
+    first = written(single.groupBy("h", "w").agg(F.min(spot).alias("lo"), F.max(spot).alias("hi")).where("lo != hi").select("h", "w", "lo"), "first")
     others = single.join(first, ["h", "w"]).where(spot != F.col("lo")).select("kid", "tie", F.col("start").alias("first"), (F.col("start") + unit.n).alias("end"))
-    return later.union(others)
+    return later.union(later_parts).union(others)
+
+
+def _later(found: DataFrame, keep: list[str], unit: Unit) -> tuple[DataFrame, DataFrame]:
+    """Spans of all blocks but the first of their kind, and the kinds with the place of the first."""
+    place = F.struct("kid", "tie", "lo")
+    kinds = written(found.groupBy("h", "b").agg(F.min(F.struct("kid", "tie", "lo", *keep)).alias("m")).select("h", "b", F.struct("m.kid", "m.tie", "m.lo").alias("at"), *[F.col(f"m.{k}").alias(k) for k in keep]), "kinds")
+    later = found.join(kinds.select("h", "b", "at"), ["h", "b"]).where(place != F.col("at"))
+    return later.select("kid", "tie", F.col("lo").alias("first"), (F.col("lo") + F.col("n") - 1 + unit.n).alias("end")), kinds
+
+
+def _mixed(kinds: DataFrame) -> DataFrame:
+    """The kinds of leaders that have several."""
+    several = written(kinds.groupBy("h").agg(F.count("*").alias("kinds")).where("kinds > 1").select("h"), "mixed")
+    return kinds.join(several, "h")
 
 
 def _cut_words(batches):
     for b in batches:
         n_words, n_removed, sha = [], [], []
-        for text, spans in zip(b.column(1).to_pylist(), b.column(2).to_pylist(), strict=True):
-            w = (text or "").encode().split()
+        for raw, spans in zip(b.column(1).to_pylist(), b.column(2).to_pylist(), strict=True):
+            w = unpack(raw).split()
             gone = covered([(s["first"], s["end"]) for s in spans], len(w)) if spans else np.zeros(len(w), bool)
             left = [x for x, g in zip(w, gone.tolist(), strict=True) if not g] if spans else w
             n_words.append(len(w))
@@ -124,8 +138,8 @@ def deduplicate(docs: DataFrame, n_batches: int = 2) -> DataFrame:
     def cut(batches):
         for b in batches:
             texts = []
-            for text, spans in zip(b.column(1).to_pylist(), b.column(2).to_pylist(), strict=True):
-                w = (text or "").encode().split()
+            for raw, spans in zip(b.column(1).to_pylist(), b.column(2).to_pylist(), strict=True):
+                w = unpack(raw).split()
                 gone = covered([(s["first"], s["end"]) for s in spans or []], len(w)).tolist()
                 texts.append(b" ".join([x for x, g in zip(w, gone, strict=True) if not g]).decode())
             yield pa.RecordBatch.from_arrays([b.column(0), pa.array(texts, pa.string())], names=["doc_id", "text"])
