@@ -145,8 +145,9 @@ class SortPlan:
         """Facts of the plans: exchanges of the merge, and whether its scan and the gather see only what they need."""
         routed = self.routed.repartitionById(self.ranges, RANGE)._jdf.queryExecution().executedPlan().toString()
         body = [c for c in self.runs.columns if c not in {SITE, RANK, *self.spec.names}]
-        gathered = self.result()._jdf.queryExecution().optimizedPlan().toString()
-        return {"merge_exchanges": routed.count("Exchange "), "merge_reads_body": any(f"{c}:" in routed.split("ReadSchema")[-1] for c in body), "gather_reads_keys": any(f"{k}#" in gathered for k in self.spec.names)}
+        gathered = self.result()._jdf.queryExecution().executedPlan().toString()
+        read = [x.split("ReadSchema: ")[1] for x in gathered.splitlines() if "ReadSchema: " in x]
+        return {"merge_exchanges": routed.count("Exchange "), "merge_reads_body": any(f"{c}:" in routed.split("ReadSchema")[-1] for c in body), "gather_reads_keys": any(f"{k}:" in x for k in self.spec.names for x in read)}
 
 
 def sort(df: DataFrame, spec: SortSpec, sites: SiteSpec, ranges: int | None = None, **options) -> SortPlan:

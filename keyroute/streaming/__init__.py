@@ -59,15 +59,15 @@ class OrderedRelease(StatefulProcessor):
         self.handle = handle
         self.held = handle.getListState("held", "event_id long, ts timestamp")
 
-    def handleInputRows(self, key, rows: Iterator[pd.DataFrame], timer_values) -> Iterator[pd.DataFrame]:
+    def handleInputRows(self, key, rows: Iterator[pd.DataFrame], timerValues) -> Iterator[pd.DataFrame]:
         for pdf in rows:
             for r in pdf.itertuples():
                 self.held.appendValue((int(r.event_id), r.ts.to_pydatetime()))
                 self.handle.registerTimer(int(r.ts.timestamp() * 1000) + 1)
         yield from ()
 
-    def handleExpiredTimer(self, key, timer_values, expired) -> Iterator[pd.DataFrame]:
-        upto = timer_values.getCurrentWatermarkInMs()
+    def handleExpiredTimer(self, key, timerValues, expiredTimerInfo) -> Iterator[pd.DataFrame]:
+        upto = timerValues.getCurrentWatermarkInMs()
         rows = sorted(self.held.get(), key=lambda r: (r[1], r[0]))
         out = [r for r in rows if r[1].timestamp() * 1000 < upto]
         self.held.clear()
