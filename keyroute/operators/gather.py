@@ -14,8 +14,11 @@ from .merge import concat
 def recover_rank(sequence: DataFrame) -> DataFrame:
     """(pos, range_id, site, local_rank): the n-th call of a site takes the n-th record of its run.
 
-    Calls are numbered within a range and site; the calls in earlier ranges are added from counts.
+    Calls are numbered within a range and site; the calls in earlier ranges are added from counts. A
+    sequence that carries ranks needs neither.
     """
+    if RANK in sequence.columns:
+        return concat(sequence).select(POS, RANGE, SITE, RANK)
     by_both = Window.partitionBy(RANGE, SITE)
     counts = sequence.groupBy(RANGE, SITE).agg(F.count("*").alias("n"))
     earlier = Window.partitionBy(SITE).orderBy(RANGE).rowsBetween(Window.unboundedPreceding, -1)

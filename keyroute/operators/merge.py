@@ -13,12 +13,15 @@ from ..spec import RANGE, RANK, SITE, SortSpec
 from .runs import ROW_BITS
 
 
-def pull_sequence(routed: DataFrame, spec: SortSpec, ranges: int, sites: int) -> DataFrame:
-    """(range_id, pos_in_range, site): keys order the rows of each owner and are then dropped."""
+def pull_sequence(routed: DataFrame, spec: SortSpec, ranges: int, sites: int, carry_rank: bool = False) -> DataFrame:
+    """(range_id, pos_in_range, site): keys order the rows of each owner and are then dropped.
+
+    carry_rank keeps the ranks too, which a distributed gather then need not recover.
+    """
     ordered = routed.repartitionById(ranges, RANGE).sortWithinPartitions(*spec.order(), SITE, RANK)
     at = F.monotonically_increasing_id().bitwiseAND((1 << ROW_BITS) - 1)
     site = F.col(SITE).cast("smallint" if sites <= 32_767 else "int")
-    return materialise(ordered.select(RANGE, (at + 1).alias("pos_in_range"), site.alias(SITE)), "sequence")
+    return materialise(ordered.select(RANGE, (at + 1).alias("pos_in_range"), site.alias(SITE), *([RANK] if carry_rank else [])), "sequence")
 
 
 def range_starts(sequence: DataFrame) -> DataFrame:
@@ -30,7 +33,7 @@ def range_starts(sequence: DataFrame) -> DataFrame:
 def concat(sequence: DataFrame) -> DataFrame:
     """The sequences of all ranges as one: (pos, range_id, pos_in_range, site)."""
     starts = F.broadcast(range_starts(sequence).select(RANGE, "start"))  # a row for each range
-    return sequence.join(starts, RANGE).select((F.col("start") + F.col("pos_in_range")).alias("pos"), RANGE, "pos_in_range", SITE)
+    return sequence.join(starts, RANGE).select((F.col("start") + F.col("pos_in_range")).alias("pos"), RANGE, "pos_in_range", SITE, *([RANK] if RANK in sequence.columns else []))
 
 
 def heap_merge(streams: Iterable[Iterable[tuple]]) -> tuple[Iterator[tuple], list[int]]:

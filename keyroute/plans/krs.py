@@ -31,6 +31,7 @@ class SortPlan:
     weighted: bool = False
     tie_split: bool = False
     use_key_file: bool = False
+    carry_rank: bool = True
     sampling_options: dict = field(default_factory=dict)
 
     @cached_property
@@ -84,7 +85,7 @@ class SortPlan:
     def sequence(self) -> DataFrame:
         if self.sites.sites == 1:  # nothing to synchronise or merge
             return self.runs.select(F.lit(0).alias(RANGE), (F.col(RANK) + 1).alias("pos_in_range"), F.col(SITE).cast("smallint").alias(SITE))
-        return merge.pull_sequence(self.routed, self.spec, max(self.ranges, 1), self.sites.sites)
+        return merge.pull_sequence(self.routed, self.spec, self.ranges, self.sites.sites, self.carry_rank)
 
     def run_phases(self) -> SortPlan:
         """All phases in turn: records move only after every key has been merged."""
@@ -112,7 +113,7 @@ class SortPlan:
             return self.result().limit(0)
         offsets = self.eos.where(F.col(RANGE) < min(cover)).groupBy(SITE).agg(F.sum("n").alias("offset"))
         start = min(r["start"] for r in self.starts if r[RANGE] in cover)
-        part = self.sequence.where(F.col(RANGE).isin(cover))
+        part = self.sequence.drop(RANK).where(F.col(RANGE).isin(cover))
         calls = gather.recover_rank(part).withColumn(POS, F.col(POS) + start).where(F.col(POS).between(first, last))
         calls = calls.join(F.broadcast(offsets.withColumn(SITE, F.col(SITE).cast(calls.schema[SITE].dataType))), SITE, "left").withColumn(RANK, F.col(RANK) + F.coalesce("offset", F.lit(0))).drop("offset")
         records = self.runs.select(F.col(SITE).cast(calls.schema[SITE].dataType).alias(SITE), RANK, *self.spec.fields(self.runs))

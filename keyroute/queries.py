@@ -222,7 +222,7 @@ def pull_sequence(spark, d):
 
 @query
 def recovered_rank(spark, d):
-    return recover_rank(orders_plan(spark, d).sequence).select("pos", F.col(SITE).cast("int").alias(SITE), "local_rank")
+    return recover_rank(orders_plan(spark, d, carry_rank=False).sequence).select("pos", F.col(SITE).cast("int").alias(SITE), "local_rank")
 
 
 @query
@@ -266,7 +266,7 @@ def virtual_sink(spark, d):
     """The order rebuilt from a written virtual result."""
     from .sources.sinks import write_virtual
 
-    plan = orders_plan(spark, d)
+    plan = orders_plan(spark, d, carry_rank=False)
     path = os.path.join(work_dir(spark), f"virtual-{os.urandom(8).hex()}")
     write_virtual(plan.run_phases(), path)
     calls = recover_rank(spark.read.parquet(f"{path}/sequence"))
