@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import line_chunks, maxent_lm, minmax_dedup, piece_codec, quality_rules, range_coder, spaced_seeds, suffix_radix, token_counts, window_index
+from . import line_chunks, maxent_lm, minmax_dedup, oracle, piece_codec, quality_rules, range_coder, spaced_seeds, suffix_radix, token_counts, window_index
 from .store import fresh_path
 from .tables import table
 
@@ -74,4 +74,5 @@ QUERIES: dict[str, Query] = {
     "op10_line_chunks": op10_line_chunks,
 }
 
-ORACLE_SQL: dict[str, str] = {}
+#: The others have no SQL: a trained model, learned rules, tokenizers, or too slow on whole tables (op6).
+ORACLE_SQL: dict[str, str] = oracle.SQL

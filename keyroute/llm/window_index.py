@@ -30,12 +30,12 @@ MAX_RUNS = 3
 
 
 class RunIndex:
-    """Sorted runs of leader hashes. seen() of a later index by the same names continues it."""
+    """Sorted runs of leader hashes, as bucketed tables under path. runs: names of an index to continue."""
 
-    def __init__(self, spark: SparkSession, path: str | None = None, buckets: int | None = None):
+    def __init__(self, spark: SparkSession, path: str | None = None, buckets: int | None = None, runs: list[str] | None = None):
         self.spark, self.path = spark, path or fresh_path(spark, "window-index")
         self.buckets = buckets or int(spark.conf.get("spark.sql.shuffle.partitions"))
-        self.runs: list[str] = []
+        self.runs: list[str] = list(runs or [])
 
     def _write(self, rows: DataFrame) -> str:
         name = f"run_{uuid.uuid4().hex}"
@@ -62,10 +62,15 @@ class RunIndex:
         for run in self.runs[1:]:
             rows = rows.union(self._table(run))
         merged = self._write(rows.groupBy("h").agg(F.max("again").alias("again")).repartition(self.buckets, "h"))
-        for run in self.runs:
-            self.spark.sql(f"DROP TABLE {run}")  # external: its files stay for readers under way
+        self.close()
         self.runs = [merged]
 
+    def close(self) -> None:
+        """Take the runs out of the catalog. They are external: their files stay for readers under way."""
+        for run in self.runs:
+            self.spark.sql(f"DROP TABLE {run}")
+        self.runs = []
+
 
 def batches_by_id(rows: DataFrame, n: int) -> list[DataFrame]:
     """rows in n batches of ascending kid."""
@@ -89,6 +94,7 @@ def repeated_spans(docs: DataFrame, n_batches: int, unit: Unit = WORDS) -> DataF
         if len(index.runs) > MAX_RUNS:
             index.compact()
     repeated = written(repeated.distinct(), "repeated")  # so the next join may be split where a leader is common
+    index.close()
     found = written(blocks(rows, unit).join(repeated, "h").select(*(c.split()[0] for c in BLOCKS.split(", "))), "blocks")
     later, kinds = _later(found, ["n"], unit)
     around = written(contexts(docs, _mixed(kinds).select("at.*", "n", "h"), unit), "contexts")
