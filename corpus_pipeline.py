@@ -10,7 +10,6 @@ from __future__ import annotations
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
-from pyspark.sql import functions as F
 
 from keyroute.llm import line_chunks, minmax_dedup, piece_codec, quality_rules, spaced_seeds
 from keyroute.llm.queries import tokenizer
@@ -37,9 +36,7 @@ def decontamination(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFr
 
 
 def pieces(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    path = tokenizer("piece_bpe_32k.model")
-    encoded = piece_codec.decode(piece_codec.encode(docs, path, "piece_ids"), path, "piece_ids", "decoded")
-    return encoded.withColumn("text", F.when(F.col("text").isNotNull(), F.col("decoded"))).drop("decoded")
+    return piece_codec.round_trip(docs, tokenizer("piece_bpe_32k.model"))
 
 
 STAGES: list[tuple[str, Stage]] = [

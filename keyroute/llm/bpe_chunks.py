@@ -32,7 +32,7 @@ class Numbers(dict):
         return number
 
 
-CAPACITY = 1_400_000  # some 350 MB in a worker
+CAPACITY = 1_000_000  # chunks that a worker remembers, some 250 MB
 
 
 class ChunkEncoder:

@@ -30,10 +30,11 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import types as T
 
-from .bpe_chunks import CAPACITY, ChunkEncoder
+from .bpe_chunks import ChunkEncoder
 from .token_counts import text_slices
 
 MARK = "▁"
+CAPACITY, PAIRS = 400_000, 300_000  # words and piece pairs that a worker remembers, some 150 MB
 NORMAL, UNKNOWN, USER, BYTE = 1, 2, 4, 6  # kinds of pieces in model files
 UNIGRAM, BPE = 1, 2
 
@@ -120,7 +121,7 @@ class PieceModel:
         """May piece b stand behind piece a (a = -1: at a start or behind a character without a piece)?"""
         known = self._pairs.get((a, b))
         if known is None:
-            if len(self._pairs) > 2_000_000:
+            if len(self._pairs) > PAIRS:
                 self._pairs.clear()
             left = self.pieces[a] if a >= 0 else ""
             known = self._pairs[a, b] = self.merged(left + self.pieces[b]) == ([a, b] if a >= 0 else [b])
@@ -238,6 +239,29 @@ def decode(docs: DataFrame, path: str, ids: str = "piece_ids", text: str = "deco
     return docs.mapInArrow(run, T.StructType([*docs.schema.fields, T.StructField(text, T.StringType())]))
 
 
+def round_trip(docs: DataFrame, path: str, ids: str = "piece_ids") -> DataFrame:
+    """docs with the ids of their text in a further column and the text decoded from them in its place; null stays null.
+
+    One pass, so that a task needs one worker.
+    """
+    while ids.lower() in {c.lower() for c in docs.columns}:
+        ids += "_"
+    at = docs.columns.index("text")
+
+    def run(batches):
+        model = piece_encoder(path).model
+        for b in batches:
+            flat, sizes = _encoded(b.column(at), path)
+            ends = np.concatenate([[0], np.cumsum(sizes)])
+            known = b.column(at).is_valid().to_pylist()
+            back = [model.decode(flat[i:j]) if k else None for i, j, k in zip(ends[:-1].tolist(), ends[1:].tolist(), known, strict=True)]
+            lists = pa.ListArray.from_arrays(pa.array(ends.astype(np.int32)), pa.array(flat))
+            columns = [pa.array(back, pa.string()) if i == at else c for i, c in enumerate(b.columns)]
+            yield pa.RecordBatch.from_arrays([*columns, lists], names=[*b.schema.names, ids])
+
+    return docs.mapInArrow(run, T.StructType([*docs.schema.fields, T.StructField(ids, T.ArrayType(T.IntegerType()))]))
+
+
 def report(docs: DataFrame, path: str) -> DataFrame:
     """doc_id, n_pieces, ids_crc32, and the text decoded from the ids: its digest and whether it is the text."""
 
