@@ -32,7 +32,7 @@ class Numbers(dict):
         return number
 
 
-CAPACITY = 1_000_000  # chunks that a worker remembers, some 250 MB
+CAPACITY = 1_400_000  # chunks that a worker remembers, some 350 MB
 
 
 class ChunkEncoder:
