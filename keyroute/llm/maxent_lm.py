@@ -4,12 +4,16 @@ A text's tokens are its words, A-Z in lower case, and one end. The most frequent
 are modelled: they fall into CLASSES classes of WIDTH words by frequency, and a token's probability is
 that of its class, given hashed features of the words before, times that of the word in its class, given
 features hashed with the class. The features are the last word, the last two words, and the word before
-the last (a skip). All other words share one more class; within it a word has its add-one share of the
-training tokens there, with one share for all unknown words. So probabilities sum to one.
+the last (a skip). All other words share one more class, in which unknown words have one add-one share and
+known words are the leaves of a tree: the leading bits of a word's hash choose, level by level, one of up to
+WIDTH branches, each with the same hashed features as a word in its class. The tree has as many bits as the
+known words outside the classes need for one word a leaf on the mean, up to TREE_BITS; words that meet in a
+leaf have their add-one shares of it. So probabilities sum to one.
 
 Training passes over disjoint parts of the training texts, in ROUNDS rounds: each task makes minibatch
 gradient steps with per-row adaptive rates from the round's weights, and the rows it changed are
-averaged over the tasks by how often they were touched. Every training text is used once.
+averaged over the tasks by how often they were touched. Every training text is used once. The feature tables
+have a row for every FEATURE_TOKENS training tokens, from 2**LEAST_BITS up to 2**MOST_BITS, as every task holds them.
 
 Counts cover all training tokens. Words are told apart by 64-bit hashes. The HEAD most frequent words
 are known to every task (at most HEAD rows of 16 bytes, whatever the input); counts of the others are
@@ -34,6 +38,8 @@ from .store import written
 
 HEAD = 1 << 20
 CLASSES, WIDTH, BITS, ROUNDS = 32, 32, 15, 2
+#: Bits of the tree's leaves at most, and bounds of the bits of the feature tables.
+TREE_BITS, LEAST_BITS, MOST_BITS, FEATURE_TOKENS = 20, BITS, 17, 16
 BATCH, RATE = 4096, 0.35
 COUNT_BYTES = 16 << 20
 END = np.uint64(0x9D3F5A7B1C2E4D69)
@@ -116,6 +122,16 @@ class Model:
     word_bias: np.ndarray
     by_class: np.ndarray = field(default=None)
     by_word: np.ndarray = field(default=None)
+    levels: list[tuple[int, int, int]] = field(default_factory=list)  # of the tree: bits before, bits, first node
+    leaf_bits: int = 0
+    leaves: np.ndarray = field(default=None)  # log10 of each leaf's add-one mass
+
+    @property
+    def bits(self) -> int:
+        return len(self.by_class).bit_length() - 1
+
+    def leaf(self, tokens: np.ndarray) -> np.ndarray:
+        return (tokens >> K.U(64 - self.leaf_bits)).astype(np.int64) if self.leaf_bits else np.zeros(len(tokens), np.int64)
 
     def slots(self, tokens: np.ndarray) -> np.ndarray:
         """Class and place of tokens as one number; classes * width for the others."""
@@ -143,6 +159,39 @@ def initial(head: Head, classes: int = CLASSES, width: int = WIDTH, bits: int =
     return Model(words[by_word], slot[by_word], classes, width, class_bias, word_bias, np.zeros((1 << bits, classes + 1), np.float32), np.zeros((1 << bits, width), np.float32)), rare_tokens, rare_words
 
 
+def feature_bits(tokens: int) -> int:
+    return min(max((tokens // FEATURE_TOKENS).bit_length(), LEAST_BITS), MOST_BITS)
+
+
+def tree_bits(rare_words: int) -> int:
+    return min(max(rare_words - 1, 0).bit_length(), TREE_BITS)
+
+
+def with_tree(m: Model, mass: np.ndarray) -> Model:
+    """m with a tree over the known words outside its classes; mass: the add-one counts of these words in each leaf."""
+    bits, step = len(mass).bit_length() - 1, m.width.bit_length() - 1
+    levels, bias, node = [], [m.word_bias], m.classes
+    ends = list(range(bits, 0, -step))[::-1]
+    for before, end in zip([0, *ends], ends):
+        below = mass.reshape(1 << end, -1).sum(1).reshape(1 << before, -1)
+        b = np.full((len(below), m.width), -60.0, np.float32)
+        b[:, : below.shape[1]] = np.where(below > 0, np.log(np.maximum(below, 1e-9)), -60.0)
+        bias.append(b)
+        levels.append((before, end - before, node))
+        node += len(below)
+    return replace(m, word_bias=np.concatenate(bias), levels=levels, leaf_bits=bits, leaves=np.log10(np.maximum(mass, 1)))
+
+
+def leaf_masses(counts: DataFrame, head: Head, m: Model, bits: int) -> np.ndarray:
+    """Add-one counts of the words outside the classes, by the leading bits of their hashes. At most 2**TREE_BITS rows."""
+    leaf = F.shiftrightunsigned("w", 64 - bits) if bits else F.lit(0).cast("long")
+    t = counts.groupBy(leaf.alias("leaf")).agg(F.sum(F.col("c") + 1).alias("mass")).toArrow()
+    mass = np.zeros(1 << bits)
+    mass[t["leaf"].to_numpy()] = t["mass"].to_numpy()
+    np.subtract.at(mass, (m.words >> K.U(64 - bits)).astype(np.int64) if bits else np.zeros(len(m.words), np.int64), head.look_up(m.words) + 1.0)
+    return mass
+
+
 def contexts(tokens: np.ndarray, first: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     """Hashes of the last and of the word before it, for each token; a mark before a text's first."""
     one, two = np.empty_like(tokens), np.empty_like(tokens)
@@ -170,31 +219,78 @@ def _softmax(x: np.ndarray) -> np.ndarray:
     return x
 
 
-def _word_rows(hashes: np.ndarray, cls: np.ndarray, bits: int) -> np.ndarray:
-    return (K.mix(hashes + cls.astype(np.uint64) * K.U(0xD6E8FEB86659FD93)) >> K.U(64 - bits)).astype(np.int64)
+def _log10_of(x: np.ndarray, chosen: np.ndarray) -> np.ndarray:
+    """log10 of the softmax of x at the chosen places."""
+    x -= x.max(1, keepdims=True)
+    at = x[np.arange(len(x)), chosen].astype(float)
+    np.exp(x, out=x)
+    return np.maximum((at - np.log(x.sum(1))) / np.log(10), -30.0)
+
+
+def _word_rows(hashes: np.ndarray, node: np.ndarray, bits: int) -> np.ndarray:
+    return (K.mix(hashes + node.astype(np.uint64) * K.U(0xD6E8FEB86659FD93)) >> K.U(64 - bits)).astype(np.int64)
+
+
+def choices(m: Model, slots: np.ndarray, tokens: np.ndarray | None) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """The choices below the class: number of the token, node (a class or a node of the tree) and place in it."""
+    known = np.flatnonzero(slots < m.classes * m.width)
+    at, node, place = [known], [slots[known] // m.width], [slots[known] % m.width]
+    if tokens is not None and m.levels:
+        rare = np.flatnonzero(slots == m.classes * m.width)
+        leaf = m.leaf(tokens[rare])
+        for before, bits, first in m.levels:
+            at.append(rare)
+            node.append(first + (leaf >> (m.leaf_bits - before)))
+            place.append((leaf >> (m.leaf_bits - before - bits)) & ((1 << bits) - 1))
+    return np.concatenate(at), np.concatenate(node), np.concatenate(place)
+
+
+def _summed(bias: np.ndarray, table: np.ndarray, rows: np.ndarray) -> np.ndarray:
+    x = np.take(table, rows[0], axis=0)
+    for r in rows[1:]:
+        x += np.take(table, r, axis=0)
+    x += bias
+    return x
+
+
+def logits(m: Model, slots: np.ndarray, one: np.ndarray, two: np.ndarray, tokens: np.ndarray | None = None):
+    """What scoring and training share: values of classes and of the choices below, with the rows that made them."""
+    at, node, place = choices(m, slots, tokens)
+    rows, hashes = features(one, two, m.bits)
+    word_rows = _word_rows(np.take(hashes, at, axis=1), node, m.bits)
+    return slots // m.width, at, place, rows, word_rows, _summed(m.class_bias, m.by_class, rows), _summed(np.take(m.word_bias, node, axis=0), m.by_word, word_rows)
 
 
-def probabilities(m: Model, slots: np.ndarray, one: np.ndarray, two: np.ndarray, bits: int = BITS):
-    """What scoring and training share: class and word distributions with the rows that made them."""
-    cls, place = slots // m.width, slots % m.width
-    rows, hashes = features(one, two, bits)
-    p = _softmax(m.class_bias + m.by_class[rows].sum(0))
-    known = np.flatnonzero(cls < m.classes)
-    word_rows = _word_rows(hashes[:, known], cls[known], bits)
-    q = _softmax(m.word_bias[cls[known]] + m.by_word[word_rows].sum(0))
-    return cls, place, known, rows, word_rows, p, q
+def log10_parts(m: Model, slots: np.ndarray, one: np.ndarray, two: np.ndarray, tokens: np.ndarray | None = None) -> tuple[np.ndarray, np.ndarray]:
+    """For each token the log10 probability of its class, and that of its word in a modelled class or its leaf in the tree."""
+    of_class, below = np.empty(len(slots)), np.empty(len(slots))
+    for lo in range(0, len(slots), BATCH):
+        part = slice(lo, lo + BATCH)
+        cls, at, place, _, _, x, y = logits(m, slots[part], one[part], two[part], tokens[part] if tokens is not None else None)
+        of_class[part] = _log10_of(x, cls)
+        below[part] = np.bincount(at, _log10_of(y, place), len(cls))
+    return of_class, below
 
 
-def log10_probability(m: Model, slots: np.ndarray, one: np.ndarray, two: np.ndarray) -> np.ndarray:
-    """For each token the log10 probability of its class, and of its word in a modelled class."""
-    out = np.empty(len(slots))
-    for lo in range(0, len(slots), 4 * BATCH):
-        at = slice(lo, lo + 4 * BATCH)
-        cls, place, known, _, _, p, q = probabilities(m, slots[at], one[at], two[at])
-        v = np.log10(np.maximum(p[np.arange(len(cls)), cls], 1e-30).astype(float))
-        v[known] += np.log10(np.maximum(q[np.arange(len(known)), place[known]], 1e-30).astype(float))
-        out[at] = v
-    return out
+def log10_probability(m: Model, slots: np.ndarray, one: np.ndarray, two: np.ndarray, tokens: np.ndarray | None = None) -> np.ndarray:
+    """For each token the log10 probability of its class, times that of its word or leaf."""
+    of_class, below = log10_parts(m, slots, one, two, tokens)
+    return of_class + below
+
+
+def _segment_sums(x: np.ndarray, at: np.ndarray, begin: np.ndarray) -> np.ndarray:
+    """Sums of the rows x[at] over the segments that begin at begin: most are of one row; the k-th rows of the others are added at once."""
+    length = np.diff(np.append(begin, len(at)))
+    total = np.take(x, at[begin], axis=0)
+    few, many = np.flatnonzero((length > 1) & (length <= 8)), np.flatnonzero(length > 8)
+    k = 1
+    while len(few):
+        total[few] += np.take(x, at[begin[few] + k], axis=0)
+        k += 1
+        few = few[length[few] > k]
+    for i in many:
+        total[i] = np.take(x, at[begin[i] : begin[i] + length[i]], axis=0).sum(0)
+    return total
 
 
 class Trainer:
@@ -208,25 +304,27 @@ class Trainer:
 
     def _descend(self, which: int, table: np.ndarray, rows: np.ndarray, gradient: np.ndarray) -> None:
         flat = rows.reshape(-1)
-        order = np.argsort(flat, kind="stable")
+        order = np.argsort(flat)
         sorted_rows = flat[order]
         begin = np.flatnonzero(np.concatenate([[True], sorted_rows[1:] != sorted_rows[:-1]])) if len(flat) else order
         if not len(begin):
             return
-        total = np.add.reduceat(gradient[order % len(gradient)], begin, axis=0)
+        total = _segment_sums(gradient, order % len(gradient), begin)
         unique = sorted_rows[begin]
-        self.squares[which][unique] += (total * total).mean(1)
+        self.squares[which][unique] += np.einsum("ij,ij->i", total, total) / total.shape[1]
         self.touched[which][unique] += np.diff(np.append(begin, len(flat)))
         table[unique] -= self.rate * total / np.sqrt(self.squares[which][unique])[:, None]
 
-    def learn(self, slots: np.ndarray, one: np.ndarray, two: np.ndarray) -> None:
+    def learn(self, slots: np.ndarray, one: np.ndarray, two: np.ndarray, tokens: np.ndarray | None = None) -> None:
         for lo in range(0, len(slots), BATCH):
-            at = slice(lo, lo + BATCH)
-            cls, place, known, rows, word_rows, p, q = probabilities(self.m, slots[at], one[at], two[at])
+            part = slice(lo, lo + BATCH)
+            cls, at, place, rows, word_rows, x, y = logits(self.m, slots[part], one[part], two[part], tokens[part] if tokens is not None else None)
+            p = _softmax(x)
             p[np.arange(len(cls)), cls] -= 1
             self._descend(0, self.m.by_class, rows, p)
-            if len(known):
-                q[np.arange(len(known)), place[known]] -= 1
+            if len(at):
+                q = _softmax(y)
+                q[np.arange(len(at)), place] -= 1
                 self._descend(1, self.m.by_word, word_rows, q)
 
 
@@ -237,7 +335,7 @@ def _gradients(shared):
         for b in batches:
             for s in K.slices(b.column(0)):
                 tokens, first = token_hashes(s)
-                trainer.learn(m.slots(tokens), *contexts(tokens, first))
+                trainer.learn(m.slots(tokens), *contexts(tokens, first), tokens)
         for which, (new, old) in enumerate(((trainer.m.by_class, m.by_class), (trainer.m.by_word, m.by_word))):
             rows = np.flatnonzero(trainer.touched[which])
             if len(rows):
@@ -250,17 +348,24 @@ def _gradients(shared):
 
 def _averaged(batches):
     """Weighted means of the changes of each row; all of a row's changes are in one partition."""
-    total: dict[int, list] = {}
+    total: dict[int, tuple] = {0: (np.zeros(0, np.int64), np.zeros(0, np.int64), None), 1: (np.zeros(0, np.int64), np.zeros(0, np.int64), None)}
     for b in batches:
-        for row, n, raw in zip(*(c.to_pylist() for c in b.columns), strict=True):
-            x = np.frombuffer(raw, np.float16).astype(np.float32) * n
-            if row in total:
-                total[row][0] += n
-                total[row][1] += x
-            else:
-                total[row] = [n, x]
-    if total:
-        yield pa.RecordBatch.from_arrays([pa.array(list(total)), pa.array([n for n, _ in total.values()], pa.int64()), pa.array([(x / n).astype(np.float32).tobytes() for n, x in total.values()], pa.binary())], names=["row", "n", "change"])
+        row, n = b.column(0).to_numpy(), b.column(1).to_numpy()
+        for which, (rows, times, sums) in total.items():
+            mine = np.flatnonzero(row % 2 == which)
+            if not len(mine):
+                continue
+            x = np.frombuffer(b"".join(b.column(2).take(pa.array(mine)).to_pylist()), np.float16).reshape(len(mine), -1).astype(np.float32) * n[mine, None]
+            merged, at = np.unique(np.concatenate([rows, row[mine]]), return_inverse=True)
+            new_times, new_sums = np.zeros(len(merged), np.int64), np.zeros((len(merged), x.shape[1]), np.float32)
+            if len(rows):
+                new_times[at[: len(rows)]], new_sums[at[: len(rows)]] = times, sums
+            np.add.at(new_times, at[len(rows) :], n[mine])
+            np.add.at(new_sums, at[len(rows) :], x)
+            total[which] = merged, new_times, new_sums
+    for rows, times, sums in total.values():
+        if len(rows):
+            yield pa.RecordBatch.from_arrays([pa.array(rows), pa.array(times), pa.array([x.tobytes() for x in sums / times[:, None].astype(np.float32)], pa.binary())], names=["row", "n", "change"])
 
 
 def train(spark: SparkSession, rows: DataFrame, model: Model, rounds: int = ROUNDS) -> Model:
@@ -282,9 +387,11 @@ def train(spark: SparkSession, rows: DataFrame, model: Model, rounds: int = ROUN
 class Scorer:
     head: Head
     model: Model
+    rare_tokens: int
+    rare_words: int
 
 
-SCORED = "uid long, doc_id long, held_out boolean, n_tokens long, n_known long, base double, score double, n_rare long, tail array<long>"
+SCORED = "uid long, doc_id long, held_out boolean, n_tokens long, n_known long, base double, score double, tail array<long>, place array<double>"
 
 
 def _score(shared):
@@ -292,21 +399,26 @@ def _score(shared):
         from pyspark import TaskContext
 
         head, m = shared.value.head, shared.value.model
+        known_tokens = float(shared.value.rare_tokens + shared.value.rare_words)
+        known_share, unknown_share = np.log10(max(known_tokens, 1.0)), -np.log10(known_tokens + 1.0)
         uid = TaskContext.get().partitionId() << 33
         for b in batches:
             for s in K.slices(b.column(2)):
                 tokens, first = token_hashes(s)
                 counts, slots = head.look_up(tokens), m.slots(tokens)
-                score = log10_probability(m, slots, *contexts(tokens, first))
+                score, below = log10_parts(m, slots, *contexts(tokens, first), tokens)
                 share = np.log10(counts + 1.0)
+                # a word outside the classes: as if unknown, and what a known one has beyond that but for its count
                 rare = slots == m.classes * m.width
-                score[rare] += share[rare]
+                place = below + known_share - m.leaves[m.leaf(tokens)]
+                score += np.where(rare, np.where(counts > 0, place + share, 0.0) + unknown_share, below)
                 begin = first[:-1]
                 unseen = np.flatnonzero(counts == 0)
-                lists = pa.ListArray.from_arrays(pa.array(np.searchsorted(unseen, first).astype(np.int32)), pa.array(K.signed(tokens[unseen])))
+                cuts = pa.array(np.searchsorted(unseen, first).astype(np.int32))
+                lists = [pa.ListArray.from_arrays(cuts, pa.array(x)) for x in (K.signed(tokens[unseen]), place[unseen])]
                 n = s.hi - s.lo
-                sums = [np.add.reduceat(x, begin) for x in ((counts > 0).astype(np.int64), share, score, rare.astype(np.int64))]
-                yield pa.RecordBatch.from_arrays([pa.array(np.arange(uid, uid + n)), b.column(0).slice(s.lo, n), b.column(1).slice(s.lo, n), pa.array(np.diff(first)), *map(pa.array, sums), lists], names=[x.split()[0] for x in SCORED.split(", ")])
+                sums = [np.add.reduceat(x, begin) for x in ((counts > 0).astype(np.int64), share, score)]
+                yield pa.RecordBatch.from_arrays([pa.array(np.arange(uid, uid + n)), b.column(0).slice(s.lo, n), b.column(1).slice(s.lo, n), pa.array(np.diff(first)), *map(pa.array, sums), *lists], names=[x.split()[0] for x in SCORED.split(", ")])
                 uid += n
 
     return run
@@ -320,12 +432,15 @@ def score(docs: DataFrame, head_size: int = HEAD, rounds: int = ROUNDS) -> DataF
     training = rows.where("not held_out").select("text")
     counts = written(training.mapInArrow(_count, "w long, c long").groupBy("w").agg(F.sum("c").alias("c")), "counts")
     head, least = head_of(counts, head_size)
-    model, rare_tokens, rare_words = initial(head)
+    model, rare_tokens, rare_words = initial(head, bits=feature_bits(head.total))
+    model = with_tree(model, leaf_masses(counts, head, model, tree_bits(rare_words)))
     model = train(spark, training, model, rounds)
-    shared = spark.sparkContext.broadcast(Scorer(head, model))
+    shared = spark.sparkContext.broadcast(Scorer(head, model, rare_tokens, rare_words))
     scored = written(rows.mapInArrow(_score(shared), SCORED), "scored")
     tail = counts.where(F.floor(F.log2("c") * 16) < least).select("w", "c")
-    met = scored.select("uid", F.explode("tail").alias("w")).join(tail, "w").groupBy("uid").agg(F.count("*").alias("known"), F.sum(F.log10(F.col("c") + 1.0)).alias("share"))
-    base, rare = np.log10(head.total + head.distinct + 1.0), np.log10(rare_tokens + rare_words + 1.0)
-    share = F.coalesce("share", F.lit(0.0))
-    return scored.join(met, "uid", "left").select("doc_id", "held_out", "n_tokens", (F.col("n_known") + F.coalesce("known", F.lit(0))).alias("n_known"), F.lit(head.total).cast("long").alias("train_tokens"), (F.col("base") + share - F.col("n_tokens") * float(base)).alias("base_score"), (F.col("score") + share - F.col("n_rare") * float(rare)).alias("score"))
+    lists = F.explode(F.arrays_zip("tail", "place")).alias("t")
+    log_c = F.log10(F.col("c") + 1.0)
+    met = scored.select("uid", lists).select("uid", F.col("t.tail").alias("w"), F.col("t.place").alias("place")).join(tail, "w").groupBy("uid").agg(F.count("*").alias("known"), F.sum(log_c).alias("share"), F.sum(F.col("place") + log_c).alias("placed"))
+    base = np.log10(head.total + head.distinct + 1.0)
+    known, share, placed = (F.coalesce(c, F.lit(z)) for c, z in (("known", 0), ("share", 0.0), ("placed", 0.0)))
+    return scored.join(met, "uid", "left").select("doc_id", "held_out", "n_tokens", (F.col("n_known") + known).alias("n_known"), F.lit(head.total).cast("long").alias("train_tokens"), (F.col("base") + share - F.col("n_tokens") * float(base)).alias("base_score"), (F.col("score") + placed).alias("score"))

@@ -67,6 +67,43 @@ def test_lm_probabilities_sum_to_one():
     assert rare_words == len(words) - 32 and rare_tokens > 0
 
 
+def test_lm_words_outside_the_classes_use_their_context():
+    rng = np.random.default_rng(2)
+    words = np.unique(rng.integers(1, 1 << 63, 3000, dtype=np.uint64) * np.uint64(2))
+    counts = np.arange(len(words), 0, -1) + 10
+    head = maxent_lm.Head(words, counts, int(counts.sum()), len(words))
+    m, rare_tokens, rare_words = maxent_lm.initial(head, classes=4, width=8)
+    bits = maxent_lm.tree_bits(rare_words)
+    assert 1 << bits >= rare_words
+    outside = words[m.slots(words) == 32]
+    mass = np.bincount((outside >> np.uint64(64 - bits)).astype(np.int64), head.look_up(outside) + 1, 1 << bits)
+    assert mass.sum() == rare_tokens + rare_words == (head.look_up(outside) + 1).sum()
+    m = maxent_lm.with_tree(m, mass)
+    a, b, x, y = words[0], words[1], outside[3], outside[-3]
+    tokens = np.tile(np.array([a, x, b, y], np.uint64), 2000)
+    trainer = maxent_lm.Trainer(m)
+    one, two = maxent_lm.contexts(tokens, np.array([0, len(tokens)]))
+    trainer.learn(m.slots(tokens), one, two, tokens)
+
+    def given(model, before, word):
+        n = len(word)
+        _, below = maxent_lm.log10_parts(model, model.slots(word), np.full(n, before), np.full(n, maxent_lm.BEFORE), word)
+        return below
+
+    for w, near, far in ((x, a, b), (y, b, a)):
+        assert given(trainer.m, near, np.array([w]))[0] > given(trainer.m, far, np.array([w]))[0] + 1
+    # leaves sum to one, before training in proportion to their masses
+    full = np.flatnonzero(mass)
+    shares = 10 ** given(m, a, full.astype(np.uint64) << np.uint64(64 - bits))
+    assert shares == pytest.approx(mass[full] / mass.sum(), rel=1e-3)
+    assert (10 ** given(trainer.m, a, full.astype(np.uint64) << np.uint64(64 - bits))).sum() == pytest.approx(1, abs=1e-3)
+
+
+def test_lm_sizes_follow_the_training_texts():
+    assert maxent_lm.feature_bits(40_000) == 15 and maxent_lm.feature_bits(4_000_000) == 17
+    assert [maxent_lm.tree_bits(n) for n in (0, 1, 2, 1000, 404_000)] == [0, 0, 1, 10, 19]
+
+
 def test_lm_odd_and_empty(odd, none, spark, texts):
     got = maxent_lm.score(odd)
     assert got.count() == len(texts) + 2
