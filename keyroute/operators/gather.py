@@ -40,8 +40,9 @@ def iter_host(calls: Iterable[int], streams: Sequence[Iterator]) -> Iterator:
         yield next(streams[site])
 
 
-def host_streams(sequence: DataFrame, runs: DataFrame, spec: SortSpec, sites: int, max_rows: int) -> Iterator:
-    """Records in order on the driver, at most max_rows; runs and sequence are read as streams."""
-    calls = (r[SITE] for r in sequence.orderBy(RANGE, "pos_in_range").select(SITE).limit(max_rows).toLocalIterator())
+def host_streams(sequence: DataFrame, runs: DataFrame, spec: SortSpec, sites: int, max_rows: int | None = None) -> Iterator:
+    """Records in order on the driver, all or at most max_rows; runs and sequence are read as streams."""
+    ordered = sequence.orderBy(RANGE, "pos_in_range").select(SITE)
+    calls = (r[SITE] for r in (ordered if max_rows is None else ordered.limit(max_rows)).toLocalIterator())
     streams = [runs.where(F.col(SITE) == s).orderBy(RANK).select(*spec.fields(runs)).toLocalIterator(prefetchPartitions=False) for s in range(sites)]
     return iter_host(calls, streams)

@@ -52,9 +52,9 @@ def range_exchange(df: DataFrame, spec: SortSpec, at: SiteSpec, ranges: int | No
     return with_positions(owned.select(*spec.fields(rows)))
 
 
-def drain(ordered: DataFrame, max_rows: int = 1_000_000) -> Iterator[Row]:
+def drain(ordered: DataFrame, max_rows: int | None = None) -> Iterator[Row]:
     """The serial return of a range exchange: one partition after another."""
-    return ordered.limit(max_rows).toLocalIterator()
+    return (ordered if max_rows is None else ordered.limit(max_rows)).toLocalIterator()
 
 
 def native(df: DataFrame, spec: SortSpec, at: SiteSpec) -> DataFrame:

@@ -98,7 +98,7 @@ class SortPlan:
             return self.runs.select((F.col(RANK) + 1).alias(POS), F.lit(0).alias(RANGE), F.col(SITE), *self.spec.fields(self.runs))
         return gather.by_rank(self.run_phases().sequence, self.runs, self.spec)
 
-    def iter_host(self, max_rows: int = 1_000_000) -> Iterator[Row]:
+    def iter_host(self, max_rows: int | None = None) -> Iterator[Row]:
         return gather.host_streams(self.run_phases().sequence, self.runs, self.spec, self.sites.sites, max_rows)
 
     @cached_property

@@ -126,6 +126,18 @@ def test_host_and_slices(spark, small):
     assert plan.slice(10_000, 10_010).count() == 0
 
 
+def test_host_streams_have_no_bound_of_their_own(spark, small, monkeypatch):
+    plan = orders_plan(spark, small).run_phases()
+    asked, kind = [], type(plan.runs)
+    limit = kind.limit
+    monkeypatch.setattr(kind, "limit", lambda df, n: asked.append(n) or limit(df, n))
+    assert sum(1 for _ in plan.iter_host()) == 1500
+    assert sum(1 for _ in baselines.drain(plan.runs)) == 1500
+    assert asked == []
+    assert sum(1 for _ in plan.iter_host(9)) == sum(1 for _ in baselines.drain(plan.runs, 9)) == 9
+    assert asked == [9, 9]
+
+
 def test_subphases_deliver_in_order(spark, small):
     plan = orders_plan(spark, small)
     want = [r["o_orderkey"] for r in plan.result().orderBy("pos").collect()]
