@@ -110,9 +110,9 @@ def with_stats(df: DataFrame, text: str = "text") -> tuple[DataFrame, dict[str,
 
     def add(batches):
         for b in batches:
-            parts = [slice_stats(s) for s in K.slices(b.column(at))]
-            stats = [np.concatenate(x).astype(np.int64) for x in zip(*parts, strict=True)] if parts else [np.zeros(0, np.int64)] * len(STATS)
-            yield pa.RecordBatch.from_arrays([*b.columns, *map(pa.array, stats)], names=[*b.schema.names, *names.values()])
+            for s in K.slices(b.column(at)):
+                stats = [pa.array(x.astype(np.int64)) for x in slice_stats(s)]
+                yield pa.RecordBatch.from_arrays([*b.slice(s.lo, s.hi - s.lo).columns, *stats], names=[*b.schema.names, *names.values()])
 
     schema = T.StructType([*df.schema.fields, *(T.StructField(n, T.LongType()) for n in names.values())])
     return df.mapInArrow(add, schema), names

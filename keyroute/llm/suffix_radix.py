@@ -77,7 +77,7 @@ def _cut_bytes(batches):
 
 
 def report(docs: DataFrame) -> DataFrame:
-    return with_spans(docs, repeated_spans(docs)).mapInArrow(_cut_bytes, "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string")
+    return written(with_spans(docs, repeated_spans(docs)).mapInArrow(_cut_bytes, "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string"), "report")
 
 
 def deduplicate(docs: DataFrame) -> DataFrame:

@@ -90,7 +90,7 @@ def packed(docs: DataFrame) -> DataFrame:
     def run(batches):
         squeeze = zstandard.ZstdCompressor(level=3).compress
         for b in batches:
-            zips = pa.array([squeeze((t or "").encode()) for t in b.column(3).to_pylist()], pa.binary())
+            zips = pa.array([squeeze(s.text(i)) for s in K.slices(b.column(3)) for i in range(s.hi - s.lo)], pa.binary())
             yield pa.RecordBatch.from_arrays([*b.columns[:3], zips], names=["doc_id", "kid", "tie", "zip"])
 
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce(F.col("doc_id").cast("long"), F.lit(LAST_ID)).alias("kid"), F.hash("text").alias("tie"), "text")

@@ -1,6 +1,6 @@
 """Vectorised numpy routines over Arrow text columns: words, rolling hashes and window minima.
 
-A column is worked in slices of a few megabytes, whatever the size of the Arrow batch, so memory
+A column is worked in slices of some hundred kilobytes, whatever the size of the Arrow batch, so memory
 follows the slice or the longest single text. Rolling hashes are polynomials modulo 2**64 over
 randomised digits: the hash of any span is a difference of two prefix sums.
 """
@@ -13,7 +13,7 @@ from dataclasses import dataclass
 import numpy as np
 import pyarrow as pa
 
-SLICE_BYTES = 2 << 20
+SLICE_BYTES = 256 << 10
 U = np.uint64
 
 

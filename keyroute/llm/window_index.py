@@ -135,7 +135,7 @@ def _cut_words(batches):
 
 
 def report(docs: DataFrame, n_batches: int = 2) -> DataFrame:
-    return with_spans(docs, repeated_spans(docs, n_batches)).mapInArrow(_cut_words, "doc_id long, n_words long, n_removed long, kept_sha256 string")
+    return written(with_spans(docs, repeated_spans(docs, n_batches)).mapInArrow(_cut_words, "doc_id long, n_words long, n_removed long, kept_sha256 string"), "report")
 
 
 def deduplicate(docs: DataFrame, n_batches: int = 2) -> DataFrame:
