@@ -5,10 +5,12 @@ from __future__ import annotations
 import time
 from collections.abc import Callable
 
+import pandas as pd
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from .operators import schedule
+from .operators.merge import heap_merge
 from .spec import RANGE, RANK, SITE
 
 
@@ -38,7 +40,7 @@ def peak_load(loads: DataFrame, ranges: int) -> DataFrame:
 
 
 def comparisons(plan) -> DataFrame:
-    """(phase, n): key comparisons of the range check, the merge and the host."""
+    """(phase, n): key comparisons of the range check, the merge and the host, by the model; merge_comparisons() counts them."""
     from .cost import levels
 
     n = plan.routed.count()
@@ -46,6 +48,21 @@ def comparisons(plan) -> DataFrame:
     return plan.source.sparkSession.createDataFrame(rows, "phase string, n long")
 
 
+def merge_comparisons(plan) -> DataFrame:
+    """(range_id, n, made): comparisons that an owner's heap makes when it merges its sites' streams, counted.
+
+    Streams are given by places in the finished sequence, which compare as the keys do. One task holds one range.
+    """
+
+    def count(pdf: pd.DataFrame) -> pd.DataFrame:
+        streams = [sorted((int(p),) for p in g) for _, g in pdf.groupby(SITE)["pos_in_range"]]
+        merged, made = heap_merge(streams)
+        n = sum(1 for _ in merged)
+        return pd.DataFrame({RANGE: [pdf[RANGE].iloc[0]], "n": [n], "made": [made[0]]})
+
+    return plan.sequence.select(RANGE, "pos_in_range", SITE).groupBy(RANGE).applyInPandas(count, f"{RANGE} int, n long, made long")
+
+
 def out_of_range(plan) -> int:
     """Keys outside their range; zero if routing is right."""
     from .operators.boundaries import counted

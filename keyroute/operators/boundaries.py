@@ -14,9 +14,17 @@ from pyspark.sql import Column, DataFrame, Row, Window
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from ..spec import RANK, SITE, SortSpec
+from ..spec import SortSpec
 
-MAX_SAMPLES = 2_000_000  # ordered in one task; choose larger pages beyond
+MAX_SAMPLES = 2_000_000  # ordered in one task
+SAMPLES_A_RANGE = 1_000
+
+
+def bounded_sample(keys: DataFrame, ranges: int, seed: int = 1) -> DataFrame:
+    """keys, or so many of them that each range has about SAMPLES_A_RANGE samples and all have MAX_SAMPLES at most."""
+    wanted = min(SAMPLES_A_RANGE * ranges, MAX_SAMPLES // 2)
+    n = keys.count()
+    return keys if n <= wanted else keys.sample(fraction=wanted / n, seed=seed)
 
 
 @dataclass(frozen=True)
@@ -116,7 +124,37 @@ def owners(counts: Sequence[int], n: int, strategy: str = "identity") -> list[in
 
 def sample_rows(runs: DataFrame) -> DataFrame:
     """Rows of runs as exact samples with their place, for cuts that part equal keys."""
-    return runs.withColumn("weight", F.lit(1).cast("long")).withColumnsRenamed({SITE: SITE, RANK: RANK})
+    return runs.withColumn("weight", F.lit(1).cast("long"))
+
+
+def search(b: Boundaries) -> Column:
+    """The range of a row by binary search in a constant array of cuts: for any keys, directions, nulls and split.
+
+    One step of generated size for each doubling of the ranges, where tree() has a branch for each cut.
+    """
+    if not b.cuts:
+        return F.lit(0)
+    names = [*b.spec.names, *b.split]
+    cuts = F.array(*[F.struct(*[literal(c[n], b.schema[n].dataType).alias(n) if c[n] is not None else F.lit(None).cast(b.schema[n].dataType).alias(n) for n in names]) for c in b.cuts])
+
+    def before(cut: Column) -> Column:
+        out: Column = F.lit(False)
+        for name, (up, first) in reversed([*zip(b.spec.names, b.spec.directions, strict=True), *((c, (True, True)) for c in b.split)]):
+            c, key = cut[name], F.col(name)
+            less = F.when(c.isNull(), key.isNotNull() if first else F.lit(False)).when(key.isNull(), F.lit(not first)).otherwise(key > c if up else key < c)
+            out = less | (c.eqNullSafe(key) & out)
+        return out
+
+    def step(span: Column, _: Column) -> Column:
+        mid = F.floor((span["lo"] + span["hi"]) / 2).cast("int")
+        behind = before(F.get(cuts, mid))
+        done = span["lo"] >= span["hi"]
+        lo = F.when(done | ~behind, span["lo"]).otherwise(mid + 1)
+        hi = F.when(done | behind, span["hi"]).otherwise(mid)
+        return F.struct(lo.alias("lo"), hi.alias("hi"))
+
+    steps = F.sequence(F.lit(1), F.lit(len(b.cuts).bit_length() + 1))
+    return F.aggregate(steps, F.struct(F.lit(0).alias("lo"), F.lit(len(b.cuts)).alias("hi")), step)["lo"]
 
 
 def tree(b: Boundaries, lo: int = 0, hi: int | None = None) -> Column:

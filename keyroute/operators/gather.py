@@ -3,13 +3,16 @@
 from __future__ import annotations
 
 from collections.abc import Iterable, Iterator, Sequence
+from itertools import islice
 
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame, Row, Window
 from pyspark.sql import functions as F
 
-from ..spec import POS, RANGE, RANK, SITE, SortSpec
+from ..spec import POS, RANGE, RANK, SITE, SortSpec, quoted
 from .merge import concat
 
+CHUNK = 1 << 16  # rows that a host stream reads at once
+
 
 def recover_rank(sequence: DataFrame) -> DataFrame:
     """(pos, range_id, site, local_rank): the n-th call of a site takes the n-th record of its run.
@@ -40,9 +43,24 @@ def iter_host(calls: Iterable[int], streams: Sequence[Iterator]) -> Iterator:
         yield next(streams[site])
 
 
-def host_streams(sequence: DataFrame, runs: DataFrame, spec: SortSpec, sites: int, max_rows: int | None = None) -> Iterator:
-    """Records in order on the driver, all or at most max_rows; runs and sequence are read as streams."""
-    ordered = sequence.orderBy(RANGE, "pos_in_range").select(SITE)
-    calls = (r[SITE] for r in (ordered if max_rows is None else ordered.limit(max_rows)).toLocalIterator())
-    streams = [runs.where(F.col(SITE) == s).orderBy(RANK).select(*spec.fields(runs)).toLocalIterator(prefetchPartitions=False) for s in range(sites)]
-    return iter_host(calls, streams)
+def in_order(rows: DataFrame, place: str, first: int = 0, chunk: int = CHUNK) -> Iterator:
+    """Rows as a stream by ascending place, a dense number from first on; chunk rows at a time are read, found by the
+    files' statistics of that column, and ordered in one task. No exchange, and the driver holds one chunk."""
+    while True:
+        part = rows.where(F.col(place).between(first, first + chunk - 1)).coalesce(1).sortWithinPartitions(place).collect()
+        yield from part
+        if len(part) < chunk:
+            return
+        first += chunk
+
+
+def host_streams(sequence: DataFrame, records: DataFrame, sites: int, ranges: int, max_rows: int | None = None) -> Iterator:
+    """Records (site, local_rank, fields) in order on the driver, all or at most max_rows, without those two columns.
+
+    The sequence is read range by range and each site's run by ranks: nothing is sorted again.
+    """
+    site, rank, *fields = records.columns
+    calls = (r[SITE] for k in range(ranges) for r in in_order(sequence.where(F.col(RANGE) == k).select(SITE, "pos_in_range"), "pos_in_range", 1))
+    kept = Row(*fields)
+    streams = [(kept(*r[:-1]) for r in in_order(records.where(quoted(site) == s).select(*map(quoted, fields), quoted(rank).alias("_rank")), "_rank")) for s in range(sites)]
+    return islice(iter_host(calls, streams), max_rows)

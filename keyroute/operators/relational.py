@@ -7,6 +7,7 @@ from collections.abc import Sequence
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+from ..sources.materialise import materialise
 from ..spec import POS, RANGE, SortSpec
 from . import boundaries as bounds
 from . import routing
@@ -14,10 +15,16 @@ from . import routing
 BROADCAST_ROWS = 1_000_000
 
 
-def cuts_of(df: DataFrame, spec: SortSpec, ranges: int, fraction: float = 0.02) -> bounds.Boundaries:
-    """Boundaries from a sample of any frame's keys."""
-    keys = spec.select(df).select(*spec.names).sample(fraction=fraction, seed=1)
-    return bounds.equi_depth(keys.withColumn("weight", F.lit(1)), spec, ranges)
+def cuts_of(df: DataFrame, spec: SortSpec, ranges: int | None = None) -> bounds.Boundaries:
+    """Boundaries from a sample of any frame's keys: all of them, or bounds.SAMPLES_A_RANGE for each range."""
+    keys = spec.select(df).select(*spec.names)
+    ranges = ranges or default_ranges(df)
+    return bounds.equi_depth(bounds.bounded_sample(keys, ranges).withColumn("weight", F.lit(1)), spec, ranges)
+
+
+def default_ranges(df: DataFrame) -> int:
+    """As many as the session's shuffles have partitions."""
+    return int(df.sparkSession.conf.get("spark.sql.shuffle.partitions"))
 
 
 def by_range(df: DataFrame, spec: SortSpec, b: bounds.Boundaries) -> DataFrame:
@@ -26,20 +33,23 @@ def by_range(df: DataFrame, spec: SortSpec, b: bounds.Boundaries) -> DataFrame:
     return keyed.withColumn(RANGE, routing.range_of(b)).drop(*spec.names).repartitionById(b.ranges, RANGE)
 
 
-def sorted_distinct(df: DataFrame, keys: Sequence[str], ranges: int = 8) -> DataFrame:
-    """Distinct keys by range partitions: equal keys meet in one range, and no second exchange follows."""
-    spec = SortSpec(list(keys))
-    rows = by_range(df.select(*keys), spec, cuts_of(df, spec, ranges))
-    return rows.groupBy(RANGE, *keys).agg(F.lit(1).alias("one")).select(*keys)
+def sorted_distinct(df: DataFrame, keys: Sequence[str], ranges: int | None = None) -> DataFrame:
+    """Distinct keys in range partitions, ordered within: one task holds each range, ranges in order."""
+    return sorted_group(df, keys, [], ranges)
 
 
-def sorted_group(df: DataFrame, keys: Sequence[str], aggs: Sequence[Column], ranges: int = 8) -> DataFrame:
-    """Groups on range partitions: one exchange, as (range_id, keys) is clustered by range_id already."""
+def sorted_group(df: DataFrame, keys: Sequence[str], aggs: Sequence[Column], ranges: int | None = None) -> DataFrame:
+    """Groups in range partitions, ordered within.
+
+    Rows are aggregated by key first, which combines them before the exchange, so a hot key is one row of each task;
+    then the groups alone are cut in ranges, evenly by their number.
+    """
     spec = SortSpec(list(keys))
-    return by_range(df, spec, cuts_of(df, spec, ranges)).groupBy(RANGE, *keys).agg(*aggs).drop(RANGE)
+    groups = materialise(df.groupBy(*keys).agg(*aggs) if aggs else df.select(*keys).distinct(), "groups")
+    return by_range(groups, spec, cuts_of(groups, spec, ranges)).drop(RANGE).sortWithinPartitions(*[F.col(k).asc_nulls_first() for k in keys])
 
 
-def merge_join(a: DataFrame, b: DataFrame, left: str, right: str, how: str = "inner", ranges: int = 8) -> DataFrame:
+def merge_join(a: DataFrame, b: DataFrame, left: str, right: str, how: str = "inner", ranges: int | None = None) -> DataFrame:
     """Sort-merge join of two frames dealt by one boundary table, taken from a's keys."""
     spec = SortSpec([left])
     cuts = cuts_of(a, spec, ranges)

@@ -9,6 +9,7 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from ..spec import RANGE, RANK, SITE, SortSpec
+from . import boundaries as bounds
 from .boundaries import Boundaries, tree
 
 TREE_CUTS = 256  # beyond, generated code would pass the JVM's method limit
@@ -16,9 +17,9 @@ TREE_CUTS = 256  # beyond, generated code would pass the JVM's method limit
 
 def range_of(b: Boundaries) -> Column:
     """The range of a row with b's key columns."""
-    if len(b.cuts) <= TREE_CUTS or not searchable(b):
+    if len(b.cuts) <= TREE_CUTS:
         return tree(b).cast("int")
-    return search(b)
+    return search(b) if searchable(b) else bounds.search(b).cast("int")
 
 
 def searchable(b: Boundaries) -> bool:

@@ -36,7 +36,9 @@ def bernoulli(runs: DataFrame, spec: SortSpec, fraction: float, seed: int = 1) -
 def reservoir(runs: DataFrame, spec: SortSpec, k: int, seed: int = 1) -> DataFrame:
     """k rows of each site, chosen by the smallest of seeded hashes: the same rows whatever the partitions."""
     chosen = F.struct(F.xxhash64(F.lit(seed), F.col(SITE), F.col(RANK)).alias("h"), *spec.names)
-    lists = runs.groupBy(SITE).agg(F.count("*").alias("n"), F.array_sort(F.collect_list(chosen)).alias("a")) if k <= 0 else _smallest(runs, chosen, k)
+    if k < 1:
+        raise ValueError("a reservoir holds one row at least")
+    lists = _smallest(runs, chosen, k)
     return lists.select(SITE, F.explode("a").alias("s"), F.greatest(F.floor(F.col("n") / k), F.lit(1)).cast("long").alias("weight")).select(SITE, *[F.col(f"s.{c}").alias(c) for c in spec.names], "weight")
 
 

@@ -31,3 +31,8 @@ def assign(df: DataFrame, spec: SiteSpec) -> DataFrame:
     else:
         raise ValueError(f"no mode {spec.mode}")
     return df.withColumn(SITE, site.cast("int"))
+
+
+def node_loads(placed: DataFrame, spec: SiteSpec) -> DataFrame:
+    """(node, n_sites, n_rows): what the sites of one machine, numbered in turn, hold together."""
+    return placed.groupBy(F.floor(F.col(SITE) / spec.per_node).cast("int").alias("node")).agg(F.countDistinct(SITE).alias("n_sites"), F.count("*").alias("n_rows"))

@@ -2,44 +2,60 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ..spec import SITE
+from ..plans.order import numbered
+from ..sources.materialise import materialise
+from ..spec import POS, SITE
+from .runs import ROW_BITS
 
 
 def site_loads(placed: DataFrame) -> DataFrame:
     return placed.groupBy(SITE).agg(F.count("*").alias("n_rows"))
 
 
-def redistribute(placed: DataFrame, page_rows: int, sites: int, order: list[str]) -> DataFrame:
+def redistribute(placed: DataFrame, page_rows: int, sites: int) -> DataFrame:
     """placed with the site that processes each row: pages beyond the even share move to sites below it.
 
-    Whole pages move. Page counts of all sites (one row each) decide on the driver; helpers' rows belong to
-    the helpers' runs from here on.
+    A page is what a site has among page_rows rows that follow each other in a partition of placed; whole pages
+    move, and helpers' rows belong to the helpers' runs from here on. Pages of overloaded sites are numbered by a
+    distributed sort, and moves are stretches of these numbers: the driver holds a row for each site and for each
+    stretch, whatever the number of pages.
     """
-    page = F.floor((F.row_number().over(Window.partitionBy(SITE).orderBy(*order)) - 1) / page_rows).cast("int")
-    paged = placed.withColumn("page_no", page)
-    pages = dict.fromkeys(range(sites), 0) | {r[SITE]: r["n"] for r in paged.groupBy(SITE).agg((F.max("page_no") + 1).alias("n")).collect()}
-    moves = hand_over(pages)
-    if not moves:
-        return paged.drop("page_no")
-    target = placed.sparkSession.createDataFrame(moves, "site int, page_no int, helper int")
-    moved = paged.join(F.broadcast(target), [SITE, "page_no"], "left")
-    return moved.withColumn(SITE, F.coalesce("helper", SITE)).select(*placed.columns)
-
-
-def hand_over(pages: dict[int, int]) -> list[tuple[int, int, int]]:
-    """(site, page, helper): last pages of sites above the even share go, in turn, to those below."""
-    share, more = divmod(sum(pages.values()), len(pages))
-    want = {s: share + (i < more) for i, s in enumerate(sorted(pages, key=lambda s: (-pages[s], s)))}
-    room = [(s, want[s] - pages[s]) for s in sorted(pages) if pages[s] < want[s]]
-    moves = []
-    for s in sorted(pages):
-        for p in range(want[s], pages[s]):
-            helper, left = room[0]
-            moves.append((s, p, helper))
-            room[0] = helper, left - 1
-            if left == 1:
-                room.pop(0)
+    ids = F.monotonically_increasing_id()
+    at = {"_split": F.shiftright(ids, ROW_BITS), "_page": F.floor(ids.bitwiseAND((1 << ROW_BITS) - 1) / page_rows)}
+    paged = materialise(placed.withColumns(at), "placed")
+    loads = dict.fromkeys(range(sites), 0) | {r[SITE]: r["n_rows"] for r in site_loads(paged).collect()}
+    over = [s for s, n in loads.items() if n > -(-sum(loads.values()) // sites)]
+    if not over:
+        return paged.drop(*at)
+    pages = numbered(paged.where(F.col(SITE).isin(over)).select(SITE, *at).distinct(), [F.col(SITE), F.col("_split"), F.col("_page")])
+    spans = {r[SITE]: (r["lo"], r["hi"]) for r in pages.groupBy(SITE).agg(F.min(POS).alias("lo"), F.max(POS).alias("hi")).collect()}
+    moves = hand_over(loads, spans)
+    target = F.broadcast(placed.sparkSession.createDataFrame(moves, "first long, last long, helper int"))  # a few rows for each site
+    moved = pages.join(target, F.col(POS).between(F.col("first"), F.col("last"))).select(SITE, *at, "helper")
+    return paged.join(moved, [SITE, *at], "left").withColumn(SITE, F.coalesce("helper", SITE)).select(*placed.columns)
+
+
+def hand_over(loads: dict[int, int], spans: dict[int, tuple[int, int]]) -> list[tuple[int, int, int]]:
+    """(first, last, helper): the last pages of sites above the even share go, in turn, to those below.
+
+    loads: rows of each site; spans: numbers of the first and the last page of the sites above.
+    """
+    share = sum(loads.values()) / len(loads)
+    room = [[s, share - n] for s, n in sorted(loads.items()) if n < share]
+    moves, turn = [], 0
+    for s, (lo, hi) in sorted(spans.items()):
+        page = loads[s] / (hi - lo + 1)  # rows of one, on the mean
+        surplus, given, begin = loads[s] - share, 0.0, lo + round(share / page)
+        while turn < len(room) and given < surplus - 1e-9:
+            some = min(room[turn][1], surplus - given)
+            given += some
+            room[turn][1] -= some
+            end = hi if given >= surplus - 1e-9 else lo + round((share + given) / page) - 1
+            if end >= begin:
+                moves.append((begin, end, room[turn][0]))
+                begin = end + 1
+            turn += room[turn][1] <= 1e-9
     return moves

@@ -64,10 +64,12 @@ class PullCalls:
 
 
 def encode_calls(sequence: DataFrame) -> DataFrame:
-    """(range_id, first, encoded): the sequence in stretches of 4096 calls."""
+    """(range_id, first, encoded): the sequence in stretches of 4096 calls. Sites above 32,767 are refused."""
 
     def pack(pdf: pd.DataFrame) -> pd.DataFrame:
         pdf = pdf.sort_values("pos_in_range")
+        if pdf[SITE].max() > 32_767:
+            raise ValueError("site numbers pass 16 bits")
         return pd.DataFrame({"range_id": [pdf["range_id"].iloc[0]], "first": [pdf["pos_in_range"].iloc[0]], "encoded": [pdf[SITE].to_numpy("<i2").tobytes()]})
 
     stretch = F.floor((F.col("pos_in_range") - 1) / 4096)

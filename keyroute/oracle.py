@@ -35,7 +35,10 @@ SQL["krs_multi_key_desc"] = ranked("lineitem", f"l_shipdate DESC NULLS LAST, l_q
 SQL["krs_expr_predicate"] = ranked("lineitem", f"l_extendedprice * (1 - l_discount) NULLS FIRST, l_orderkey % 12, {LINE}", "l_orderkey, l_linenumber, l_extendedprice", "l_returnflag = 'R'")
 SQL["krs_string_key"] = ranked("orders", "o_orderpriority NULLS FIRST, o_orderkey % 12, o_orderkey", "o_orderkey, o_orderpriority")
 SQL["krs_timestamp_key"] = ranked("events", "ts NULLS FIRST, event_id % 12, event_id", "event_id, value")
-SQL["krs_long_records"] = ranked("documents", "n_chars NULLS FIRST, doc_id % 12, doc_id", "doc_id, n_chars, CAST(length(text) AS BIGINT) AS text_length")
+SQL["krs_long_records"] = ranked("documents", "n_chars NULLS FIRST, doc_id % 12, doc_id", "doc_id, n_chars, CAST(length(text) AS BIGINT) AS text_length, md5(text) AS text_md5")
+SQL["krs_own_names"] = f"SELECT pos AS place, o_orderkey, o_totalprice AS price, o_orderpriority AS priority FROM ({ORDERS}) JOIN orders USING (o_orderkey, o_totalprice)"
+SQL["host_order"] = ORDERS
+SQL["drain_order"] = f"SELECT pos, o_orderkey, true AS in_turn FROM ({ORDERS})"
 SQL["krs_nulls_last"] = ranked("orders", "CASE WHEN o_orderkey % 97 = 0 THEN NULL WHEN o_orderkey % 89 = 0 THEN 'nan'::DOUBLE ELSE o_totalprice END ASC NULLS LAST, o_orderkey % 12, o_orderkey", "o_orderkey")
 
 SQL["site_runs"] = f"WITH {RUNS} SELECT site, local_rank, o_orderkey, o_totalprice FROM r"
@@ -94,6 +97,15 @@ UNION ALL SELECT 'base_c', scan + 5.1 + a * (62.5 + 450 + 150) / 4e6, scan + 5.1
 UNION ALL SELECT 'base_d', scan + 5.1 + n * (62.5 + 150) / 4e6 + serial, scan + 5.1 + n * (62.5 + 150) / 4e6 + serial, scan_io + 1.8 + serial_io FROM f)"""
 SQL["cost_table1"] = f"WITH {TOTALS} SELECT algorithm, round(cpu, 3) AS cpu, round(cpu_host, 3) AS cpu_host, round(io, 3) AS io, round(cpu + io, 3) AS total, round(cpu_host + io, 3) AS total_host FROM g"
 ELAPSED = """5.1 + 1.8 + (17 * 8000 + 16384 * (1100 + 300) + 2 * 32 * 4000 + 16384 * ceil(log2({s})) * 150) / 4e6 + 17 * 0.044 + (256 / 16 * 8000 + 16384 * 1100 + 256 * 4000) / 4e6 + 16 * 0.044"""
+KRS_MERGE = "merge0 + 2 * 32 * 4000 / 4e6 + 17 * t"
+RRS_MERGE = "merge0 + 2 * 256 * 4000 / 4e6 + 17 * t"
+SINGLE_MERGE, TREE_MERGE = "a * (62.5 + 450 + 900) / 4e6", "a * (62.5 + 450 + 150) / 4e6"
+SENT_BYTES = (("krs", "8", KRS_MERGE), ("rrs", "64", RRS_MERGE), ("base_a", "64", "scan + scan_io"), ("base_b", "64", SINGLE_MERGE), ("base_c", "64 * 6", TREE_MERGE), ("base_d", "64", "scan + scan_io"))
+SQL["burst_rate"] = f"WITH {TOTALS} " + " UNION ALL ".join(f"SELECT '{name}' AS algorithm, round(a * {width} / ({time}) / 1e6, 4) AS mb_a_second FROM f" for name, width, time in SENT_BYTES)
+ALONE = (("krs", "1", "0"), ("rrs", "1", "0"), ("base_a", "scan + scan_io", "436.0 + 160.1 + serial + serial_io"), ("base_b", "scan + scan_io + 5.1 + 1.8", SINGLE_MERGE), ("base_c", "scan + scan_io + 5.1 + 1.8", TREE_MERGE), ("base_d", "scan + scan_io + 5.1 + n * (62.5 + 150) / 4e6 + 1.8", "serial + serial_io"))
+SQL["utilisation"] = f"WITH {TOTALS} " + " UNION ALL ".join(f"SELECT '{name}' AS algorithm, round((64 * ({every}) + ({one})) / (64 * ({every} + {one})), 4) AS share FROM f" for name, every, one in ALONE)
+SQL["cost_total_skew"] = f"WITH {TOTALS} SELECT CAST(z AS INTEGER) AS z, CAST(z AS DOUBLE) AS first_phase, round((6.9 * z + {KRS_MERGE} + back + 16 * t) / (6.9 + {KRS_MERGE} + back + 16 * t), 4) AS whole FROM f, (SELECT unnest([1, 2, 4, 8]) AS z)"
+SQL["widths"] = "SELECT name, key, sink, CASE sink WHEN 'host' THEN 'krs' ELSE 'rrs' END AS choice FROM (VALUES ('lineitem', 'l_linenumber'), ('orders', 'o_totalprice'), ('orders', 'o_orderpriority'), ('documents', 'n_chars'), ('pages', 'url')) t(name, key), (VALUES ('host'), ('files')) s(sink)"
 SQL["cost_growth"] = f"SELECT CAST(s AS INTEGER) AS sites, round(({ELAPSED.format(s='s')}) / ({ELAPSED.format(s='2')}), 4) AS model FROM (SELECT unnest([2, 4, 8, 16, 32, 64]) AS s)"
 SQL["cost_skew"] = """WITH r AS (SELECT unnest([64, 200, 400, 1000, 2000]) AS record), z AS (SELECT unnest([1, 2, 4, 8]) AS z), h AS (SELECT unnest([false, true]) AS helped),
 w AS (SELECT *, 8000 + floor(4086.0 / record) * 1100 AS own, 8000 + 2 * 4000 AS give, 2 * 4000 + floor(4086.0 / record) * 1100 AS take FROM r, z, h),
@@ -106,6 +118,17 @@ SQL["model_error"] = "SELECT phase, what, round(m / x - 1, 4) AS error FROM (VAL
 
 DEALT = f"p AS (SELECT CAST(greatest((row_number() OVER (ORDER BY {LINE}) - 1) % 15 - 3, 0) AS INTEGER) AS site FROM lineitem), s AS (SELECT site, count(*) AS n_rows FROM p GROUP BY site)"
 SQL["skew_placement"] = f"WITH {DEALT} SELECT * FROM s"
+SQL["skew_lengths"] = " UNION ALL ".join(f"SELECT '{name}' AS name, CAST({z} AS INTEGER) AS z, max(n) AS most, min(n) AS least FROM (SELECT count(*) AS n FROM (SELECT greatest((row_number() OVER (ORDER BY {key}) - 1) % {z + 11} - {z - 1}, 0) AS site FROM {name}) GROUP BY site)" for name, key in (("events", "event_id"), ("orders", "o_orderkey"), ("documents", "doc_id"), ("pages", "page_id")) for z in (1, 2, 4, 8))
+SQL["node_loads"] = "SELECT CAST(o_orderkey % 12 // 2 AS INTEGER) AS node, count(DISTINCT o_orderkey % 12) AS n_sites, count(*) AS n_rows FROM orders GROUP BY 1"
+SQL["merge_comparisons"] = BASE + " SELECT range_id, count(*) AS n, true AS bounded FROM q GROUP BY range_id"
+SQL["comm_measured"] = " UNION ALL ".join(f"SELECT '{name}' AS name, '{a}' AS algorithm, count(*) AS moved_rows, {few} AS fewest_bytes FROM {name}" for name in ("orders", "documents", "pages") for a, few in (("krs", "true"), ("rrs", "false")))
+TIED = f"""r AS (SELECT l_quantity AS k, CAST(l_orderkey % 12 AS INTEGER) AS site, row_number() OVER (PARTITION BY l_orderkey % 12 ORDER BY l_quantity, {LINE}) - 1 AS local_rank FROM lineitem), z AS (SELECT site, max(local_rank) AS last FROM r GROUP BY site)"""
+SQL["range_balance_tie_split"] = f"""WITH {TIED}, s AS (SELECT r.* FROM r JOIN z USING (site) WHERE local_rank % 16 = 15 OR local_rank = last), x AS (SELECT * FROM r WHERE local_rank % 16 = 15),
+c AS (SELECT max(k) AS k FROM (SELECT k, ntile(12) OVER (ORDER BY k) AS tile FROM s) GROUP BY tile HAVING tile < 12),
+e AS (SELECT max({{'k': k, 'site': site, 'rank': local_rank}}) AS e FROM (SELECT *, ntile(12) OVER (ORDER BY k, site, local_rank) AS tile FROM x) GROUP BY tile HAVING tile < 12),
+t AS (SELECT false AS tie_split, (SELECT count(*) FROM c WHERE c.k < r.k) AS range_id FROM r UNION ALL SELECT true, (SELECT count(*) FROM e WHERE e.e < {{'k': r.k, 'site': r.site, 'rank': r.local_rank}}) FROM r)
+SELECT tie_split, round(max(n) * 12 / sum(n), 4) AS most FROM (SELECT tie_split, range_id, count(*) AS n FROM t GROUP BY ALL) GROUP BY tie_split"""
+SQL["stream_static_ranges"] = "WITH c AS (SELECT max(value) AS v FROM (SELECT value, ntile(8) OVER (ORDER BY value) AS tile FROM events) GROUP BY tile HAVING tile < 8) SELECT CAST(range_id AS INTEGER) AS range_id, count(*) AS n FROM (SELECT (SELECT count(*) FROM c WHERE c.v < e.value) AS range_id FROM events e) GROUP BY range_id"
 SQL["skew_merge_balance"] = "SELECT CAST(tile - 1 AS INTEGER) AS range_id, count(*) AS n_rows FROM (SELECT ntile(12) OVER (ORDER BY o_totalprice) AS tile FROM orders) GROUP BY tile"
 
 SQL["topk"] = f"SELECT * FROM ({ORDERS}) WHERE pos <= 25"

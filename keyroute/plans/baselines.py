@@ -8,9 +8,9 @@ from pyspark.sql import DataFrame, Row
 from pyspark.sql import functions as F
 
 from ..operators import boundaries as bounds
-from ..operators import routing, runs, sampling, sites
+from ..operators import routing, runs, sites
 from ..sources.materialise import materialise
-from ..spec import RANGE, RANK, SITE, SiteSpec, SortSpec
+from ..spec import POS, RANGE, RANK, SITE, SiteSpec, SortSpec, keeps_names
 from .order import numbered, with_positions
 
 
@@ -18,6 +18,7 @@ def _placed(df: DataFrame, spec: SortSpec, at: SiteSpec) -> DataFrame:
     return spec.select(sites.assign(df, at), SITE)
 
 
+@keeps_names
 def single_sorter(df: DataFrame, spec: SortSpec, at: SiteSpec) -> DataFrame:
     """All sites ship their records to one site, which sorts everything."""
     rows = _placed(df, spec, at)
@@ -25,6 +26,7 @@ def single_sorter(df: DataFrame, spec: SortSpec, at: SiteSpec) -> DataFrame:
     return with_positions(one.select(*spec.fields(rows)))
 
 
+@keeps_names
 def single_merger(df: DataFrame, spec: SortSpec, at: SiteSpec) -> DataFrame:
     """Sites sort; one site merges all runs (Spark's sort takes presorted stretches as they are)."""
     sorted_runs = runs.local_sort(sites.assign(df, at), spec, at.sites)
@@ -32,6 +34,7 @@ def single_merger(df: DataFrame, spec: SortSpec, at: SiteSpec) -> DataFrame:
     return with_positions(one.select(*spec.fields(sorted_runs)))
 
 
+@keeps_names
 def merge_tree(df: DataFrame, spec: SortSpec, at: SiteSpec, fan_in: int = 2) -> DataFrame:
     """Sites sort; neighbours merge level by level. All records move at each level; each level is written."""
     level = runs.local_sort(sites.assign(df, at), spec, at.sites)
@@ -44,19 +47,22 @@ def merge_tree(df: DataFrame, spec: SortSpec, at: SiteSpec, fan_in: int = 2) ->
     return with_positions(level.select(*fields))
 
 
-def range_exchange(df: DataFrame, spec: SortSpec, at: SiteSpec, ranges: int | None = None, fraction: float = 0.05) -> DataFrame:
+@keeps_names
+def range_exchange(df: DataFrame, spec: SortSpec, at: SiteSpec, ranges: int | None = None) -> DataFrame:
     """Sites ship whole unsorted records to the owners of ranges, which sort them."""
     rows, n = _placed(df, spec, at), ranges or at.sites
-    b = bounds.equi_depth(sampling.bernoulli(rows, spec, fraction), spec, n)
+    b = bounds.equi_depth(bounds.bounded_sample(rows.select(SITE, *spec.names), n).withColumn("weight", F.lit(1).cast("long")), spec, n)
     owned = rows.withColumn(RANGE, routing.range_of(b)).repartitionById(n, RANGE).sortWithinPartitions(*spec.order(), SITE, *spec.tie_order())
     return with_positions(owned.select(*spec.fields(rows)))
 
 
 def drain(ordered: DataFrame, max_rows: int | None = None) -> Iterator[Row]:
-    """The serial return of a range exchange: one partition after another."""
-    return (ordered if max_rows is None else ordered.limit(max_rows)).toLocalIterator()
+    """The serial return of a range exchange: in order of position, one partition after another."""
+    rows = ordered.orderBy(POS)
+    return (rows if max_rows is None else rows.limit(max_rows)).toLocalIterator()
 
 
+@keeps_names
 def native(df: DataFrame, spec: SortSpec, at: SiteSpec) -> DataFrame:
     """Spark's own sort: range partitions by sampling, then local sorts."""
     rows = _placed(df, spec, at)

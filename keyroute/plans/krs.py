@@ -11,7 +11,7 @@ from pyspark.sql import functions as F
 
 from ..operators import boundaries as bounds
 from ..operators import gather, merge, page_index, routing, runs, sampling, sites
-from ..spec import POS, RANGE, RANK, SITE, SiteSpec, SortSpec
+from ..spec import POS, RANGE, RANK, SITE, SiteSpec, SortSpec, restored, sheltered
 
 SAMPLES_A_SITE = 100  # of the automatic page size
 
@@ -33,6 +33,7 @@ class SortPlan:
     use_key_file: bool = False
     carry_rank: bool = True
     sampling_options: dict = field(default_factory=dict)
+    names: dict[str, str] = field(default_factory=dict)  # of the user's columns that clash with a plan's own
 
     @cached_property
     def runs(self) -> DataFrame:
@@ -95,11 +96,13 @@ class SortPlan:
     def result(self) -> DataFrame:
         """(pos, range_id, site, fields): the ordered relation."""
         if self.sites.sites == 1:
-            return self.runs.select((F.col(RANK) + 1).alias(POS), F.lit(0).alias(RANGE), F.col(SITE), *self.spec.fields(self.runs))
-        return gather.by_rank(self.run_phases().sequence, self.runs, self.spec)
+            return restored(self.runs.select((F.col(RANK) + 1).alias(POS), F.lit(0).alias(RANGE), F.col(SITE), *self.spec.fields(self.runs)), self.names)
+        return restored(gather.by_rank(self.run_phases().sequence, self.runs, self.spec), self.names)
 
     def iter_host(self, max_rows: int | None = None) -> Iterator[Row]:
-        return gather.host_streams(self.run_phases().sequence, self.runs, self.spec, self.sites.sites, max_rows)
+        """Records in order on the driver: all, or the first max_rows if told."""
+        plan = self.run_phases()
+        return gather.host_streams(plan.sequence, restored(plan.runs.select(SITE, RANK, *self.spec.fields(plan.runs)), self.names), self.sites.sites, self.ranges, max_rows)
 
     @cached_property
     def starts(self) -> list[Row]:
@@ -117,7 +120,7 @@ class SortPlan:
         calls = gather.recover_rank(part).withColumn(POS, F.col(POS) + start).where(F.col(POS).between(first, last))
         calls = calls.join(F.broadcast(offsets.withColumn(SITE, F.col(SITE).cast(calls.schema[SITE].dataType))), SITE, "left").withColumn(RANK, F.col(RANK) + F.coalesce("offset", F.lit(0))).drop("offset")
         records = self.runs.select(F.col(SITE).cast(calls.schema[SITE].dataType).alias(SITE), RANK, *self.spec.fields(self.runs))
-        return calls.join(records, [SITE, RANK]).select(POS, RANGE, SITE, *self.spec.fields(self.runs))
+        return restored(calls.join(records, [SITE, RANK]).select(POS, RANGE, SITE, *self.spec.fields(self.runs)), self.names)
 
     def head(self, k: int) -> DataFrame:
         return self.slice(1, k)
@@ -131,7 +134,7 @@ class SortPlan:
     def between(self, low, high) -> DataFrame:
         """Rows with low <= first key <= high; runs are filtered, which prunes row groups by their key statistics."""
         key = F.col(self.spec.names[0])
-        return self.runs.where((key >= low) & (key <= high)).select(*self.spec.fields(self.runs))
+        return restored(self.runs.where((key >= low) & (key <= high)).select(*self.spec.fields(self.runs)), self.names)
 
     def register(self, prefix: str) -> None:
         """Views prefix_runs, prefix_samples, prefix_sequence, prefix_boundaries, prefix_balance, prefix_page_index."""
@@ -152,7 +155,8 @@ class SortPlan:
 
 
 def sort(df: DataFrame, spec: SortSpec, sites: SiteSpec, ranges: int | None = None, **options) -> SortPlan:
-    return SortPlan(df, spec, sites, ranges or sites.sites, **options)
+    df, spec, sites, names = sheltered(df, spec, sites)
+    return SortPlan(df, spec, sites, ranges or sites.sites, names=names, **options)
 
 
 def resume(runs_: DataFrame, spec: SortSpec, sites: SiteSpec, ranges: int, **options) -> SortPlan:

@@ -9,8 +9,9 @@ from dataclasses import dataclass
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ..operators import merge
-from ..spec import POS, RANGE
+from ..operators import gather, merge
+from ..sources.materialise import materialise
+from ..spec import POS, RANGE, restored
 from .krs import SortPlan
 
 
@@ -30,21 +31,28 @@ def slices(ranges: int, v: int) -> list[range]:
 
 
 def subphases(plan: SortPlan, v: int) -> Iterator[SubPhase]:
-    """Parts of the pull sequence in order; part k + 1 merges in the background while part k is used."""
+    """Parts of the pull sequence in order; part k + 1 merges in the background while part k is used.
+
+    Keys are routed once, into one folder for each part; a part's merge reads its own folder.
+    """
     parts = slices(plan.ranges, v)
+    number = F.lit(0)
+    for k, part in enumerate(parts[1:], 1):
+        number = F.when(F.col(RANGE) >= part.start, k).otherwise(number)
+    routed = materialise(plan.routed.withColumn("_part", number), "routed", by="_part")
 
-    def merged(part: range) -> DataFrame:
-        rows = plan.routed.where(F.col(RANGE).between(part.start, part.stop - 1))
-        return merge.pull_sequence(rows, plan.spec, plan.ranges, plan.sites.sites)
+    def merged(k: int) -> tuple[DataFrame, int]:
+        rows = routed.where(F.col("_part") == k).drop("_part")
+        sequence = merge.pull_sequence(rows, plan.spec, plan.ranges, plan.sites.sites, carry_rank=True)
+        return sequence, sequence.count()
 
     done = 0
     with ThreadPoolExecutor(1) as pool:
-        coming = pool.submit(merged, parts[0])
+        coming = pool.submit(merged, 0)
         for k, part in enumerate(parts):
-            sequence = coming.result()
+            sequence, n = coming.result()
             if k + 1 < v:
-                coming = pool.submit(merged, parts[k + 1])
-            n = sequence.count()
+                coming = pool.submit(merged, k + 1)
             yield SubPhase(k, part, done + 1, done + n, sequence)
             done += n
 
@@ -55,6 +63,7 @@ def subphase_table(plan: SortPlan, v: int) -> DataFrame:
 
 
 def emit(plan: SortPlan, v: int) -> Iterator[DataFrame]:
-    """Ordered rows of each sub-phase as it is ready."""
+    """Ordered rows of each sub-phase as soon as its own ranges are merged, from its own sequence."""
     for s in subphases(plan, v):
-        yield plan.slice(s.first_pos, s.last_pos).orderBy(POS)
+        rows = gather.by_rank(s.sequence, plan.runs, plan.spec).withColumn(POS, F.col(POS) + (s.first_pos - 1)).orderBy(POS)
+        yield restored(rows, plan.names)

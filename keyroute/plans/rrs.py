@@ -5,11 +5,12 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 
 from ..operators import routing
-from ..spec import RANGE, RANK, SITE, SiteSpec, SortSpec
+from ..spec import RANGE, RANK, SITE, SiteSpec, SortSpec, keeps_names
 from . import krs
 from .order import with_positions
 
 
+@keeps_names
 def sort(df: DataFrame, spec: SortSpec, sites: SiteSpec, ranges: int | None = None, **options) -> DataFrame:
     """(pos, fields). One exchange of records; owners hold their range in order."""
     plan = krs.sort(df, spec, sites, ranges, **options)

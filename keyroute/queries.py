@@ -73,9 +73,18 @@ def krs_timestamp_key(spark, d):
 
 @query
 def krs_long_records(spark, d):
-    docs = table(spark, d, "documents").withColumn("text_length", F.length("text").cast("long"))
-    spec = SortSpec(["n_chars"], ties=["doc_id"], columns=["doc_id", "n_chars", "text_length"])
-    return krs.sort(docs, spec, at_sites("doc_id")).result().select("pos", "doc_id", "n_chars", "text_length")
+    """Whole texts are gathered; their lengths are taken from what arrives."""
+    spec = SortSpec(["n_chars"], ties=["doc_id"], columns=["doc_id", "n_chars", "text"])
+    rows = krs.sort(table(spark, d, "documents"), spec, at_sites("doc_id")).result()
+    return rows.select("pos", "doc_id", "n_chars", F.length("text").cast("long").alias("text_length"), F.md5("text").alias("text_md5"))
+
+
+@query
+def krs_own_names(spark, d):
+    """A table whose columns have the names that a plan uses itself."""
+    o = table(spark, d, "orders").select(F.col("o_orderkey").alias("Pos"), F.col("o_totalprice").alias("site"), F.col("o_orderpriority").alias("range_id"))
+    rows = krs.sort(o, SortSpec(["site"], ties=["Pos"]), SiteSpec(SITES, expr=F.pmod("Pos", F.lit(SITES)))).result()
+    return rows.select(F.col("pos_").alias("place"), F.col("Pos").alias("o_orderkey"), F.col("site").alias("price"), F.col("range_id").alias("priority"))
 
 
 @query
@@ -367,7 +376,9 @@ def model_error(spark, d):
 
 @query
 def merge_wait(spark, d):
-    return spark.createDataFrame(workloads.merge_wait(), "sites int, overhead double")
+    """On random keys, and on the key order of orders."""
+    rows = [("random", s, x) for s, x in workloads.merge_wait()] + [("orders", SITES, workloads.merge_wait_of_orders(spark, d))]
+    return spark.createDataFrame(rows, "source string, sites int, overhead double")
 
 
 @query
@@ -380,6 +391,59 @@ def comparisons(spark, d):
     return measure.comparisons(orders_plan(spark, d))
 
 
+@query
+def merge_comparisons(spark, d):
+    """Counted in each owner's heap: at least one for each record that meets another stream, at most two for each level."""
+    made = measure.merge_comparisons(orders_plan(spark, d))
+    return made.select(RANGE, "n", F.col("made").between(F.col("n") / 2, F.col("n") * 2 * cost.levels(SITES)).alias("bounded"))
+
+
+@query
+def comm_measured(spark, d):
+    """Rows that cross the all-to-all network, counted by Spark, and which routing moves fewer bytes."""
+    rows = workloads.measured_routing(spark, d)
+    fewest = F.col("shuffle_mb") == F.min("shuffle_mb").over(Window.partitionBy("name"))
+    return rows.select("name", "algorithm", "moved_rows", fewest.alias("fewest_bytes"))
+
+
+@query
+def compare_measured(spark, d):
+    """Wall seconds and shuffled bytes of all algorithms on lineitem."""
+    return workloads.compare(spark, d, SITES)
+
+
+@query
+def prototype_phases(spark, d):
+    """Wall seconds and Spark's counters of each phase of the prototype's sort."""
+    rows = [(phase, x["wall_s"], x["cpu_s"], int(x["shuffle_rows"]), x["shuffle_write_mb"]) for phase, x in workloads.prototype(spark, d).items()]
+    return spark.createDataFrame(rows, "phase string, wall_s double, cpu_s double, shuffle_rows long, shuffle_mb double")
+
+
+@query
+def speedup_measured(spark, d):
+    return workloads.speedup(spark, d, (1, 4, 16), wall=True)
+
+
+@query
+def growth_measured(spark, d):
+    return workloads.growth(spark, d, 2_000, (2, 4, 8), wall=True)
+
+
+@query
+def drain_order(spark, d):
+    """The serial return of the range exchange, row after row on the driver."""
+    ordered = baselines.range_exchange(table(spark, d, "orders"), price_spec(), at_sites("o_orderkey"))
+    places = ((i, r["pos"], r["o_orderkey"]) for i, r in enumerate(baselines.drain(ordered), 1))
+    return spark.createDataFrame(list(places), "arrival long, pos long, o_orderkey long").select("pos", "o_orderkey", (F.col("arrival") == F.col("pos")).alias("in_turn"))
+
+
+@query
+def host_order(spark, d):
+    """What one consumer gets that follows the pull sequence."""
+    rows = orders_plan(spark, d).iter_host()
+    return spark.createDataFrame([(i, r["o_orderkey"], r["o_totalprice"]) for i, r in enumerate(rows, 1)], "pos long, o_orderkey long, o_totalprice double")
+
+
 @query
 def widths(spark, d):
     return workloads.widths(spark, d).select("name", "key", "sink", "choice")
@@ -395,6 +459,23 @@ def skew_handover(spark, d):
     return workloads.skewed(spark, d, "lineitem", list(workloads.LINE_TIES), 4, help_pages=64)
 
 
+@query
+def skew_lengths(spark, d):
+    return workloads.skew_lengths(spark, d)
+
+
+@query
+def skew_help_measured(spark, d):
+    """The fullest site with and without help, by skew and record length, beside the model."""
+    return workloads.skew_help_measured(spark, d, (1, 4))
+
+
+@query
+def node_loads(spark, d):
+    """Two sites on each machine."""
+    return sites.node_loads(sites.assign(table(spark, d, "orders"), at_sites("o_orderkey")), SiteSpec(SITES, per_node=2))
+
+
 @query
 def skew_merge_balance(spark, d):
     """Merge ranges stay even when the placement is not."""
@@ -743,7 +824,7 @@ def stream_dedup(spark, d):
 @query
 def stream_static_ranges(spark, d):
     spec = SortSpec(["value"], ties=["event_id"], columns=["event_id"])
-    cuts = rel.cuts_of(table(spark, d, "events").select("event_id", "value"), spec, 8, 0.5)
+    cuts = rel.cuts_of(table(spark, d, "events").select("event_id", "value"), spec, 8)
     return streaming.finish(streaming.ranged(_events(spark, d), cuts)).groupBy("range_id").agg(F.count("*").alias("n"))
 
 

@@ -20,8 +20,8 @@ def work_dir(spark: SparkSession) -> str:
     return path.rstrip("/")
 
 
-def materialise(df: DataFrame, name: str, path: str | None = None) -> DataFrame:
-    """df, written to a folder of its own and read back with the same columns."""
+def materialise(df: DataFrame, name: str, path: str | None = None, by: str | None = None) -> DataFrame:
+    """df, written to a folder of its own and read back with the same columns; by: a column with a folder for each value."""
     path = path or os.path.join(work_dir(df.sparkSession), f"{name}-{uuid.uuid4().hex}")
-    df.write.parquet(path)
+    (df.write.partitionBy(by) if by else df.write).parquet(path)
     return df.sparkSession.read.schema(df.schema).parquet(path)

@@ -8,11 +8,11 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from . import cost, measure, sim
-from .operators import merge, sites, skew
+from .operators import merge, routing, sites, skew
 from .plans import baselines, krs, pipeline, rrs
 from .sources.sinks import noop
 from .sources.tables import literal, table
-from .spec import SITE, SiteSpec, SortSpec
+from .spec import RANGE, SITE, SiteSpec, SortSpec
 
 LINE_TIES = ("l_orderkey", "l_linenumber", "l_partkey", "l_suppkey")
 SITES = 12
@@ -99,7 +99,7 @@ def skewed(spark: SparkSession, sf_dir: str, name: str, order: list[str], z: int
     """(site, n_rows) of a skewed placement, or after pages of help_pages rows were handed over."""
     placed = sites.assign(table(spark, sf_dir, name), SiteSpec(SITES, mode="skewed", skew=z, order=order))
     if help_pages:
-        placed = skew.redistribute(placed, help_pages, SITES, order)
+        placed = skew.redistribute(placed, help_pages, SITES)
     return skew.site_loads(placed)
 
 
@@ -118,6 +118,47 @@ def merge_wait(n_sites: tuple[int, ...] = (4, 16, 64, 128), n: int = 200, seed:
     return [(s, sim.merge_wait(sim.random_order(s, n, seed), s, seed)) for s in n_sites]
 
 
+def merge_wait_of_orders(spark: SparkSession, sf_dir: str, rows: int = 20_000, seed: int = 1) -> float:
+    """The same on the pull sequence of orders: its first calls, as the simulation runs on the driver."""
+    return sim.merge_wait(pull_orders(spark, sf_dir, rows), SITES, seed)
+
+
+def measured_routing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Rows and bytes that Spark counted for the one all-to-all exchange of either routing, from short to long records."""
+    rows = []
+    for name, key, tie in (("orders", "o_totalprice", "o_orderkey"), ("documents", "n_chars", "doc_id"), ("pages", "page_id", "url")):
+        plan = krs.sort(table(spark, sf_dir, name), SortSpec([key], ties=[tie]), at_sites(tie if tie != "url" else key))
+        _ = plan.boundaries
+        got = measure.measured(spark, {"krs": lambda p=plan: p.sequence, "rrs": lambda p=plan: noop(routing.route_records(p.runs, p.boundaries).repartitionById(p.ranges, RANGE))})
+        rows += [(name, a, int(x["shuffle_rows"]), x["shuffle_write_mb"], x["wall_s"]) for a, x in got.items()]
+    return spark.createDataFrame(rows, "name string, algorithm string, moved_rows long, shuffle_mb double, wall_s double")
+
+
+def skew_lengths(spark: SparkSession, sf_dir: str, zs: tuple[int, ...] = (1, 2, 4, 8)) -> DataFrame:
+    """(name, z, most, least): the fullest and the emptiest site by skew, for short, medium and long records."""
+    out = None
+    for name, key in (("events", "event_id"), ("orders", "o_orderkey"), ("documents", "doc_id"), ("pages", "page_id")):
+        for z in zs:
+            loads = skewed(spark, sf_dir, name, [key], z).agg(F.max("n_rows").alias("most"), F.min("n_rows").alias("least"))
+            loads = loads.select(F.lit(name).alias("name"), F.lit(z).alias("z"), "most", "least")
+            out = loads if out is None else out.unionByName(loads)
+    return out
+
+
+def skew_help_measured(spark: SparkSession, sf_dir: str, zs: tuple[int, ...] = (1, 2, 4, 8), page_rows: int = 16) -> DataFrame:
+    """(name, record_bytes, z, alone, helped, model_alone, model_helped): rows of the fullest site in parts of the even
+    share, without and with help, beside the model's degradation for records of that length."""
+    rows = []
+    for name, key in (("events", "event_id"), ("orders", "o_orderkey"), ("documents", "doc_id"), ("pages", "page_id")):
+        df = table(spark, sf_dir, name)
+        width = cost.measure_widths(df, [key])["record"]
+        for z in zs:
+            most = [skewed(spark, sf_dir, name, [key], z, pages).agg(F.max("n_rows") * SITES / F.sum("n_rows")).first()[0] for pages in (None, page_rows)]
+            model = [cost.degradation(z, min(width, cost.MODEL.page), SITES, cost.MODEL, helped) for helped in (False, True)]
+            rows.append((name, float(width), z, *map(float, most), *map(float, model)))
+    return spark.createDataFrame(rows, "name string, record_bytes double, z int, alone double, helped double, model_alone double, model_helped double")
+
+
 def owner_load(spark: SparkSession, sf_dir: str, batch_rows: int = 16) -> DataFrame:
     """(how, step, most, ratio): the fullest owner of each step, by the order of sending."""
     plan = orders_plan(spark, sf_dir)
@@ -146,9 +187,9 @@ def subphases(spark: SparkSession, sf_dir: str, v: int = 4) -> DataFrame:
     return pipeline.subphase_table(orders_plan(spark, sf_dir), v)
 
 
-def pull_orders(spark: SparkSession, sf_dir: str) -> list[int]:
-    """The pull sequence of orders as numbers of sites, for the waiting simulation."""
+def pull_orders(spark: SparkSession, sf_dir: str, rows: int) -> list[int]:
+    """The first calls of the pull sequence of orders as numbers of sites, for the waiting simulation."""
     plan = orders_plan(spark, sf_dir)
-    return [r[SITE] for r in merge.concat(plan.sequence).orderBy("pos").select(SITE).toLocalIterator()]
+    return [r[SITE] for r in merge.concat(plan.sequence).where(F.col("pos") <= rows).orderBy("pos").select(SITE).toLocalIterator()]
 
 

@@ -8,7 +8,7 @@ from pyspark.sql import functions as F
 
 from keyroute import measure
 from keyroute.operators import boundaries as bounds
-from keyroute.operators import merge, routing
+from keyroute.operators import gather, merge, routing
 from keyroute.plans import baselines, krs, pipeline, rrs
 from keyroute.plans.planner import Delivery, choose
 from keyroute.sources import sinks, tables
@@ -109,6 +109,31 @@ def test_lookup_by_tree_search_and_count_agree(spark):
         assert keyed.where((bounds.tree(b) != bounds.counted(b)) | (routing.search(b) != bounds.counted(b))).count() == 0
 
 
+@pytest.mark.parametrize("up,first", [(True, True), (False, False), (True, False)])
+def test_lookup_of_many_cuts_of_any_keys(spark, up, first):
+    df = frame(spark, "uniform", 3000).select("id", F.concat(F.lit("k"), F.format_number("k", 3)).alias("a"), F.when(F.col("id") % 7 > 0, F.timestamp_seconds(F.col("id") % 400)).alias("b"))
+    spec = SortSpec(["b", "a"], ascending=up, nulls_first=first)
+    keyed = spec.select(df).withColumn("weight", F.lit(1))
+    b = bounds.equi_depth(keyed, spec, 400)
+    assert len(b.cuts) > routing.TREE_CUTS and not routing.searchable(b)
+    few = bounds.Boundaries(b.cuts[::40], b.schema, spec)
+    assert keyed.where(bounds.search(few) != bounds.counted(few)).count() == 0
+    ranked = keyed.withColumn("r", routing.range_of(b)).orderBy(*spec.order()).select("r").collect()
+    assert [r["r"] for r in ranked] == sorted(r["r"] for r in ranked) and {r["r"] for r in ranked} == set(range(400))
+
+
+def test_groups_combine_before_they_are_cut(spark, small):
+    from keyroute.operators import relational as rel
+
+    rows = tables.table(spark, small, "lineitem")
+    got = rel.sorted_group(rows, ["l_quantity"], [F.count("*").alias("n")], 5)
+    parts = got.select("l_quantity", "n", F.spark_partition_id().alias("p")).collect()
+    assert [r["l_quantity"] for r in sorted(parts, key=lambda r: r["p"])] == sorted(r["l_quantity"] for r in parts)
+    assert sum(r["n"] for r in parts) == 6000 and len(parts) == 50
+    assert rel.sorted_distinct(rows, ["l_quantity"], 3).count() == 50
+    assert bounds.bounded_sample(rows.select("l_quantity"), 1).count() < 1500
+
+
 def test_owner_packing():
     counts = [50, 10, 10, 10, 10, 10]
     assert bounds.owners(counts, 2) == [0, 1, 0, 1, 0, 1]
@@ -132,10 +157,44 @@ def test_host_streams_have_no_bound_of_their_own(spark, small, monkeypatch):
     limit = kind.limit
     monkeypatch.setattr(kind, "limit", lambda df, n: asked.append(n) or limit(df, n))
     assert sum(1 for _ in plan.iter_host()) == 1500
-    assert sum(1 for _ in baselines.drain(plan.runs)) == 1500
+    ordered = plan.result()
+    assert [r["pos"] for r in baselines.drain(ordered)] == list(range(1, 1501))
     assert asked == []
-    assert sum(1 for _ in plan.iter_host(9)) == sum(1 for _ in baselines.drain(plan.runs, 9)) == 9
-    assert asked == [9, 9]
+    assert sum(1 for _ in plan.iter_host(9)) == sum(1 for _ in baselines.drain(ordered, 9)) == 9
+    assert asked == [9]
+
+
+def test_host_streams_in_small_chunks(spark, small, monkeypatch):
+    plan = orders_plan(spark, small).run_phases()
+    want = [r["o_orderkey"] for r in plan.result().orderBy("pos").collect()]
+    for chunk in (25, 125, 4096):  # sites hold 125 rows each
+        stream = gather.in_order(plan.runs.where("site = 3").select("local_rank", "o_orderkey"), "local_rank", chunk=chunk)
+        assert [r["local_rank"] for r in stream] == list(range(125))
+    assert [r["o_orderkey"] for r in plan.iter_host()] == want
+
+
+NAMES = ["Pos", "site", "RANGE_ID", "local_rank", "_k0", "_part", "weight"]
+
+
+@pytest.mark.parametrize("f", [lambda *a: krs.sort(*a).result(), rrs.sort, baselines.single_sorter, baselines.single_merger, baselines.merge_tree, baselines.range_exchange, baselines.native])
+def test_users_names_are_kept(spark, f):
+    df = frame(spark, "uniform", 60).select("id", "k", *[(F.col("id") * (i + 2)).alias(n) for i, n in enumerate(NAMES)])
+    spec = SortSpec([F.col("Pos") * -1, "weight"], ties=["local_rank"], predicate=F.col("site") > 30)
+    got = f(df, spec, SiteSpec(3, expr=F.pmod(F.col("_part"), F.lit(3))))
+    assert [c for c in got.columns if c in df.columns] == df.columns
+    (own,) = [c for c in got.columns if c.lower().startswith("pos") and c != "Pos"]
+    rows = got.orderBy(own).collect()
+    assert [r["id"] for r in rows] == list(range(59, 10, -1))
+    assert all(r[n] == r["id"] * (i + 2) for r in rows for i, n in enumerate(NAMES))
+
+
+def test_users_names_in_slices_streams_and_subphases(spark):
+    df = frame(spark, "uniform", 60).select("id", *[(F.col("id") * (i + 2)).alias(n) for i, n in enumerate(NAMES)])
+    plan = krs.sort(df, SortSpec(["site"], ties=["id"], columns=["id", "site", "POS"]), at_sites("id", 3))
+    assert [r["site"] for r in plan.iter_host()] == [3 * i for i in range(60)]
+    assert plan.between(30, 60).columns == ["id", "site", "Pos"]
+    assert [r["id"] for r in plan.slice(11, 14).orderBy("site").collect()] == [10, 11, 12, 13]
+    assert [r["Pos"] for part in pipeline.emit(plan, 2) for r in part.collect()] == [2 * i for i in range(60)]
 
 
 def test_subphases_deliver_in_order(spark, small):
@@ -143,6 +202,24 @@ def test_subphases_deliver_in_order(spark, small):
     want = [r["o_orderkey"] for r in plan.result().orderBy("pos").collect()]
     got = [r["o_orderkey"] for part in pipeline.emit(plan, 3) for r in part.collect()]
     assert got == want
+
+
+def test_first_subphase_needs_its_own_ranges_only(spark, small, monkeypatch):
+    plan = orders_plan(spark, small)
+    merged, pull = [], merge.pull_sequence
+
+    def watched(rows, *rest, **options):
+        merged.append(sorted(r["range_id"] for r in rows.select("range_id").distinct().collect()))
+        return pull(rows, *rest, **options)
+
+    monkeypatch.setattr(merge, "pull_sequence", watched)
+    parts = pipeline.emit(plan, 4)
+    first = next(parts)
+    rows = first.collect()
+    assert merged[0] == [0, 1, 2] and all(r < 6 for m in merged for r in m)  # the next part merges meanwhile
+    assert [r["pos"] for r in rows] == list(range(1, len(rows) + 1))
+    assert "sequence" not in plan.__dict__
+    parts.close()
     assert pipeline.slices(12, 5)[-1].stop == 12
 
 
@@ -191,9 +268,14 @@ def test_placements(spark, small):
         placed = sites.assign(df, SiteSpec(12, mode="skewed", skew=z, order=LINE_TIES))
         n = {r["site"]: r["n_rows"] for r in skew.site_loads(placed).collect()}
         assert abs(n[0] / n[5] - z) < 0.02 and len(n) == 12
-    moved = skew.redistribute(placed, 16, 12, list(LINE_TIES))
+    moved = skew.redistribute(placed, 16, 12)
     after = [r["n_rows"] for r in skew.site_loads(moved).collect()]
     assert sum(after) == 6000 and max(after) - min(after) <= 3 * 16
+    assert sorted(map(tuple, moved.select(*LINE_TIES).collect())) == sorted(map(tuple, df.select(*LINE_TIES).collect()))
+    every = skew.redistribute(sites.assign(df, SiteSpec(12, expr=F.lit(0))), 16, 12)
+    after = [r["n_rows"] for r in skew.site_loads(every).collect()]
+    assert sum(after) == 6000 and len(after) == 12 and max(after) - min(after) <= 3 * 16
+    assert skew.hand_over({0: 90, 1: 10, 2: 20}, {0: (1, 9)}) == [(5, 7, 1), (8, 9, 2)]
     assert sites.assign(df, SiteSpec(5)).agg(F.max("site")).first()[0] == 4
     assert sites.assign(df, SiteSpec(5, mode="natural")).agg(F.max("site")).first()[0] < 5
 
