@@ -1,22 +1,25 @@
 """Language-model scoring by a hashed maximum-entropy model with class-factored softmax.
 
-A text's tokens are its words, A-Z in lower case, and one end. The most frequent words (and the end)
-are modelled: they fall into CLASSES classes of WIDTH words by frequency, and a token's probability is
-that of its class, given hashed features of the words before, times that of the word in its class, given
-features hashed with the class. The features are the last word, the last two words, and the word before
-the last (a skip). All other words share one more class, in which unknown words have one add-one share and
-known words are the leaves of a tree: the leading bits of a word's hash choose, level by level, one of up to
-WIDTH branches, each with the same hashed features as a word in its class. The tree has as many bits as the
-known words outside the classes need for one word a leaf on the mean, up to TREE_BITS; words that meet in a
-leaf have their add-one shares of it. So probabilities sum to one.
+A text's tokens are its words, A-Z in lower case, and one end. Words seen twice or more in training (up to HEAD
+of them, the most frequent) fall into CLASSES classes of about equal mass by frequency. A token's probability is
+that of its class times that of its word in the class; a class's words are the leaves of a tree of eightfold
+choices, so the second factor is a product of small softmaxes, one for each level. All other words share one more
+class: there unknown words have one share, and known ones are reached by choices over the leading bits of their
+hashes, then told apart by their counts. Every choice, of the class and below it, has hashed features of the words
+before: the last word, the last two, and for the class the word before the last (a skip). Probabilities sum to
+one over the known words and one unknown word.
+
+The shares of unknown words and of words seen once are those of Good and Turing's estimate: as many unknown words
+are to come as were seen once, and words seen once will come as often as those seen twice tell.
 
 Training passes over disjoint parts of the training texts, in ROUNDS rounds: each task makes minibatch
 gradient steps with per-row adaptive rates from the round's weights, and the rows it changed are
 averaged over the tasks by how often they were touched. Every training text is used once. The feature tables
-have a row for every FEATURE_TOKENS training tokens, from 2**LEAST_BITS up to 2**MOST_BITS, as every task holds them.
+grow with the training tokens between the bounds of CLASS_BITS and CHOICE_BITS, as every task holds them. Weights
+depend on how Spark splits the input into tasks: the same files under the same settings give the same scores.
 
 Counts cover all training tokens. Words are told apart by 64-bit hashes. The HEAD most frequent words
-are known to every task (at most HEAD rows of 16 bytes, whatever the input); counts of the others are
+are known to every task (at most HEAD rows of some 30 bytes, whatever the input); counts of the others are
 joined, by word, to the texts where they occur.
 
 Defined results: a null or empty text has the end token only; a null id hashes as an empty text and is
@@ -26,21 +29,27 @@ probability one; further columns are not read; an empty table gives an empty tab
 
 from __future__ import annotations
 
+import functools
 from dataclasses import dataclass, field, replace
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from . import textkernel as K
 from .store import written
 
 HEAD = 1 << 20
-CLASSES, WIDTH, BITS, ROUNDS = 32, 32, 15, 2
-#: Bits of the tree's leaves at most, and bounds of the bits of the feature tables.
-TREE_BITS, LEAST_BITS, MOST_BITS, FEATURE_TOKENS = 20, BITS, 17, 16
+CLASSES, STEP, ROUNDS = 15, 3, 2
+WIDTH = 1 << STEP  # branches of a choice
+#: Leading bits of hashes by which words outside the classes are chosen, at most.
+LEAF_BITS = 12
+#: Bounds of the bits of the feature tables, and training tokens for each of their rows.
+CLASS_BITS, CLASS_TOKENS = (12, 16), 64
+CHOICE_BITS, CHOICE_TOKENS = (14, 18), 8
 BATCH, RATE = 4096, 0.35
+BLOCK_ROWS = 256  # of a feature table, shipped as one row
 COUNT_BYTES = 16 << 20
 END = np.uint64(0x9D3F5A7B1C2E4D69)
 BEFORE = np.uint64(0x51ED270B7F4A7C15)
@@ -84,116 +93,147 @@ class Head:
     counts: np.ndarray
     total: int
     distinct: int
+    once: int = 0  # words that occur once, and twice
+    twice: int = 0
+    least: int = 0  # least bin of counts that is in the head
+
+    @functools.cached_property
+    def _starts(self) -> tuple[np.ndarray, np.ndarray, int]:
+        bits = min(max(len(self.words).bit_length() + 1, 1), 22)
+        shift = 64 - bits
+        start = np.searchsorted(self.words, np.arange(1 << bits, dtype=np.uint64) << K.U(shift)).astype(np.int32)
+        return start, np.append(self.words, K.U((1 << 64) - 1)), shift
+
+    def __getstate__(self) -> dict:
+        return {k: v for k, v in self.__dict__.items() if k != "_starts"}
+
+    def find(self, tokens: np.ndarray) -> np.ndarray:
+        """Where tokens stand in words; -1 for those that do not."""
+        start, padded, shift = self._starts
+        at = start[(tokens >> K.U(shift)).astype(np.int64)].astype(np.int64)
+        word = padded[at]
+        live = np.flatnonzero(word < tokens)
+        while len(live):
+            at[live] += 1
+            word[live] = padded[at[live]]
+            live = live[word[live] < tokens[live]]
+        return np.where((word == tokens) & (at < len(self.words)), at, -1)
+
+    @property
+    def once_weight(self) -> float:
+        """How often a word seen once is to come again, in as many tokens."""
+        return min(1.0, (2 * self.twice + 1) / (self.once + 1))
 
-    def look_up(self, tokens: np.ndarray) -> np.ndarray:
-        """Counts of tokens; 0 for those that are not in the head."""
-        if not len(self.words):
-            return np.zeros(len(tokens), np.int64)
-        at = np.minimum(np.searchsorted(self.words, tokens), len(self.words) - 1)
-        return np.where(self.words[at] == tokens, self.counts[at], 0)
 
+def _bin() -> Column:
+    return F.floor(F.log2("c") * 16).cast("int")
 
-def head_of(counts: DataFrame, size: int = HEAD) -> tuple[Head, int]:
-    """At most size most frequent words, cut between bins of counts, and the least bin that is in the head."""
-    binned = counts.withColumn("bin", F.floor(F.log2("c") * 16).cast("int"))
+
+def head_of(counts: DataFrame, size: int = HEAD) -> Head:
+    """At most size most frequent words, cut between bins of counts."""
+    binned = counts.withColumn("bin", _bin())
     bins = binned.groupBy("bin").agg(F.count("*").alias("words"), F.sum("c").alias("tokens")).collect()  # some hundred rows
-    total, distinct = sum(r["tokens"] for r in bins), sum(r["words"] for r in bins)
+    words = {r["bin"]: r["words"] for r in bins}
     least, room = 1 << 20, size
-    for r in sorted(bins, key=lambda r: -r["bin"]):
-        room -= r["words"]
+    for k in sorted(words, reverse=True):
+        room -= words[k]
         if room < 0:
             break
-        least = r["bin"]
+        least = k
     t = binned.where(F.col("bin") >= least).select("w", "c").toArrow()
     w, c = t["w"].to_numpy().view(np.uint64), t["c"].to_numpy()
     order = np.argsort(w)
-    return Head(w[order], c[order], total, distinct), least
-
-
-@dataclass
-class Model:
-    """Weights: rows of class features, of word features, and biases of both."""
-
-    words: np.ndarray  # modelled words, sorted
-    slot: np.ndarray  # class * width + place of each
-    classes: int
-    width: int
-    class_bias: np.ndarray
-    word_bias: np.ndarray
-    by_class: np.ndarray = field(default=None)
-    by_word: np.ndarray = field(default=None)
-    levels: list[tuple[int, int, int]] = field(default_factory=list)  # of the tree: bits before, bits, first node
-    leaf_bits: int = 0
-    leaves: np.ndarray = field(default=None)  # log10 of each leaf's add-one mass
-
-    @property
-    def bits(self) -> int:
-        return len(self.by_class).bit_length() - 1
-
-    def leaf(self, tokens: np.ndarray) -> np.ndarray:
-        return (tokens >> K.U(64 - self.leaf_bits)).astype(np.int64) if self.leaf_bits else np.zeros(len(tokens), np.int64)
-
-    def slots(self, tokens: np.ndarray) -> np.ndarray:
-        """Class and place of tokens as one number; classes * width for the others."""
-        rare = self.classes * self.width
-        if not len(self.words):
-            return np.full(len(tokens), rare)
-        at = np.minimum(np.searchsorted(self.words, tokens), len(self.words) - 1)
-        return np.where(self.words[at] == tokens, self.slot[at], rare)
-
-
-def initial(head: Head, classes: int = CLASSES, width: int = WIDTH, bits: int = BITS) -> tuple[Model, int, int]:
-    """A model without features: class and word shares of the training counts. Also the tokens and words outside."""
-    order = np.lexsort((head.words, -head.counts))[: classes * width]
-    words, counts = head.words[order], head.counts[order].astype(float)
-    slot = np.arange(len(words))
-    rare_tokens, rare_words = int(head.total - counts.sum()), head.distinct - len(words)
-    mass = np.zeros(classes * width)
-    mass[slot] = counts
-    mass = mass.reshape(classes, width)
-    with np.errstate(divide="ignore"):
-        word_bias = np.where(mass > 0, np.log(np.maximum(mass, 1e-9)), -60.0).astype(np.float32)
-        share = np.append(mass.sum(1), rare_tokens + rare_words + 1)
-        class_bias = np.where(share > 0, np.log(np.maximum(share, 1e-9)), -60.0).astype(np.float32)
-    by_word = np.argsort(words)
-    return Model(words[by_word], slot[by_word], classes, width, class_bias, word_bias, np.zeros((1 << bits, classes + 1), np.float32), np.zeros((1 << bits, width), np.float32)), rare_tokens, rare_words
+    return Head(w[order], c[order], sum(r["tokens"] for r in bins), sum(words.values()), words.get(0, 0), words.get(16, 0), least)
 
 
-def feature_bits(tokens: int) -> int:
-    return min(max((tokens // FEATURE_TOKENS).bit_length(), LEAST_BITS), MOST_BITS)
+def outside(least: int) -> Column:
+    """Is a counted word outside the classes?"""
+    return (F.col("c") == 1) | (_bin() < least)
 
 
-def tree_bits(rare_words: int) -> int:
-    return min(max(rare_words - 1, 0).bit_length(), TREE_BITS)
-
-
-def with_tree(m: Model, mass: np.ndarray) -> Model:
-    """m with a tree over the known words outside its classes; mass: the add-one counts of these words in each leaf."""
-    bits, step = len(mass).bit_length() - 1, m.width.bit_length() - 1
-    levels, bias, node = [], [m.word_bias], m.classes
-    ends = list(range(bits, 0, -step))[::-1]
-    for before, end in zip([0, *ends], ends):
-        below = mass.reshape(1 << end, -1).sum(1).reshape(1 << before, -1)
-        b = np.full((len(below), m.width), -60.0, np.float32)
-        b[:, : below.shape[1]] = np.where(below > 0, np.log(np.maximum(below, 1e-9)), -60.0)
-        bias.append(b)
-        levels.append((before, end - before, node))
-        node += len(below)
-    return replace(m, word_bias=np.concatenate(bias), levels=levels, leaf_bits=bits, leaves=np.log10(np.maximum(mass, 1)))
-
-
-def leaf_masses(counts: DataFrame, head: Head, m: Model, bits: int) -> np.ndarray:
-    """Add-one counts of the words outside the classes, by the leading bits of their hashes. At most 2**TREE_BITS rows."""
+def leaf_masses(counts: DataFrame, head: Head) -> np.ndarray:
+    """Weights of the words outside the classes, by the leading bits of their hashes. At most 2**LEAF_BITS rows."""
+    words = counts.where(outside(head.least))
+    n = words.count()
+    bits = min(-(-max(n - 1, 0).bit_length() // STEP) * STEP, LEAF_BITS)
     leaf = F.shiftrightunsigned("w", 64 - bits) if bits else F.lit(0).cast("long")
-    t = counts.groupBy(leaf.alias("leaf")).agg(F.sum(F.col("c") + 1).alias("mass")).toArrow()
+    t = words.groupBy(leaf.alias("leaf")).agg(F.sum(F.when(F.col("c") == 1, F.lit(head.once_weight)).otherwise(F.col("c"))).alias("mass")).toArrow()
     mass = np.zeros(1 << bits)
     mass[t["leaf"].to_numpy()] = t["mass"].to_numpy()
-    np.subtract.at(mass, (m.words >> K.U(64 - bits)).astype(np.int64) if bits else np.zeros(len(m.words), np.int64), head.look_up(m.words) + 1.0)
     return mass
 
 
-def contexts(tokens: np.ndarray, first: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """Hashes of the last and of the word before it, for each token; a mark before a text's first."""
+@dataclass
+class Model:
+    """Where words stand, and the weights: rows of class features and of choice features, and biases of both."""
+
+    cls: np.ndarray  # of each word of the head; CLASSES for those outside
+    rank: np.ndarray  # in its class
+    depth: np.ndarray  # levels of each class, the last for words outside
+    first: np.ndarray  # first node of each class and level
+    leaf_bits: int
+    leaves: np.ndarray  # log10 of the mass of each leaf
+    known: float  # log10 of the known and the unknown words' share of the class outside
+    unknown: float
+    class_bias: np.ndarray
+    node_bias: np.ndarray
+    by_class: np.ndarray = field(default=None)
+    by_choice: np.ndarray = field(default=None)
+
+    def places(self, head: Head, tokens: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """Place in the head, class and rank of tokens; outside the classes the rank is the leaf."""
+        at = head.find(tokens)
+        cls = np.where(at >= 0, self.cls[at], CLASSES) if len(self.cls) else np.full(len(tokens), CLASSES)
+        leaf = (tokens >> K.U(64 - self.leaf_bits)).astype(np.int64) if self.leaf_bits else np.zeros(len(tokens), np.int64)
+        rank = np.where(cls < CLASSES, self.rank[at], leaf) if len(self.cls) else leaf
+        return at, cls.astype(np.int64), rank
+
+
+def _log_shares(mass: np.ndarray) -> np.ndarray:
+    """Logs of the shares of mass in each row, with a bottom for those without."""
+    total = mass.sum(-1, keepdims=True)
+    share = np.where(total > 0, mass / np.where(total > 0, total, 1), 1.0)
+    return np.where(share > 1e-26, np.log(np.maximum(share, 1e-26)), -60.0).astype(np.float32)
+
+
+def _bits(tokens: int, bounds: tuple[int, int], for_each: int) -> int:
+    return min(max((tokens // for_each).bit_length(), bounds[0]), bounds[1])
+
+
+def initial(head: Head, leaf_mass: np.ndarray) -> Model:
+    """A model without features: shares of the training counts, of classes and of the choices below."""
+    inside = np.flatnonzero(head.counts >= 2)
+    inside = inside[np.lexsort((head.words[inside], -head.counts[inside]))]
+    counts = head.counts[inside].astype(float)
+    before = np.cumsum(counts) - counts
+    of = np.minimum((before / max(counts.sum(), 1) * CLASSES).astype(np.int64), CLASSES - 1)
+    size = np.bincount(of, minlength=CLASSES)
+    cls, rank = np.full(len(head.words), CLASSES, np.uint8), np.zeros(len(head.words), np.int32)
+    cls[inside] = of
+    rank[inside] = np.arange(len(inside)) - (np.cumsum(size) - size)[of]
+    masses = [*np.split(counts, np.cumsum(size)[:-1]), leaf_mass]
+    depth = np.array([-(-max(len(m) - 1, 0).bit_length() // STEP) for m in masses])
+    first, biases, node = np.zeros((CLASSES + 1, max(1, depth.max())), np.int64), [], 0
+    for c, m in enumerate(masses):
+        full = np.zeros(1 << (STEP * depth[c]))
+        full[: len(m)] = m
+        for level in range(depth[c]):
+            below = full.reshape(1 << (STEP * (level + 1)), -1).sum(1).reshape(-1, WIDTH)
+            first[c, level] = node
+            biases.append(_log_shares(below))
+            node += len(below)
+    unknown, known = float(max(head.once, 1)), float(leaf_mass.sum())
+    share = np.array([m.sum() for m in masses])
+    share[-1] += unknown
+    with np.errstate(divide="ignore"):
+        known_share = np.log10(known / (known + unknown)) if known else -30.0
+    tables = [np.zeros((1 << _bits(head.total, CLASS_BITS, CLASS_TOKENS), CLASSES + 1), np.float32), np.zeros((1 << _bits(head.total, CHOICE_BITS, CHOICE_TOKENS), WIDTH), np.float32)]
+    return Model(cls, rank, depth, first, STEP * int(depth[-1]), np.log10(np.maximum(leaf_mass, 1e-9)), known_share, np.log10(unknown / (known + unknown)), _log_shares(share), np.concatenate([np.zeros((0, WIDTH), np.float32), *biases]), *tables)
+
+
+def contexts(tokens: np.ndarray, first: np.ndarray) -> np.ndarray:
+    """Hashes of what comes before each token: the last word, the last two, the word before the last. A mark stands
+    before a text's first word."""
     one, two = np.empty_like(tokens), np.empty_like(tokens)
     one[1:], two[2:] = tokens[:-1], tokens[:-2]
     begin = first[:-1]
@@ -202,195 +242,166 @@ def contexts(tokens: np.ndarray, first: np.ndarray) -> tuple[np.ndarray, np.ndar
     second = begin + 1
     second = second[second < first[1:]]
     two[second] = BEFORE
-    return one, two
+    return np.stack([K.mix(one + K.U(1)), K.mix(one * K.U(0x9E3779B97F4A7C15) + two), K.mix(two + K.U(3))])
 
 
-def features(one: np.ndarray, two: np.ndarray, bits: int) -> tuple[np.ndarray, np.ndarray]:
-    """Rows of the class features (three for each token), and hashes for the word features (two)."""
-    pair = K.mix(one * K.U(0x9E3779B97F4A7C15) + two)
-    hashes = np.stack([K.mix(one + K.U(1)), pair, K.mix(two + K.U(3))])
-    return (hashes >> K.U(64 - bits)).astype(np.int64), hashes[:2]
+def choices(m: Model, cls: np.ndarray, rank: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """The choices below the class: number of the token, node and branch."""
+    depth = m.depth[cls]
+    at = np.repeat(np.arange(len(cls)), depth)
+    level = np.arange(len(at)) - (np.cumsum(depth) - depth)[at]
+    shift = STEP * (depth[at] - 1 - level)
+    r = rank[at]
+    return at, m.first[cls[at], level] + (r >> (shift + STEP)), (r >> shift) & (WIDTH - 1)
 
 
-def _softmax(x: np.ndarray) -> np.ndarray:
-    x -= x.max(1, keepdims=True)
-    np.exp(x, out=x)
-    x /= x.sum(1, keepdims=True)
-    return x
+def class_rows(m: Model, before: np.ndarray) -> np.ndarray:
+    return (before >> K.U(65 - len(m.by_class).bit_length())).astype(np.int64)
 
 
-def _log10_of(x: np.ndarray, chosen: np.ndarray) -> np.ndarray:
-    """log10 of the softmax of x at the chosen places."""
-    x -= x.max(1, keepdims=True)
-    at = x[np.arange(len(x)), chosen].astype(float)
-    np.exp(x, out=x)
-    return np.maximum((at - np.log(x.sum(1))) / np.log(10), -30.0)
+def choice_rows(m: Model, before: np.ndarray, node: np.ndarray) -> np.ndarray:
+    """Rows of the last word and of the last two, with a node."""
+    key = node.astype(np.uint64) * K.U(0xD6E8FEB86659FD93)
+    return (((before[:2] ^ key) * K.U(0x9E3779B97F4A7C15)) >> K.U(65 - len(m.by_choice).bit_length())).astype(np.int64)
 
 
-def _word_rows(hashes: np.ndarray, node: np.ndarray, bits: int) -> np.ndarray:
-    return (K.mix(hashes + node.astype(np.uint64) * K.U(0xD6E8FEB86659FD93)) >> K.U(64 - bits)).astype(np.int64)
-
-
-def choices(m: Model, slots: np.ndarray, tokens: np.ndarray | None) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """The choices below the class: number of the token, node (a class or a node of the tree) and place in it."""
-    known = np.flatnonzero(slots < m.classes * m.width)
-    at, node, place = [known], [slots[known] // m.width], [slots[known] % m.width]
-    if tokens is not None and m.levels:
-        rare = np.flatnonzero(slots == m.classes * m.width)
-        leaf = m.leaf(tokens[rare])
-        for before, bits, first in m.levels:
-            at.append(rare)
-            node.append(first + (leaf >> (m.leaf_bits - before)))
-            place.append((leaf >> (m.leaf_bits - before - bits)) & ((1 << bits) - 1))
-    return np.concatenate(at), np.concatenate(node), np.concatenate(place)
-
-
-def _summed(bias: np.ndarray, table: np.ndarray, rows: np.ndarray) -> np.ndarray:
+def _values(bias: np.ndarray, table: np.ndarray, rows: np.ndarray, chosen: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """The exponentials of each row's values, their sums, and the value at the chosen place."""
     x = np.take(table, rows[0], axis=0)
     for r in rows[1:]:
         x += np.take(table, r, axis=0)
     x += bias
-    return x
+    np.minimum(x, 60, out=x)
+    value = x.reshape(-1)[np.arange(len(x)) * x.shape[1] + chosen]
+    np.exp(x, out=x)
+    return x, x @ np.ones(x.shape[1], np.float32), value
 
 
-def logits(m: Model, slots: np.ndarray, one: np.ndarray, two: np.ndarray, tokens: np.ndarray | None = None):
-    """What scoring and training share: values of classes and of the choices below, with the rows that made them."""
-    at, node, place = choices(m, slots, tokens)
-    rows, hashes = features(one, two, m.bits)
-    word_rows = _word_rows(np.take(hashes, at, axis=1), node, m.bits)
-    return slots // m.width, at, place, rows, word_rows, _summed(m.class_bias, m.by_class, rows), _summed(np.take(m.word_bias, node, axis=0), m.by_word, word_rows)
+def _log10(total: np.ndarray, value: np.ndarray) -> np.ndarray:
+    return np.maximum((value.astype(float) - np.log(np.maximum(total, 1e-30).astype(float))) / np.log(10), -30.0)
 
 
-def log10_parts(m: Model, slots: np.ndarray, one: np.ndarray, two: np.ndarray, tokens: np.ndarray | None = None) -> tuple[np.ndarray, np.ndarray]:
-    """For each token the log10 probability of its class, and that of its word in a modelled class or its leaf in the tree."""
-    of_class, below = np.empty(len(slots)), np.empty(len(slots))
-    for lo in range(0, len(slots), BATCH):
+def log10_parts(m: Model, cls: np.ndarray, rank: np.ndarray, before: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """For each token the log10 probability of its class, and that of the choices below."""
+    of_class, below = np.empty(len(cls)), np.empty(len(cls))
+    for lo in range(0, len(cls), BATCH):
         part = slice(lo, lo + BATCH)
-        cls, at, place, _, _, x, y = logits(m, slots[part], one[part], two[part], tokens[part] if tokens is not None else None)
-        of_class[part] = _log10_of(x, cls)
-        below[part] = np.bincount(at, _log10_of(y, place), len(cls))
+        c, near = cls[part], before[:, part]
+        _, total, value = _values(m.class_bias, m.by_class, class_rows(m, near), c)
+        of_class[part] = _log10(total, value)
+        at, node, branch = choices(m, c, rank[part])
+        _, total, value = _values(np.take(m.node_bias, node, axis=0), m.by_choice, choice_rows(m, near[:, at], node), branch)
+        below[part] = np.bincount(at, _log10(total, value), len(c))
     return of_class, below
 
 
-def log10_probability(m: Model, slots: np.ndarray, one: np.ndarray, two: np.ndarray, tokens: np.ndarray | None = None) -> np.ndarray:
-    """For each token the log10 probability of its class, times that of its word or leaf."""
-    of_class, below = log10_parts(m, slots, one, two, tokens)
-    return of_class + below
-
-
-def _segment_sums(x: np.ndarray, at: np.ndarray, begin: np.ndarray) -> np.ndarray:
-    """Sums of the rows x[at] over the segments that begin at begin: most are of one row; the k-th rows of the others are added at once."""
-    length = np.diff(np.append(begin, len(at)))
-    total = np.take(x, at[begin], axis=0)
-    few, many = np.flatnonzero((length > 1) & (length <= 8)), np.flatnonzero(length > 8)
-    k = 1
-    while len(few):
-        total[few] += np.take(x, at[begin[few] + k], axis=0)
-        k += 1
-        few = few[length[few] > k]
-    for i in many:
-        total[i] = np.take(x, at[begin[i] : begin[i] + length[i]], axis=0).sum(0)
-    return total
-
-
 class Trainer:
     """Gradient steps on a copy of a model's weights, and how often each row was touched."""
 
     def __init__(self, m: Model, rate: float = RATE):
-        self.m = replace(m, by_class=m.by_class.copy(), by_word=m.by_word.copy())
+        self.m = replace(m, by_class=m.by_class.copy(), by_choice=m.by_choice.copy())
         self.rate = rate
-        self.squares = [np.full(len(t), 1.0, np.float32) for t in (m.by_class, m.by_word)]
-        self.touched = [np.zeros(len(t), np.int64) for t in (m.by_class, m.by_word)]
+        tables = self.m.by_class, self.m.by_choice
+        self.squares = [np.full(len(t), 1.0, np.float32) for t in tables]
+        self.touched = [np.zeros(len(t), np.uint32) for t in tables]
+        self.spare = [np.zeros(len(t), np.int32) for t in tables]
 
     def _descend(self, which: int, table: np.ndarray, rows: np.ndarray, gradient: np.ndarray) -> None:
+        """One step on the given rows of a table, each feature of which has the same gradient."""
         flat = rows.reshape(-1)
-        order = np.argsort(flat)
-        sorted_rows = flat[order]
-        begin = np.flatnonzero(np.concatenate([[True], sorted_rows[1:] != sorted_rows[:-1]])) if len(flat) else order
-        if not len(begin):
+        if not len(flat):
             return
-        total = _segment_sums(gradient, order % len(gradient), begin)
-        unique = sorted_rows[begin]
+        number, spare = np.arange(len(flat), dtype=np.int32), self.spare[which]
+        spare[flat] = number  # one of a row's places stands for it
+        stands = spare[flat]
+        own = stands == number
+        at = (np.cumsum(own) - 1)[stands]
+        unique = flat[own]
+        columns = np.tile(gradient.T.astype(np.float64), (1, len(rows)))
+        total = np.empty((len(unique), table.shape[1]), np.float32)
+        for j, column in enumerate(columns):
+            total[:, j] = np.bincount(at, column, len(unique))
         self.squares[which][unique] += np.einsum("ij,ij->i", total, total) / total.shape[1]
-        self.touched[which][unique] += np.diff(np.append(begin, len(flat)))
-        table[unique] -= self.rate * total / np.sqrt(self.squares[which][unique])[:, None]
+        self.touched[which][unique] += np.bincount(at, minlength=len(unique)).astype(np.uint32)
+        total *= (self.rate / np.sqrt(self.squares[which][unique]))[:, None]
+        table[unique] -= total
 
-    def learn(self, slots: np.ndarray, one: np.ndarray, two: np.ndarray, tokens: np.ndarray | None = None) -> None:
-        for lo in range(0, len(slots), BATCH):
+    def learn(self, cls: np.ndarray, rank: np.ndarray, before: np.ndarray) -> None:
+        m = self.m
+        for lo in range(0, len(cls), BATCH):
             part = slice(lo, lo + BATCH)
-            cls, at, place, rows, word_rows, x, y = logits(self.m, slots[part], one[part], two[part], tokens[part] if tokens is not None else None)
-            p = _softmax(x)
-            p[np.arange(len(cls)), cls] -= 1
-            self._descend(0, self.m.by_class, rows, p)
-            if len(at):
-                q = _softmax(y)
-                q[np.arange(len(at)), place] -= 1
-                self._descend(1, self.m.by_word, word_rows, q)
+            c, near = cls[part], before[:, part]
+            at, node, branch = choices(m, c, rank[part])
+            for which, table, bias, rows, chosen in ((0, m.by_class, m.class_bias, class_rows(m, near), c), (1, m.by_choice, np.take(m.node_bias, node, axis=0), choice_rows(m, near[:, at], node), branch)):
+                p, total, _ = _values(bias, table, rows, chosen)
+                p /= np.maximum(total, 1e-30)[:, None]
+                p.reshape(-1)[np.arange(len(p)) * p.shape[1] + chosen] -= 1
+                self._descend(which, table, rows, p)
+
+
+CHANGES = "block long, n binary, change binary"  # of BLOCK_ROWS rows of a table; blocks of both tables in turn
+
+
+def _binary(rows: np.ndarray) -> pa.Array:
+    """The rows of an array as binary values."""
+    raw = np.ascontiguousarray(rows).view(np.uint8).reshape(len(rows), -1)
+    offsets = np.arange(len(rows) + 1, dtype=np.int32) * raw.shape[1]
+    return pa.Array.from_buffers(pa.binary(), len(rows), [None, pa.py_buffer(offsets), pa.py_buffer(raw.tobytes())])
 
 
 def _gradients(shared):
     def run(batches):
-        m: Model = shared.value
+        head, m = shared.value
         trainer = Trainer(m)
         for b in batches:
             for s in K.slices(b.column(0)):
                 tokens, first = token_hashes(s)
-                trainer.learn(m.slots(tokens), *contexts(tokens, first), tokens)
-        for which, (new, old) in enumerate(((trainer.m.by_class, m.by_class), (trainer.m.by_word, m.by_word))):
-            rows = np.flatnonzero(trainer.touched[which])
-            if len(rows):
-                change = (new[rows] - old[rows]).astype(np.float16)
-                payload = pa.array([x.tobytes() for x in change], pa.binary())
-                yield pa.RecordBatch.from_arrays([pa.array(rows * 2 + which), pa.array(trainer.touched[which][rows]), payload], names=["row", "n", "change"])
+                _, cls, rank = m.places(head, tokens)
+                trainer.learn(cls, rank, contexts(tokens, first))
+        for which, (new, old) in enumerate(((trainer.m.by_class, m.by_class), (trainer.m.by_choice, m.by_choice))):
+            touched = trainer.touched[which].reshape(-1, BLOCK_ROWS)
+            used = np.flatnonzero(touched.any(1))
+            blocks = [t.reshape(-1, BLOCK_ROWS, t.shape[1]) for t in (new, old)]
+            for lo in range(0, len(used), 64):
+                at = used[lo : lo + 64]
+                yield pa.RecordBatch.from_arrays([pa.array(at * 2 + which), _binary(touched[at]), _binary((blocks[0][at] - blocks[1][at]).astype(np.float16))], names=["block", "n", "change"])
 
     return run
 
 
 def _averaged(batches):
-    """Weighted means of the changes of each row; all of a row's changes are in one partition."""
-    total: dict[int, tuple] = {0: (np.zeros(0, np.int64), np.zeros(0, np.int64), None), 1: (np.zeros(0, np.int64), np.zeros(0, np.int64), None)}
+    """Weighted means of the changes of each block; all of a block's changes are in one partition."""
+    totals: dict[int, list[np.ndarray]] = {}
     for b in batches:
-        row, n = b.column(0).to_numpy(), b.column(1).to_numpy()
-        for which, (rows, times, sums) in total.items():
-            mine = np.flatnonzero(row % 2 == which)
-            if not len(mine):
-                continue
-            x = np.frombuffer(b"".join(b.column(2).take(pa.array(mine)).to_pylist()), np.float16).reshape(len(mine), -1).astype(np.float32) * n[mine, None]
-            merged, at = np.unique(np.concatenate([rows, row[mine]]), return_inverse=True)
-            new_times, new_sums = np.zeros(len(merged), np.int64), np.zeros((len(merged), x.shape[1]), np.float32)
-            if len(rows):
-                new_times[at[: len(rows)]], new_sums[at[: len(rows)]] = times, sums
-            np.add.at(new_times, at[len(rows) :], n[mine])
-            np.add.at(new_sums, at[len(rows) :], x)
-            total[which] = merged, new_times, new_sums
-    for rows, times, sums in total.values():
-        if len(rows):
-            yield pa.RecordBatch.from_arrays([pa.array(rows), pa.array(times), pa.array([x.tobytes() for x in sums / times[:, None].astype(np.float32)], pa.binary())], names=["row", "n", "change"])
-
-
-def train(spark: SparkSession, rows: DataFrame, model: Model, rounds: int = ROUNDS) -> Model:
-    """Weights after all rounds. Each round's driver gets the tables' rows, whatever the input."""
+        for block, n, change in zip(b.column(0).to_pylist(), b.column(1), b.column(2), strict=True):
+            times = np.frombuffer(n.as_buffer(), np.uint32).astype(np.float32)
+            x = np.frombuffer(change.as_buffer(), np.float16).reshape(len(times), -1) * times[:, None]
+            if block in totals:
+                totals[block][0] += times
+                totals[block][1] += x
+            else:
+                totals[block] = [times, x]
+    for block, (times, x) in totals.items():
+        mean = (x / np.maximum(times, 1)[:, None]).astype(np.float32)
+        yield pa.RecordBatch.from_arrays([pa.array([block]), pa.array([times.tobytes()], pa.binary()), pa.array([mean.tobytes()], pa.binary())], names=["block", "n", "change"])
+
+
+def train(spark: SparkSession, texts: DataFrame, head: Head, model: Model, rounds: int = ROUNDS) -> Model:
+    """Weights after all rounds. Each round's driver gets the tables, whatever the input."""
+    n = int(spark.conf.get("spark.sql.shuffle.partitions"))
     for r in range(rounds):
-        shared = spark.sparkContext.broadcast(model)
-        part = rows.where(F.pmod(F.xxhash64("text"), F.lit(rounds)) == r).select("text")
-        n = int(spark.conf.get("spark.sql.shuffle.partitions"))
-        changes = part.mapInArrow(_gradients(shared), "row long, n long, change binary").repartition(n, "row").mapInArrow(_averaged, "row long, n long, change binary").toArrow()
-        by_class, by_word = model.by_class.copy(), model.by_word.copy()
-        for row, raw in zip(changes["row"].to_pylist(), changes["change"].to_pylist(), strict=True):
-            (by_word if row % 2 else by_class)[row // 2] += np.frombuffer(raw, np.float32)
-        model = replace(model, by_class=by_class, by_word=by_word)
+        shared = spark.sparkContext.broadcast((head, model))
+        part = texts.where(F.pmod(F.xxhash64("text"), F.lit(rounds)) == r).select("text")
+        changes = part.mapInArrow(_gradients(shared), CHANGES).repartition(n, "block").mapInArrow(_averaged, CHANGES).select("block", "change").toArrow()
+        tables = [model.by_class.copy(), model.by_choice.copy()]
+        for block, raw in zip(changes["block"].to_pylist(), changes["change"], strict=True):
+            table = tables[block % 2]
+            table[block // 2 * BLOCK_ROWS : (block // 2 + 1) * BLOCK_ROWS] += np.frombuffer(raw.as_buffer(), np.float32).reshape(-1, table.shape[1])
+        model = replace(model, by_class=tables[0], by_choice=tables[1])
         shared.destroy()
     return model
 
 
-@dataclass
-class Scorer:
-    head: Head
-    model: Model
-    rare_tokens: int
-    rare_words: int
-
-
 SCORED = "uid long, doc_id long, held_out boolean, n_tokens long, n_known long, base double, score double, tail array<long>, place array<double>"
 
 
@@ -398,20 +409,20 @@ def _score(shared):
     def run(batches):
         from pyspark import TaskContext
 
-        head, m = shared.value.head, shared.value.model
-        known_tokens = float(shared.value.rare_tokens + shared.value.rare_words)
-        known_share, unknown_share = np.log10(max(known_tokens, 1.0)), -np.log10(known_tokens + 1.0)
+        head, m = shared.value
+        once = np.log10(head.once_weight)
         uid = TaskContext.get().partitionId() << 33
         for b in batches:
             for s in K.slices(b.column(2)):
                 tokens, first = token_hashes(s)
-                counts, slots = head.look_up(tokens), m.slots(tokens)
-                score, below = log10_parts(m, slots, *contexts(tokens, first), tokens)
+                at, cls, rank = m.places(head, tokens)
+                counts = np.where(at >= 0, head.counts[at], 0) if len(head.counts) else np.zeros(len(tokens), np.int64)
+                of_class, below = log10_parts(m, cls, rank, contexts(tokens, first))
+                # a word outside the classes: as if unknown, and what a known one has beyond that but for its weight
+                rare = cls == CLASSES
+                place = m.known + below - m.leaves[np.where(rare, rank, 0)] - m.unknown
+                score = of_class + np.where(rare, m.unknown + np.where(counts > 0, place + once, 0.0), below)
                 share = np.log10(counts + 1.0)
-                # a word outside the classes: as if unknown, and what a known one has beyond that but for its count
-                rare = slots == m.classes * m.width
-                place = below + known_share - m.leaves[m.leaf(tokens)]
-                score += np.where(rare, np.where(counts > 0, place + share, 0.0) + unknown_share, below)
                 begin = first[:-1]
                 unseen = np.flatnonzero(counts == 0)
                 cuts = pa.array(np.searchsorted(unseen, first).astype(np.int32))
@@ -424,23 +435,36 @@ def _score(shared):
     return run
 
 
+@dataclass
+class Fitted:
+    head: Head
+    model: Model
+    counts: DataFrame  # (w, c) of all training words
+
+
+def fit(texts: DataFrame, head_size: int = HEAD, rounds: int = ROUNDS) -> Fitted:
+    """Counts and weights from all rows of texts (text)."""
+    counts = written(texts.mapInArrow(_count, "w long, c long").groupBy("w").agg(F.sum("c").alias("c")), "counts")
+    head = head_of(counts, head_size)
+    return Fitted(head, train(texts.sparkSession, texts, head, initial(head, leaf_masses(counts, head)), rounds), counts)
+
+
 def score(docs: DataFrame, head_size: int = HEAD, rounds: int = ROUNDS) -> DataFrame:
     """doc_id, held_out, n_tokens, n_known, train_tokens, base_score and score of each row of docs."""
-    spark = docs.sparkSession
     held_out = F.pmod(F.crc32(F.coalesce(F.col("doc_id").cast("string"), F.lit("")).cast("binary")), F.lit(7)) == 2
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), held_out.alias("held_out"), F.coalesce("text", F.lit("")).alias("text"))
-    training = rows.where("not held_out").select("text")
-    counts = written(training.mapInArrow(_count, "w long, c long").groupBy("w").agg(F.sum("c").alias("c")), "counts")
-    head, least = head_of(counts, head_size)
-    model, rare_tokens, rare_words = initial(head, bits=feature_bits(head.total))
-    model = with_tree(model, leaf_masses(counts, head, model, tree_bits(rare_words)))
-    model = train(spark, training, model, rounds)
-    shared = spark.sparkContext.broadcast(Scorer(head, model, rare_tokens, rare_words))
+    fitted = fit(rows.where("not held_out").select("text"), head_size, rounds)
+    head = fitted.head
+    shared = docs.sparkSession.sparkContext.broadcast((head, fitted.model))
     scored = written(rows.mapInArrow(_score(shared), SCORED), "scored")
-    tail = counts.where(F.floor(F.log2("c") * 16) < least).select("w", "c")
-    lists = F.explode(F.arrays_zip("tail", "place")).alias("t")
-    log_c = F.log10(F.col("c") + 1.0)
-    met = scored.select("uid", lists).select("uid", F.col("t.tail").alias("w"), F.col("t.place").alias("place")).join(tail, "w").groupBy("uid").agg(F.count("*").alias("known"), F.sum(log_c).alias("share"), F.sum(F.col("place") + log_c).alias("placed"))
-    base = np.log10(head.total + head.distinct + 1.0)
-    known, share, placed = (F.coalesce(c, F.lit(z)) for c, z in (("known", 0), ("share", 0.0), ("placed", 0.0)))
-    return scored.join(met, "uid", "left").select("doc_id", "held_out", "n_tokens", (F.col("n_known") + known).alias("n_known"), F.lit(head.total).cast("long").alias("train_tokens"), (F.col("base") + share - F.col("n_tokens") * float(base)).alias("base_score"), (F.col("score") + placed).alias("score"))
+    base = float(np.log10(head.total + head.distinct + 1.0))
+    columns = ["doc_id", "held_out", "n_tokens", F.col("n_known"), F.col("base"), F.col("score")]
+    if len(head.words) < head.distinct:
+        tail = fitted.counts.where(_bin() < head.least).select("w", "c")
+        lists = F.explode(F.arrays_zip("tail", "place")).alias("t")
+        weight = F.log10(F.when(F.col("c") == 1, F.lit(head.once_weight)).otherwise(F.col("c")))
+        met = scored.select("uid", lists).select("uid", F.col("t.tail").alias("w"), F.col("t.place").alias("place")).join(tail, "w").groupBy("uid").agg(F.count("*").alias("known"), F.sum(F.log10(F.col("c") + 1.0)).alias("share"), F.sum(F.col("place") + weight).alias("placed"))
+        scored = scored.join(met, "uid", "left")
+        columns[3:] = [F.col(a) + F.coalesce(b, F.lit(zero)) for a, b, zero in (("n_known", "known", 0), ("base", "share", 0.0), ("score", "placed", 0.0))]
+    known, share, placed = columns[3:]
+    return scored.select("doc_id", "held_out", "n_tokens", known.alias("n_known"), F.lit(head.total).cast("long").alias("train_tokens"), (share - F.col("n_tokens") * base).alias("base_score"), placed.alias("score"))
