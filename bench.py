@@ -1,6 +1,7 @@
 """Headline timings as one JSON line: the sorts on lineitem, and some users of the order.
 
-BENCH_SF_DIR and BENCH_CPUS choose the tables and the threads. Each query is run whole into a noop sink.
+BENCH_SF_DIR and BENCH_CPUS choose the tables and the threads. Each query is run whole into a noop sink, once to warm
+up and once for its time; shuffle_mb is what the timed run wrote for its exchanges.
 """
 
 from __future__ import annotations
@@ -19,6 +20,7 @@ CPUS = os.environ.get("BENCH_CPUS", "8")
 def main() -> None:
     from pyspark.sql import SparkSession
 
+    from keyroute import measure
     from keyroute import queries as q
     from keyroute import workloads as w
     from keyroute.sources.sinks import noop
@@ -39,13 +41,15 @@ def main() -> None:
     runs = {f"lineitem_{name}": (lambda f=f: f(lines, w.line_spec(), w.at_sites("l_orderkey"))) for name, f in w.ALGORITHMS.items()}
     for name in ("krs_orders_price", "krs_long_records", "topk", "sorted_group", "merge_join_orders_lineitem", "global_running_sum", "subphase_order"):
         runs[name] = lambda f=q.QUERIES[name]: f(spark, SF_DIR)
-    seconds = {}
+    seconds, moved = {}, {}
     for name, run in runs.items():
-        began = time.perf_counter()
+        noop(run())  # compiles
+        before, began = measure.stage_totals(spark), time.perf_counter()
         noop(run())
         seconds[name] = round(time.perf_counter() - began, 3)
+        moved[name] = round(measure.stage_totals(spark)["shuffle_write_mb"] - before["shuffle_write_mb"], 2)
     rows = lines.count()
-    print(json.dumps({"metric": "key-routed sort and companions, wall time", "value": round(sum(seconds.values()), 3), "unit": "sec", "queries": seconds, "sf": os.path.basename(SF_DIR.rstrip("/")), "rows_per_s_krs": round(rows / seconds["lineitem_krs"])}))
+    print(json.dumps({"metric": "key-routed sort and companions, wall time", "value": round(sum(seconds.values()), 3), "unit": "sec", "queries": seconds, "shuffle_mb": moved, "sf": os.path.basename(SF_DIR.rstrip("/")), "rows_per_s_krs": round(rows / seconds["lineitem_krs"])}))
     spark.stop()
 
 

@@ -193,3 +193,6 @@ SQL["stream_sliding"] = "SELECT start, count(*) AS n FROM (SELECT time_bucket(IN
 SQL["stream_session"] = "WITH g AS (SELECT user_id, ts, CASE WHEN ts - lag(ts) OVER w < INTERVAL 30 MINUTE THEN 0 ELSE 1 END AS new FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts)), s AS (SELECT *, sum(new) OVER (PARTITION BY user_id ORDER BY ts ROWS UNBOUNDED PRECEDING) AS session FROM g) SELECT min(ts) AS start, user_id, count(*) AS n FROM s GROUP BY user_id, session"
 SQL["stream_dedup"] = "SELECT event_id FROM events"
 SQL["stream_sorted_runs"] = "SELECT row_number() OVER (ORDER BY value NULLS FIRST, event_id) AS pos, event_id, value FROM events"
+SQL["stream_update"] = "SELECT time_bucket(INTERVAL 1 HOUR, ts) AS start, count(*) AS n, CAST(4 AS INTEGER) AS batches FROM events GROUP BY start"
+SQL["stream_filter"] = "SELECT event_id, user_id, value FROM events WHERE event_type = 'purchase' AND value > 10"
+SQL["stream_interval_join"] = "SELECT l.user_id, l.event_id AS left_id, r.event_id AS right_id FROM events l JOIN events r ON l.user_id = r.user_id AND r.ts >= l.ts AND r.ts <= l.ts + INTERVAL 1 HOUR WHERE l.event_type = 'click' AND r.event_type = 'purchase'"

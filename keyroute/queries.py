@@ -794,8 +794,17 @@ def udtf_slices(spark, d):
 # --- streams ---
 
 
-def _events(spark, d):
-    return streaming.event_stream(spark, d)
+BATCHES = 4
+
+
+def _events(spark, d, late=False):
+    """events in micro-batches by id, as they came; late: the first hour's come once more at the end."""
+    e = table(spark, d, "events")
+    path = streaming.in_files(e, "event_id", BATCHES, os.path.join(work_dir(spark), f"stream-in-{os.urandom(8).hex()}"))
+    if late:
+        first = e.agg(F.min("ts")).first()[0]
+        streaming.in_files(e.where(F.col("ts") < F.lit(first) + F.expr("INTERVAL 1 HOUR")), "event_id", 1, path)
+    return streaming.batch_stream(spark, path, e.schema)
 
 
 @query
@@ -821,6 +830,37 @@ def stream_dedup(spark, d):
     return streaming.finish(streaming.deduplicated(_events(spark, d), ["event_id"])).select("event_id")
 
 
+@query
+def stream_update(spark, d):
+    """Counts as they change; the last change of each window is its count."""
+    windows = streaming.sliding(_events(spark, d), "1 hour", "1 hour")
+    out, counts = streaming.finish_counted(windows, "update", keys=["window"])
+    return out.select(F.col("window.start").cast("timestamp_ntz").alias("start"), "n", F.lit(counts["batches"]).alias("batches"))
+
+
+@query
+def stream_late_rows(spark, d):
+    """Rows that come behind the watermark are dropped from windows that are closed, and counted."""
+    windows = streaming.sliding(_events(spark, d, late=True), "1 hour", "1 hour")
+    out, counts = streaming.finish_counted(windows)
+    early = out.agg(F.sum("n").alias("n")).first()["n"]
+    return spark.createDataFrame([("batches", counts["batches"]), ("windows_with_rows", int(early > 0)), ("late", counts["late"])], "what string, n long")
+
+
+@query
+def stream_filter(spark, d):
+    """A stateless stream: filter and projection."""
+    e = _events(spark, d)
+    return streaming.finish(e.where((F.col("event_type") == "purchase") & (F.col("value") > 10)).select("event_id", "user_id", "value"))
+
+
+@query
+def stream_interval_join(spark, d):
+    """Purchases within an hour of a click of the same user."""
+    clicks, buys = _events(spark, d).where("event_type = 'click'"), _events(spark, d).where("event_type = 'purchase'")
+    return streaming.finish(streaming.interval_join(clicks, buys, "user_id", "1 HOUR")).select("user_id", "left_id", "right_id")
+
+
 @query
 def stream_static_ranges(spark, d):
     spec = SortSpec(["value"], ties=["event_id"], columns=["event_id"])
@@ -830,8 +870,8 @@ def stream_static_ranges(spark, d):
 
 @query
 def stream_sorted_runs(spark, d):
-    """Sorted runs of micro-batches, merged like sites."""
-    spec = SortSpec(["value"], ties=["event_id"], columns=["event_id", "value"])
+    """Sorted runs of micro-batches, several of each, merged like sites."""
+    spec = SortSpec(["value", "event_id"], columns=["event_id", "value"])
     path = os.path.join(work_dir(spark), f"stream-runs-{os.urandom(8).hex()}")
     runs = streaming.sorted_runs(_events(spark, d), spec, path)
     n = runs.agg(F.max(SITE)).first()[0] + 1

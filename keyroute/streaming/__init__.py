@@ -4,11 +4,12 @@ from __future__ import annotations
 
 import os
 import uuid
-from collections.abc import Callable, Iterator
+from collections.abc import Callable, Iterator, Sequence
 
 import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 from pyspark.sql.streaming import StatefulProcessor, StatefulProcessorHandle
 
 from ..sources.materialise import work_dir
@@ -22,6 +23,21 @@ def event_stream(spark: SparkSession, folder: str, name: str = "events.parquet",
     return stream.withColumn("ts", F.col("ts").cast("timestamp"))
 
 
+def in_files(events: DataFrame, key: str, n: int, path: str) -> str:
+    """events as n files in path, one after another by ranges of a numeric key: what a stream reads as n micro-batches."""
+    lo, hi = events.agg(F.min(key), F.max(key)).first()
+    for i in range(n):
+        low, high = ((hi + 1 - lo) * k // n + lo for k in (i, i + 1))
+        events.where((F.col(key) >= low) & (F.col(key) < high)).coalesce(1).write.mode("append").parquet(path)
+    return path
+
+
+def batch_stream(spark: SparkSession, path: str, schema) -> DataFrame:
+    """The files of a folder, the oldest first, one in each micro-batch."""
+    stream = spark.readStream.schema(schema).option("maxFilesPerTrigger", 1).parquet(path)
+    return stream.withColumn("ts", F.col("ts").cast("timestamp"))
+
+
 def tumbling(events: DataFrame, width: str, delay: str = "10 minutes") -> DataFrame:
     return events.withWatermark("ts", delay).groupBy(F.window("ts", width), "event_type").agg(F.count("*").alias("n"), F.sum("value").alias("total"))
 
@@ -86,34 +102,48 @@ def ordered_release(events: DataFrame, delay: str = "10 minutes") -> DataFrame:
 
 def finish(stream: DataFrame, mode: str = "append", checkpoint: str | None = None) -> DataFrame:
     """Run a stream over what is there now and read back what it wrote."""
+    return finish_counted(stream, mode, checkpoint)[0]
+
+
+def finish_counted(stream: DataFrame, mode: str = "append", checkpoint: str | None = None, keys: Sequence[str] = ()) -> tuple[DataFrame, dict[str, int]]:
+    """The same, with the numbers of micro-batches and of rows that came behind the watermark and were dropped.
+
+    mode update: keys tell groups apart, and each has the row of its last change.
+    """
     spark = stream.sparkSession
     out = os.path.join(work_dir(spark), f"stream-{uuid.uuid4().hex}")
     checkpoint = checkpoint or f"{out}-state"
-    if mode == "append":
-        stream.writeStream.format("parquet").option("checkpointLocation", checkpoint).trigger(availableNow=True).start(out).awaitTermination()
-        return spark.read.schema(stream.schema).parquet(out)
 
     def keep(batch: DataFrame, number: int) -> None:
         batch.write.mode("overwrite").parquet(f"{out}/batch={number}")
 
-    stream.writeStream.outputMode(mode).foreachBatch(keep).option("checkpointLocation", checkpoint).trigger(availableNow=True).start().awaitTermination()
-    rows = spark.read.parquet(out)
-    return rows.where(F.col("batch") == rows.agg(F.max("batch")).first()[0]).drop("batch")
+    writer = stream.writeStream.outputMode(mode).option("checkpointLocation", checkpoint).trigger(availableNow=True)
+    run = writer.format("parquet").start(out) if mode == "append" else writer.foreachBatch(keep).start()
+    run.awaitTermination()
+    progress = [p for p in run.recentProgress if p["numInputRows"]]
+    counts = {"batches": len(progress), "late": sum(o["numRowsDroppedByWatermark"] for p in run.recentProgress for o in p["stateOperators"])}
+    rows = spark.read.schema(stream.schema if mode == "append" else T.StructType([*stream.schema.fields, T.StructField("batch", T.IntegerType())])).parquet(out)
+    if mode == "complete":
+        rows = rows.where(F.col("batch") == rows.agg(F.max("batch")).first()[0]).drop("batch")
+    elif mode == "update":
+        rows = rows.groupBy(*keys).agg(F.max_by(F.struct(*stream.columns), "batch").alias("r")).select("r.*")
+    return rows, counts
 
 
-def sorted_runs(events: DataFrame, spec: SortSpec, path: str, on_batch: Callable[[int], None] | None = None) -> DataFrame:
-    """Each micro-batch becomes one sorted run with ranks, as if it were a site: (site, local_rank, keys, fields).
+def sorted_runs(events: DataFrame, spec: SortSpec, path: str, runs_a_batch: int = 4, on_batch: Callable[[int], None] | None = None) -> DataFrame:
+    """Each micro-batch becomes up to runs_a_batch sorted runs with ranks, as if they were sites: (site, local_rank, keys, fields).
 
-    A batch that is retried replaces its own run.
+    Each of its tasks sorts its own rows. A batch that is retried replaces its own runs.
     """
     from ..operators.runs import ROW_BITS
 
     def add(batch: DataFrame, number: int) -> None:
-        rows = spec.select(batch.withColumn(SITE, F.lit(number).cast("int")), SITE).coalesce(1).sortWithinPartitions(*spec.order(), *spec.tie_order())
+        rows = batch.repartition(runs_a_batch).withColumn(SITE, F.lit(number * runs_a_batch) + F.spark_partition_id())
+        rows = spec.select(rows, SITE).sortWithinPartitions(*spec.order(), *spec.tie_order())
         rank = F.monotonically_increasing_id().bitwiseAND((1 << ROW_BITS) - 1)
-        rows.select(rank.alias(RANK), *[c for c in rows.columns if c != SITE]).write.mode("overwrite").parquet(f"{path}/{SITE}={number}")
+        rows.select(SITE, rank.alias(RANK), *[c for c in rows.columns if c != SITE]).write.mode("overwrite").parquet(f"{path}/batch={number}")
         if on_batch:
             on_batch(number)
 
     events.writeStream.foreachBatch(add).option("checkpointLocation", f"{path}-state").trigger(availableNow=True).start().awaitTermination()
-    return events.sparkSession.read.parquet(path)
+    return events.sparkSession.read.parquet(path).drop("batch")
