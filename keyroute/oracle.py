@@ -48,9 +48,9 @@ for edge in ("high", "low"):
     SQL[f"site_sample_{edge}"] = f"WITH {RUNS}, {LAST}, {sample(edge)} SELECT site, k FROM s"
 SQL["site_sample_staggered"] = f"WITH {RUNS}, {LAST} SELECT site, o_totalprice AS k FROM r JOIN z USING (site) WHERE (local_rank + site * 16 // 12) % 16 = 15 OR (last < 15 AND local_rank = last)"
 SQL["site_sample_every_kth"] = f"WITH {RUNS} SELECT site, o_totalprice AS k FROM r WHERE local_rank % 50 = 49"
-SQL["site_sample_sketch"] = "SELECT CAST(o_orderkey % 12 AS INTEGER) AS site, CAST(20 AS BIGINT) AS n FROM orders GROUP BY 1"
-SQL["site_sample_reservoir"] = "SELECT CAST(o_orderkey % 12 AS INTEGER) AS site, CAST(least(20, count(*)) AS BIGINT) AS n, CAST(least(20, count(*)) AS BIGINT) AS different FROM orders GROUP BY 1"
-SQL["udaf_reservoir"] = "SELECT CAST(o_orderkey % 12 AS INTEGER) AS site, CAST(least(20, count(*)) AS BIGINT) AS n FROM orders GROUP BY 1"
+SQL["site_sample_sketch"] = "SELECT CAST(o_orderkey % 12 AS INTEGER) AS site, CAST(20 AS BIGINT) AS n, true AS close FROM orders GROUP BY 1"
+SQL["site_sample_reservoir"] = "SELECT CAST(o_orderkey % 12 AS INTEGER) AS site, CAST(least(20, count(*)) AS BIGINT) AS n, CAST(least(20, count(*)) AS BIGINT) AS different, CAST(least(20, count(*)) AS BIGINT) AS own FROM orders GROUP BY 1"
+SQL["udaf_reservoir"] = "SELECT CAST(o_orderkey % 12 AS INTEGER) AS site, CAST(least(20, count(*)) AS BIGINT) AS n, CAST(least(20, count(*)) AS BIGINT) AS own FROM orders GROUP BY 1"
 SQL["boundaries_sampled"] = f"WITH {RUNS}, {LAST}, {sample('high')}, {cuts()} SELECT * FROM c"
 SQL["boundaries_low_edge"] = f"WITH {RUNS}, {LAST}, {sample('low')}, {cuts()} SELECT * FROM c"
 SQL["boundaries_exact"] = f"WITH s AS (SELECT o_totalprice AS k, 1 AS w FROM orders), {cuts()} SELECT * FROM c"

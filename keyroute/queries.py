@@ -147,12 +147,21 @@ def site_sample_every_kth(spark, d):
 
 @query
 def site_sample_reservoir(spark, d):
-    return sampling.reservoir(orders_plan(spark, d).runs, price_spec(), 20).groupBy("site").agg(F.count("*").alias("n"), F.countDistinct("_k0").alias("different"))
+    """Sizes of the samples, and how many of their keys are the site's own."""
+    runs = orders_plan(spark, d).runs
+    s = sampling.reservoir(runs, price_spec(), 20)
+    own = s.join(runs.select("site", "_k0").distinct().withColumn("own", F.lit(1)), ["site", "_k0"], "left")
+    return own.groupBy("site").agg(F.count("*").alias("n"), F.countDistinct("_k0").alias("different"), F.sum(F.coalesce("own", F.lit(0))).alias("own"))
 
 
 @query
 def site_sample_sketch(spark, d):
-    return sampling.quantile_sketch(orders_plan(spark, d).runs, price_spec(), 20).groupBy("site").agg(F.count("*").alias("n"))
+    """Sizes, and whether each sample's rank is where it should be: within one part in a hundred and one row."""
+    runs = orders_plan(spark, d).runs
+    s = sampling.quantile_sketch(runs, price_spec(), 20).withColumn("i", F.row_number().over(Window.partitionBy("site").orderBy("_k0")))
+    ranked = s.join(runs.select("site", F.col("_k0").alias("k")), "site").groupBy("site", "i", "_k0").agg(F.sum((F.col("k") <= F.col("_k0")).cast("int")).alias("rank"), F.count("*").alias("of"))
+    off = F.abs(F.col("rank") - F.col("i") * F.col("of") / 20)
+    return ranked.groupBy("site").agg(F.count("*").alias("n"), F.min(off <= F.col("of") / 100 + 1).alias("close"))
 
 
 def _cuts(plan):
@@ -779,7 +788,8 @@ def udf_order_key(spark, d):
 @query
 def udaf_reservoir(spark, d):
     o = sites.assign(table(spark, d, "orders"), at_sites("o_orderkey"))
-    return udf.reservoir(o, "o_totalprice", 20, 1).groupBy("site").agg(F.count("*").alias("n"))
+    own = o.select("site", F.col("o_totalprice").alias("value")).distinct().withColumn("own", F.lit(1))
+    return udf.reservoir(o, "o_totalprice", 20, 1).join(own, ["site", "value"], "left").groupBy("site").agg(F.count("*").alias("n"), F.sum(F.coalesce("own", F.lit(0))).alias("own"))
 
 
 @query
