@@ -3,7 +3,7 @@
 from __future__ import annotations
 
 import heapq
-from collections.abc import Iterable, Iterator
+from collections.abc import Iterable, Iterator, Sequence
 
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
@@ -13,15 +13,31 @@ from ..spec import RANGE, RANK, SITE, SortSpec
 from .runs import ROW_BITS
 
 
-def pull_sequence(routed: DataFrame, spec: SortSpec, ranges: int, sites: int, carry_rank: bool = False) -> DataFrame:
+def pull_sequence(routed: DataFrame, spec: SortSpec, ranges: int, sites: int, carry_rank: bool = False, packed: Sequence[tuple[int, int]] | None = None) -> DataFrame:
     """(range_id, pos_in_range, site): keys order the rows of each owner and are then dropped.
 
-    carry_rank keeps the ranks too, which a distributed gather then need not recover.
+    carry_rank keeps the ranks too, which a distributed gather then need not recover. packed: for each range its owner
+    and the rows of earlier ranges there; without it each range has an owner of its own.
     """
-    ordered = routed.repartitionById(ranges, RANGE).sortWithinPartitions(*spec.order(), SITE, RANK)
-    at = F.monotonically_increasing_id().bitwiseAND((1 << ROW_BITS) - 1)
+    row = F.monotonically_increasing_id().bitwiseAND((1 << ROW_BITS) - 1)
+    if packed is None:
+        ordered, at = routed.repartitionById(ranges, RANGE), row + 1
+    else:
+        owner, before = (F.element_at(F.array(*[F.lit(p[i]) for p in packed]), F.col(RANGE) + 1) for i in (0, 1))
+        ordered, at = routed.repartitionById(max(p[0] for p in packed) + 1, owner), row + 1 - before
+    ordered = ordered.sortWithinPartitions(*([] if packed is None else [RANGE]), *spec.order(), SITE, RANK)
     site = F.col(SITE).cast("smallint" if sites <= 32_767 else "int")
-    return materialise(ordered.select(RANGE, (at + 1).alias("pos_in_range"), site.alias(SITE), *([RANK] if carry_rank else [])), "sequence")
+    return materialise(ordered.select(RANGE, at.alias("pos_in_range"), site.alias(SITE), *([RANK] if carry_rank else [])), "sequence")
+
+
+def packing(counts: Sequence[int], owner_of: Sequence[int]) -> list[tuple[int, int]]:
+    """For each range its owner, and the rows of earlier ranges with that owner."""
+    load: dict[int, int] = {}
+    out = []
+    for n, owner in zip(counts, owner_of, strict=True):
+        out.append((owner, load.get(owner, 0)))
+        load[owner] = load.get(owner, 0) + n
+    return out
 
 
 def range_starts(sequence: DataFrame) -> DataFrame:

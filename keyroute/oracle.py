@@ -27,7 +27,7 @@ def ranked(table: str, order: str, fields: str, where: str = "true") -> str:
     return f"SELECT CAST(row_number() OVER (ORDER BY {order}) AS BIGINT) AS pos, {fields} FROM {table} WHERE {where}"
 
 
-for name in ("krs_orders_price", "krs_key_file", "rrs_orders", "base_a_single_sorter", "base_b_single_merger", "base_c_merge_tree", "base_d_range_exchange", "base_native", "virtual_sink"):
+for name in ("krs_orders_price", "krs_key_file", "krs_packed_owners", "rrs_orders", "base_a_single_sorter", "base_b_single_merger", "base_c_merge_tree", "base_d_range_exchange", "base_native", "virtual_sink"):
     SQL[name] = ORDERS
 SQL["krs_one_site"] = ranked("orders", "o_totalprice NULLS FIRST, o_orderkey", "o_orderkey, o_totalprice")
 SQL["krs_lineitem_price"] = ranked("lineitem", f"l_extendedprice NULLS FIRST, l_orderkey % 12, {LINE}", f"l_extendedprice, {LINE}")

@@ -32,6 +32,8 @@ class SortPlan:
     tie_split: bool = False
     use_key_file: bool = False
     carry_rank: bool = True
+    owners: int | None = None  # fewer than ranges: each owner then merges several
+    packing: str = "identity"  # which: in turn, or lpt, by their rows
     sampling_options: dict = field(default_factory=dict)
     names: dict[str, str] = field(default_factory=dict)  # of the user's columns that clash with a plan's own
 
@@ -86,7 +88,12 @@ class SortPlan:
     def sequence(self) -> DataFrame:
         if self.sites.sites == 1:  # nothing to synchronise or merge
             return self.runs.select(F.lit(0).alias(RANGE), (F.col(RANK) + 1).alias("pos_in_range"), F.col(SITE).cast("smallint").alias(SITE))
-        return merge.pull_sequence(self.routed, self.spec, self.ranges, self.sites.sites, self.carry_rank)
+        packed = None
+        if self.owners:
+            n = {r[RANGE]: r["n"] for r in self.eos.groupBy(RANGE).agg(F.sum("n").alias("n")).collect()}  # a row for each range
+            counts = [n.get(r, 0) for r in range(self.ranges)]
+            packed = merge.packing(counts, bounds.owners(counts, self.owners, self.packing))
+        return merge.pull_sequence(self.routed, self.spec, self.ranges, self.sites.sites, self.carry_rank, packed)
 
     def run_phases(self) -> SortPlan:
         """All phases in turn: records move only after every key has been merged."""

@@ -99,6 +99,12 @@ def krs_key_file(spark, d):
     return orders_plan(spark, d, use_key_file=True).result().select("pos", "o_orderkey", "o_totalprice")
 
 
+@query
+def krs_packed_owners(spark, d):
+    """Forty ranges merged by seven owners, the largest ranges dealt first."""
+    return orders_plan(spark, d, ranges=40, owners=7, packing="lpt").result().select("pos", "o_orderkey", "o_totalprice")
+
+
 @query
 def krs_one_site(spark, d):
     return krs.sort(table(spark, d, "orders"), price_spec(), at_sites("o_orderkey", 1)).result().select("pos", "o_orderkey", "o_totalprice")

@@ -69,6 +69,15 @@ def test_options_give_the_same_order(spark, small, options):
     assert plan.result().select("pos", "o_orderkey").orderBy("pos").collect() == want
 
 
+def test_ranges_are_packed_on_owners(spark, small):
+    want = orders_plan(spark, small).result().select("pos", "o_orderkey").orderBy("pos").collect()
+    for packing in ("identity", "lpt"):
+        plan = orders_plan(spark, small, ranges=30, owners=4, packing=packing)
+        assert plan.result().select("pos", "o_orderkey").orderBy("pos").collect() == want
+        assert plan.head(9).count() == 9
+    assert merge.packing([5, 3, 2, 4], [0, 1, 0, 1]) == [(0, 0), (1, 0), (0, 5), (1, 3)]
+
+
 def test_tie_split_evens_out_heavy_ties(spark):
     df = frame(spark, "equal")
     spec = SortSpec(["k"], ties=["id"])
