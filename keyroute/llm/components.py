@@ -1,4 +1,8 @@
-"""Connected components by alternating stars: no step gathers a node's neighbours in one place."""
+"""Connected components by alternating stars: no step gathers a node's neighbours in one place.
+
+Defined results: an edge from a node to itself and edges given twice or both ways add nothing; nodes are those of
+edges between different nodes; edges with a null end are no edges; without edges there are no rows.
+"""
 
 from __future__ import annotations
 
@@ -19,7 +23,7 @@ def components(edges: DataFrame) -> DataFrame:
     Large star: every neighbour above a node is tied to the node's least neighbour. Small star: every
     neighbour below it, and the node itself. Rounds follow the logarithm of the longest chain.
     """
-    e = edges.select(F.greatest("a", "b").alias("u"), F.least("a", "b").alias("v")).where("u != v").distinct()
+    e = edges.where("a != b").select(F.greatest("a", "b").alias("u"), F.least("a", "b").alias("v")).distinct()  # null ends compare as null and go
     e = written(e, "edges")
     seen = _print_of(e)
     while True:

@@ -53,8 +53,10 @@ _SYMBOL, _MARK = _bytes_of("#*$%&|<>"), _bytes_of("!?;:=~^_@")
 def slice_stats(s: K.Slice) -> list[np.ndarray]:
     """The STATS of each text of a slice."""
     data, at = s.data, s.offsets
-    w = K.words(data, at)
     n_docs = len(at) - 1
+    if not len(data):
+        return [np.zeros(n_docs, np.int64)] * len(STATS)
+    w = K.words(data, at)
 
     def per_text(flags: np.ndarray) -> np.ndarray:
         total = np.zeros(len(flags) + 1, np.int64)
