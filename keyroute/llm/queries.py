@@ -28,7 +28,7 @@ def op2_minmax_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op3_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return token_counts.count_tokens(table(spark, sf_dir, "documents"), tokenizer("byte_bpe_50k.json"), token_counts.fresh_cache(spark))
+    return token_counts.count_tokens(table(spark, sf_dir, "documents"), tokenizer("byte_bpe_50k.json"), token_counts.fresh_cache(spark), batches=2)
 
 
 def op8_range_coder(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -74,5 +74,5 @@ QUERIES: dict[str, Query] = {
     "op10_line_chunks": op10_line_chunks,
 }
 
-#: The others have no SQL: a trained model, learned rules, tokenizers, or too slow on whole tables (op6).
+#: The others have no SQL: a trained model, learned rules, tokenizers.
 ORACLE_SQL: dict[str, str] = oracle.SQL

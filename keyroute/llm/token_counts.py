@@ -21,7 +21,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .bpe_chunks import encoder
-from .store import fresh_path
+from .store import fresh_path, small_batches
 from .textkernel import SLICE_BYTES
 
 CACHE_SCHEMA = "version string, digest binary, n_tokens long"
@@ -66,19 +66,34 @@ def read_cache(spark: SparkSession, cache: str, version: str) -> DataFrame:
     return known.where(F.col("version") == version).groupBy("digest").agg(F.max("n_tokens").alias("n_tokens"))
 
 
-def count_tokens(docs: DataFrame, tokenizer: str, cache: str, limit: int = 512) -> DataFrame:
-    """doc_id, n_bytes, n_tokens and whether that is over limit, for each row of docs; cache grows by the misses."""
-    spark = docs.sparkSession
-    version = tokenizer_version(tokenizer)
+def _keyed(docs: DataFrame) -> DataFrame:
     text = F.coalesce(F.col("text"), F.lit(""))
-    keyed = docs.select(F.col("doc_id"), text.alias("text"), F.unhex(F.sha2(text, 256)).alias("digest"))
-    known = read_cache(spark, cache, version)
-    distinct = keyed.groupBy("digest").agg(F.first("text").alias("text"))  # combined before the shuffle: copies do not pile up
+    return docs.select(F.col("doc_id"), text.alias("text"), F.unhex(F.sha2(text, 256)).alias("digest"))
+
+
+def learn(docs: DataFrame, tokenizer: str, cache: str) -> None:
+    """Append the counts of the contents of docs that the cache lacks."""
+    version = tokenizer_version(tokenizer)
+    known = read_cache(docs.sparkSession, cache, version)
+    distinct = _keyed(docs).groupBy("digest").agg(F.first("text").alias("text"))  # combined before the shuffle: copies do not pile up
     misses = distinct.join(known, "digest", "left_anti").mapInArrow(_count(tokenizer), "digest binary, n_tokens long")
-    misses.select(F.lit(version).alias("version"), "digest", "n_tokens").write.mode("append").parquet(cache)
-    sizes = keyed.select("doc_id", F.octet_length("text").cast("long").alias("n_bytes"), "digest")
+    with small_batches(docs.sparkSession):
+        misses.select(F.lit(version).alias("version"), "digest", "n_tokens").write.mode("append").parquet(cache)
+
+
+def count_tokens(docs: DataFrame, tokenizer: str, cache: str, batches: int = 1, limit: int = 512) -> DataFrame:
+    """doc_id, n_bytes, n_tokens and whether that is over limit, for each row of docs; cache grows by the misses.
+
+    batches: parts of docs, by id, that are looked up one after another, as they would come in: a part finds in the
+    cache what earlier ones left there.
+    """
+    spark = docs.sparkSession
+    part = F.pmod(F.xxhash64("doc_id"), F.lit(batches))
+    for k in range(batches):
+        learn(docs.where(part == k), tokenizer, cache)
+    sizes = _keyed(docs).select("doc_id", F.octet_length("text").cast("long").alias("n_bytes"), "digest")
     # dealt anew behind its aggregate: the join's own exchanges are then ones that Spark may split where copies pile up
-    stored = read_cache(spark, cache, version).repartition(int(spark.conf.get("spark.sql.shuffle.partitions")))
+    stored = read_cache(spark, cache, tokenizer_version(tokenizer)).repartition(int(spark.conf.get("spark.sql.shuffle.partitions")))
     return sizes.join(stored, "digest").select("doc_id", "n_bytes", "n_tokens", (F.col("n_tokens") > limit).alias("over_limit"))
 
 
