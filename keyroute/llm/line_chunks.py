@@ -1,9 +1,11 @@
 """Line dedup by content-defined chunks, in DataFrame functions only.
 
-Each line has a value from its bytes; a rolling hash over the last SPAN lines marks the line that ends a
-chunk, so chunks follow the content and a shift of lines moves no boundary behind it. A chunk of several
-lines that occurs again anywhere, in the same bytes, is removed but for its first place: smallest
-doc_id, then text hash, then place in the text. Single lines stay.
+Each line has a value from its bytes; a rolling hash over the last SPAN lines marks most lines (all but one in ONE_IN)
+as boundaries, so boundaries follow the content and a shift of lines moves none behind it. A chunk reaches from one
+boundary line to the next, both included: it has two lines at least, neighbours share a line, and a passage that
+holds two boundaries has a chunk of its own whatever stands around it. A chunk that occurs again anywhere, in the
+same bytes, is removed but for its first place: smallest doc_id, then text hash, then place in the text. A line goes
+if any removed chunk holds it. Lines that are alone stay.
 
 Rows of equal doc_id and text are one document and are treated alike. Defined results: null stays null
 and has no lines; an empty text is one empty line; null ids come last, so a copy under a known id is the
@@ -17,9 +19,9 @@ from pyspark.sql import functions as F
 
 from .store import written
 
-SPAN, ONE_IN = 3, 4
-#: Fixed multipliers of the rolling hash, for the line itself and the lines before it.
-WEIGHTS = (1, 31, 961)
+SPAN, ONE_IN = 2, 4
+#: Fixed multipliers of the rolling hash, for the line itself and the line before it.
+WEIGHTS = (1, 31)
 
 
 def line_value(line: Column) -> Column:
@@ -27,24 +29,33 @@ def line_value(line: Column) -> Column:
     return F.conv(F.substring(F.md5(line), 1, 7), 16, 10).cast("long")
 
 
-def _ends(values: Column) -> Column:
-    """For each line: does a chunk end with it? The last line always ends one."""
+def _is_boundary(values: Column) -> Column:
+    """For each line: is it a boundary?"""
+
     def at(i: Column, back: int) -> Column:
         return F.when(i >= back, F.get(values, i - back)).otherwise(F.lit(0))
 
-    rolled = F.transform(values, lambda _, i: sum((at(i, k) * w for k, w in enumerate(WEIGHTS)), F.lit(0)) % 1_000_003 % ONE_IN == 0)
-    return F.transform(rolled, lambda cut, i: cut | (i == F.size(values) - 1))
+    return F.transform(values, lambda _, i: sum((at(i, k) * w for k, w in enumerate(WEIGHTS)), F.lit(0)) % 1_000_003 % ONE_IN != 0)
+
+
+def boundaries(lines: Column) -> Column:
+    """Numbers of the boundary lines, from 0."""
+    marks = _is_boundary(F.transform(lines, line_value))
+    return F.filter(F.transform(marks, lambda e, i: F.when(e, i)), lambda x: x.isNotNull())
+
+
+def body(lines: Column, first: Column, n: Column) -> Column:
+    return F.array_join(F.slice(lines, first + 1, n), "\n")
 
 
 def chunked(docs: DataFrame, text: str = "text") -> DataFrame:
-    """docs' key columns with chunk number, first line, number of lines and bytes of each chunk."""
+    """docs' key columns with first line, number of lines and two hashes of the bytes of each chunk."""
     lines = F.split(F.col(text), "\n", -1)
-    d = docs.withColumn("lines", lines)
-    d = d.withColumn("values", F.transform("lines", line_value)).withColumn("ends", _ends(F.col("values")))
-    stops = F.filter(F.transform("ends", lambda e, i: F.when(e, i + 1)), lambda x: x.isNotNull())
-    d = d.withColumn("stops", stops).withColumn("starts", F.concat(F.array(F.lit(0)), F.slice("stops", 1, F.size("stops") - 1)))
-    d = d.select(*docs.columns, "lines", F.posexplode(F.arrays_zip("starts", "stops")).alias("chunk", "at"))
-    return d.select(*[c for c in docs.columns if c != text], "chunk", F.col("at.starts").alias("first_line"), (F.col("at.stops") - F.col("at.starts")).alias("n_lines"), F.array_join(F.slice("lines", F.col("at.starts") + 1, F.col("at.stops") - F.col("at.starts")), "\n").alias("body"))
+    d = docs.withColumn("lines", lines).withColumn("stops", boundaries(F.col("lines")))
+    pairs = F.transform(F.slice("stops", 2, F.size("stops")), lambda stop, i: F.struct(F.get("stops", i).alias("first_line"), (stop - F.get("stops", i) + 1).alias("n_lines")))
+    d = d.where(F.size("stops") > 1).select(*[c for c in docs.columns if c != text], "lines", F.explode(pairs).alias("at"))
+    text_of = body(F.col("lines"), F.col("at.first_line"), F.col("at.n_lines"))
+    return d.select(*[c for c in docs.columns if c != text], "at.first_line", "at.n_lines", F.xxhash64(text_of).alias("h1"), F.crc32(text_of).alias("h2"))
 
 
 def keyed(docs: DataFrame) -> DataFrame:
@@ -55,15 +66,23 @@ KEY = ("k_id", "k_text", "k_length")
 
 
 def repeated(docs: DataFrame) -> DataFrame:
-    """(k_id, k_text, k_length, spans) of the documents that lose chunks: first line and number of lines of each."""
-    chunks = chunked(keyed(docs)).where("n_lines > 1").withColumn("h1", F.xxhash64("body")).withColumn("h2", F.crc32("body"))
-    place = F.struct(F.col("k_id").isNull().alias("unknown"), *KEY, "chunk")
-    # several places: rows of one document are one place
-    several = chunks.groupBy("h1", "h2").agg(F.min(place).alias("lo"), F.max(place).alias("hi")).where("lo != hi").select("h1", "h2", "lo")
-    # the chunk at the first place stands for the group; the others are compared with its bytes
-    found = written(chunks.join(several, ["h1", "h2"]).withColumn("is_first", place == F.col("lo")), "chunks")
-    model = found.where("is_first").groupBy("h1", "h2").agg(F.first("body").alias("model"))
-    same = found.where("not is_first").join(model, ["h1", "h2"]).where("body = model")
+    """(k_id, k_text, k_length, spans) of the documents that lose chunks: first line and number of lines of each.
+
+    Hashes and places are shuffled, and then the texts of documents that hold a repeated chunk, whose bytes are compared.
+    """
+    d = keyed(docs)
+    chunks = chunked(d)
+    place = F.struct(F.col("k_id").isNull().alias("unknown"), *KEY, "first_line")
+    # several places: rows of one document are one place. Written, so that Spark may split the joins with it at a
+    # common chunk, which it cannot do behind an aggregate
+    several = written(chunks.groupBy("h1", "h2").agg(F.min(place).alias("lo"), F.max(place).alias("hi")).where("lo != hi").select("h1", "h2", "lo"), "several")
+    found = chunks.join(several, ["h1", "h2"]).withColumn("is_first", place == F.col("lo"))
+    spots = written(found.groupBy(*KEY).agg(F.collect_set(F.struct("first_line", "n_lines", "h1", "h2", "is_first")).alias("spots")), "spots")  # bounded by the text
+    same_row = [F.col(f"d.{k}").eqNullSafe(F.col(f"s.{k}")) for k in KEY]
+    texts = d.alias("d").join(spots.alias("s"), same_row).select(*[F.col(f"d.{k}").alias(k) for k in KEY], F.split("text", "\n", -1).alias("lines"), F.explode("spots").alias("at"))
+    bodies = written(texts.select(*KEY, "at.*", body(F.col("lines"), F.col("at.first_line"), F.col("at.n_lines")).alias("bytes")), "bodies")
+    model = written(bodies.where("is_first").groupBy("h1", "h2").agg(F.first("bytes").alias("model")), "models")
+    same = bodies.where("not is_first").join(model, ["h1", "h2"]).where("bytes = model")
     return same.select(*KEY, "first_line", "n_lines").distinct().groupBy(*KEY).agg(F.collect_list(F.struct("first_line", "n_lines")).alias("spans"))
 
 
@@ -82,11 +101,11 @@ def remove_repeats(docs: DataFrame) -> tuple[DataFrame, dict[str, str]]:
     d = d.join(lost, on, "left").select(*[d[c] for c in docs.columns], lost[names["spans"]])
     lines = F.split(F.col("text"), "\n", -1)
     inside = F.transform(lines, lambda line, i: F.struct(line.alias("line"), F.exists(names["spans"], lambda s: (i >= s.first_line) & (i < s.first_line + s.n_lines)).alias("gone")))
-    left = F.array_join(F.transform(F.filter(inside, lambda x: ~x.gone), lambda x: x.line), "\n")
-    removed = F.coalesce(F.aggregate(names["spans"], F.lit(0), lambda a, s: a + s.n_lines), F.lit(0))
-    d = d.withColumn(names["n_lines"], F.coalesce(F.size(lines), F.lit(0)).cast("long")).withColumn(names["n_removed"], removed.cast("long"))
-    d = d.withColumn(names["n_lines"], F.when(F.col("text").isNull(), 0).otherwise(F.col(names["n_lines"])))
-    d = d.withColumn("text", F.when(F.col(names["spans"]).isNull(), F.col("text")).otherwise(left)).drop(names["spans"])
+    left = F.transform(F.filter(inside, lambda x: ~x.gone), lambda x: x.line)
+    d = d.withColumn(names["n_lines"], F.when(F.col("text").isNull(), 0).otherwise(F.size(lines)).cast("long"))
+    d = d.withColumn(names["k_text"], F.when(F.col(names["spans"]).isNotNull(), left))
+    d = d.withColumn(names["n_removed"], F.coalesce(F.col(names["n_lines"]) - F.size(names["k_text"]), F.lit(0)).cast("long"))
+    d = d.withColumn("text", F.when(F.col(names["k_text"]).isNull(), F.col("text")).otherwise(F.array_join(names["k_text"], "\n"))).drop(names["spans"], names["k_text"])
     return d, {k: names[k] for k in ("n_lines", "n_removed")}
 
 

@@ -26,11 +26,21 @@ SELECT d.doc_id, count(c.i) AS n_words, CAST(coalesce(sum(gone), 0) AS BIGINT) A
 ROLLED = " + ".join(f"{w} * coalesce(lag(v, {k}) OVER o, 0)" for k, w in enumerate(WEIGHTS))
 LINES = f"""WITH l AS (SELECT doc_id, unnest(string_split(text, chr(10))) AS line, generate_subscripts(string_split(text, chr(10)), 1) AS i FROM documents WHERE text IS NOT NULL),
 h AS (SELECT *, CAST('0x' || substr(md5(line), 1, 7) AS BIGINT) AS v FROM l),
-r AS (SELECT *, ({ROLLED}) % 1000003 % {ONE_IN} = 0 AS cut FROM h WINDOW o AS (PARTITION BY doc_id ORDER BY i)),
-c AS (SELECT *, coalesce(sum(CAST(cut AS INTEGER)) OVER (PARTITION BY doc_id ORDER BY i ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) AS chunk FROM r),
-b AS (SELECT doc_id, chunk, count(*) AS n, string_agg(line, chr(10) ORDER BY i) AS body FROM c GROUP BY doc_id, chunk),
-k AS (SELECT *, n > 1 AND row_number() OVER (PARTITION BY body, n > 1 ORDER BY doc_id, chunk) > 1 AS gone FROM b)
-SELECT d.doc_id, CAST(coalesce(sum(n), 0) AS BIGINT) AS n_lines, CAST(coalesce(sum(n) FILTER (gone), 0) AS BIGINT) AS n_removed, md5(coalesce(string_agg(body, chr(10) ORDER BY chunk) FILTER (NOT gone), '')) AS kept_md5 FROM documents d LEFT JOIN k ON k.doc_id = d.doc_id GROUP BY d.doc_id"""
+r AS (SELECT *, ({ROLLED}) % 1000003 % {ONE_IN} != 0 AS cut FROM h WINDOW o AS (PARTITION BY doc_id ORDER BY i)),
+c AS (SELECT doc_id, i AS first, lead(i) OVER (PARTITION BY doc_id ORDER BY i) AS last FROM r WHERE cut),
+b AS (SELECT c.doc_id, first, last, string_agg(line, chr(10) ORDER BY i) AS body FROM c JOIN l ON l.doc_id = c.doc_id AND i BETWEEN first AND last WHERE last IS NOT NULL GROUP BY ALL),
+k AS (SELECT *, row_number() OVER (PARTITION BY body ORDER BY doc_id, first) > 1 AS again FROM b),
+g AS (SELECT DISTINCT l.doc_id, i FROM k JOIN l ON l.doc_id = k.doc_id AND i BETWEEN first AND last WHERE again),
+m AS (SELECT l.doc_id, l.i, line, g.i IS NOT NULL AS gone FROM l LEFT JOIN g ON g.doc_id = l.doc_id AND g.i = l.i)
+SELECT d.doc_id, count(m.i) AS n_lines, count(m.i) FILTER (gone) AS n_removed, md5(coalesce(string_agg(line, chr(10) ORDER BY m.i) FILTER (NOT gone), '')) AS kept_md5 FROM documents d LEFT JOIN m ON m.doc_id = d.doc_id GROUP BY d.doc_id"""
+
+REPEATED_BYTES = """WITH d AS (SELECT doc_id, hex(encode(coalesce(text, ''))) AS h FROM documents),
+p AS (SELECT doc_id, unnest(range(len(h) // 2)) AS i, h FROM d),
+w AS (SELECT doc_id, i, substr(h, 2 * i + 1, 2) AS byte, CASE WHEN 2 * i + 400 <= len(h) THEN md5(substr(h, 2 * i + 1, 400)) END AS win FROM p),
+a AS (SELECT doc_id, i, byte, CASE WHEN win IS NOT NULL AND count(*) OVER (PARTITION BY win) > 1 THEN 1 ELSE 0 END AS again FROM w),
+c AS (SELECT *, max(again) OVER (PARTITION BY doc_id ORDER BY i ROWS BETWEEN 199 PRECEDING AND CURRENT ROW) AS gone FROM a),
+e AS (SELECT *, CASE WHEN gone = 1 AND coalesce(lag(gone) OVER (PARTITION BY doc_id ORDER BY i), 0) = 0 THEN 1 ELSE 0 END AS opens FROM c)
+SELECT d.doc_id, count(e.i) AS n_bytes, CAST(coalesce(sum(gone), 0) AS BIGINT) AS n_removed, CAST(coalesce(sum(opens), 0) AS BIGINT) AS n_spans, sha256(unhex(coalesce(string_agg(byte, '' ORDER BY e.i) FILTER (gone = 0), ''))) AS kept_sha256 FROM d LEFT JOIN e ON e.doc_id = d.doc_id GROUP BY d.doc_id"""
 
 BETWEEN = r"[!-/:-@\[-`{-~\x20\x09-\x0D]+"
 
@@ -51,4 +61,4 @@ hit AS (SELECT doc_id, ts.i, item_id, us.i AS j, ts.mask, len(us.w) AS n, list_t
 ok AS (SELECT doc_id, item_id FROM hit WHERE list_max(list_transform(range(1, {LEAST_TOKENS + 1}), lambda s: list_sum(same[s:s + {LEAST_TOKENS - 1}]))) * {ONE_IN_WRONG} >= least({LEAST_TOKENS}, n) * {ONE_IN_WRONG - 1})
 SELECT d.doc_id, count(DISTINCT item_id) AS n_items, count(item_id) AS n_hits, min(item_id) AS first_item, count(item_id) > 0 AS contaminated FROM documents d LEFT JOIN ok ON ok.doc_id = d.doc_id GROUP BY d.doc_id"""
 
-SQL = {"op2_minmax_dedup": NEAR, "op4_spaced_seeds": LEAKS, "op5_window_index": REPEATED, "op10_line_chunks": LINES}
+SQL = {"op2_minmax_dedup": NEAR, "op4_spaced_seeds": LEAKS, "op5_window_index": REPEATED, "op6_suffix_radix": REPEATED_BYTES, "op10_line_chunks": LINES}

@@ -72,16 +72,10 @@ def cut_bytes(docs, n):
 
 
 def line_chunks(text):
-    """(first line, lines) of each chunk, by the fixed rule."""
-    lines = text.split("\n")
-    v = [int(hashlib.md5(x.encode()).hexdigest()[:7], 16) for x in lines]
-    out, begin = [], 0
-    for i in range(len(lines)):
-        rolled = sum(v[i - k] * w for k, w in enumerate((1, 31, 961)) if i >= k)
-        if rolled % 1_000_003 % 4 == 0 or i == len(lines) - 1:
-            out.append((begin, lines[begin : i + 1]))
-            begin = i + 1
-    return out
+    """First and last line of each chunk, by the fixed rule."""
+    v = [int(hashlib.md5(x.encode()).hexdigest()[:7], 16) for x in text.split("\n")]
+    cuts = [i for i in range(len(v)) if (v[i] + (31 * v[i - 1] if i else 0)) % 1_000_003 % 4]
+    return list(zip(cuts, cuts[1:], strict=False))
 
 
 def cut_lines(docs):
@@ -91,16 +85,13 @@ def cut_lines(docs):
         if t is None:
             out[i] = (0, 0, "")
             continue
-        kept, removed = [], 0
-        for _, lines in line_chunks(t):
-            body = "\n".join(lines)
-            if len(lines) > 1 and body in seen:
-                removed += len(lines)
-                continue
-            if len(lines) > 1:
-                seen.add(body)
-            kept += lines
-        out[i] = (len(t.split("\n")), removed, "\n".join(kept))
+        lines, gone = t.split("\n"), set()
+        for first, last in line_chunks(t):
+            body = "\n".join(lines[first : last + 1])
+            if body in seen:
+                gone.update(range(first, last + 1))
+            seen.add(body)
+        out[i] = (len(lines), len(gone), "\n".join(x for k, x in enumerate(lines) if k not in gone))
     return out
 
 
