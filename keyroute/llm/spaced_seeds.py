@@ -23,7 +23,7 @@ from functools import reduce
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .store import one_row_bytes
+from .store import one_row_bytes, written
 
 #: Fixed masks: 1 marks a place that counts.
 MASKS = ("11011011", "1101000110011")
@@ -75,15 +75,29 @@ def _agrees(same: Column, item_tokens: Column) -> Column:
 def hits(docs: DataFrame, benchmark: DataFrame) -> DataFrame:
     """Verified hits (k_id, k_text, k_length, item_id, hits) of keyed documents."""
     keyed = docs.select(F.col("doc_id").alias("k_id"), F.xxhash64("text").alias("k_text"), F.length("text").alias("k_length"), tokens(F.coalesce("text", F.lit(""))).alias("w"))
-    test = benchmark_seeds(benchmark)
     if one_row_bytes(benchmark, "text") * len(MASKS) * 64 < BROADCAST_BYTES:  # an item goes with each of its seeds
-        test = F.broadcast(test)
-    # the test stands in the aggregate: as a filter it would move into the join and end its generated code
-    found = _positions(keyed, list(KEY)).join(test, "seed")
+        # the test stands in the aggregate: as a filter it would move into the join and end its generated code
+        found = _positions(keyed, list(KEY)).join(F.broadcast(benchmark_seeds(benchmark)), "seed")
+    else:
+        found = _met(keyed, benchmark)
     found = found.select(*KEY, "item_id", F.size("item").alias("n"), _same(F.col("w"), F.col("i"), F.col("item"), F.col("j")).alias("same"))
     return found.groupBy(*KEY, "item_id").agg(F.sum(_agrees(F.col("same"), F.col("n")).cast("long")).alias("hits")).where("hits > 0")
 
 
+def _met(keyed: DataFrame, benchmark: DataFrame) -> DataFrame:
+    """Hits with both token arrays, for a benchmark beyond broadcasting: seeds and places are shuffled, and the tokens
+    only of documents and items with a hit. Written steps, so that Spark may split the joins at a common seed."""
+    items = written(benchmark.select("item_id", "text").withColumn("item_no", F.monotonically_increasing_id()), "items")
+    test = _positions(items.select("item_no", tokens(F.coalesce("text", F.lit(""))).alias("w")), ["item_no"]).select("item_no", F.col("i").alias("j"), "seed")
+    met = written(_positions(keyed, list(KEY)).select(*KEY, "i", "seed").join(test, "seed").drop("seed"), "met")
+    hit = written(met.select(*KEY).distinct(), "hit")
+    same = [F.col(f"d.{k}").eqNullSafe(F.col(f"h.{k}")) for k in KEY]
+    texts = written(keyed.alias("d").join(hit.alias("h"), same, "left_semi").select(*KEY, "w").dropDuplicates(list(KEY)), "hit-texts")
+    wanted = items.select("item_no", "item_id", tokens(F.coalesce("text", F.lit(""))).alias("item"))
+    both = met.alias("h").join(texts.alias("d"), same).select(*[F.col(f"h.{k}").alias(k) for k in KEY], "i", "j", "item_no", "w")
+    return both.join(wanted, "item_no")
+
+
 KEY = ("k_id", "k_text", "k_length")
 
 
