@@ -2,10 +2,11 @@
 
 The index keeps immutable runs: tables of the distinct leader hashes (sync_blocks) of a batch of
 documents, bucketed and sorted by hash. A new batch becomes a run too, and is merge-joined with the runs
-before it, bucket by bucket, without a shuffle or a sort of what is stored. Leaders met again are
-verified on whole windows: blocks and windows under them are compared by an independent fingerprint, and
-the first in order (doc_id, then place in the text) stays. When more than MAX_RUNS runs stand, they are
-compacted to one.
+before it, bucket by bucket: nothing that is stored is shuffled again (Spark sorts each bucket once more for the
+join, as it trusts no order of files). When more than MAX_RUNS runs stand, they are compacted to one; a pass over
+N_BATCHES batches reaches that. Leaders met again are verified on whole windows when all batches are in: blocks and
+windows under them are compared by an independent fingerprint, and the first in order (doc_id, then place in the
+text) stays. Runs hold no places, which would be some 36 bytes for each block of windows: see the README.
 
 Defined results: null, empty and short texts have no window and stay whole; null ids count as largest;
 rows of equal id and text are one document; further columns are not read; an empty table gives an empty
@@ -26,7 +27,7 @@ from .store import fresh_path, written
 from .sync_blocks import BLOCKS, Unit, blocks, contexts, covered, parts, places, unpack, windows, with_spans
 
 WORDS = Unit(n=20, k=5, by_word=True, step=4)
-MAX_RUNS = 3
+MAX_RUNS, N_BATCHES = 3, 5
 
 
 class RunIndex:
@@ -134,11 +135,11 @@ def _cut_words(batches):
         yield pa.RecordBatch.from_arrays([b.column(0), pa.array(n_words, pa.int64()), pa.array(n_removed, pa.int64()), pa.array(sha, pa.string())], names=["doc_id", "n_words", "n_removed", "kept_sha256"])
 
 
-def report(docs: DataFrame, n_batches: int = 2) -> DataFrame:
+def report(docs: DataFrame, n_batches: int = N_BATCHES) -> DataFrame:
     return written(with_spans(docs, repeated_spans(docs, n_batches)).mapInArrow(_cut_words, "doc_id long, n_words long, n_removed long, kept_sha256 string"), "report")
 
 
-def deduplicate(docs: DataFrame, n_batches: int = 2) -> DataFrame:
+def deduplicate(docs: DataFrame, n_batches: int = N_BATCHES) -> DataFrame:
     """doc_id and the kept words, joined by one space, of each row of docs."""
 
     def cut(batches):
