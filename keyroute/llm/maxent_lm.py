@@ -6,8 +6,8 @@ that of its class times that of its word in the class; a class's words are the l
 choices, so the second factor is a product of small softmaxes, one for each level. All other words share one more
 class: there unknown words have one share, and known ones are reached by choices over the leading bits of their
 hashes, then told apart by their counts. Every choice, of the class and below it, has hashed features of the words
-before: the last word, the last two, and for the class the word before the last (a skip). Probabilities sum to
-one over the known words and one unknown word.
+before: the last word, on the upper levels the last two, and for the class the word before the last (a skip).
+Probabilities sum to one over the known words and one unknown word.
 
 The shares of unknown words and of words seen once are those of Good and Turing's estimate: as many unknown words
 are to come as were seen once, and words seen once will come as often as those seen twice tell.
@@ -41,8 +41,10 @@ from . import textkernel as K
 from .store import written
 
 HEAD = 1 << 20
-CLASSES, STEP, ROUNDS = 15, 3, 2
+CLASSES, STEP, ROUNDS = 7, 3, 2
 WIDTH = 1 << STEP  # branches of a choice
+#: Levels below a class whose choices see the last two words; deeper ones, of rarer words, see the last.
+PAIR_LEVELS = 2
 #: Leading bits of hashes by which words outside the classes are chosen, at most.
 LEAF_BITS = 12
 #: Bounds of the bits of the feature tables, and training tokens for each of their rows.
@@ -245,34 +247,46 @@ def contexts(tokens: np.ndarray, first: np.ndarray) -> np.ndarray:
     return np.stack([K.mix(one + K.U(1)), K.mix(one * K.U(0x9E3779B97F4A7C15) + two), K.mix(two + K.U(3))])
 
 
-def choices(m: Model, cls: np.ndarray, rank: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """The choices below the class: number of the token, node and branch."""
+def choices(m: Model, cls: np.ndarray, rank: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, int]:
+    """The choices below the class, level after level: number of the token, node and branch; and how many are on upper levels."""
     depth = m.depth[cls]
-    at = np.repeat(np.arange(len(cls)), depth)
-    level = np.arange(len(at)) - (np.cumsum(depth) - depth)[at]
-    shift = STEP * (depth[at] - 1 - level)
-    r = rank[at]
-    return at, m.first[cls[at], level] + (r >> (shift + STEP)), (r >> shift) & (WIDTH - 1)
+    at, node, branch, upper = [], [], [], 0
+    for level in range(int(depth.max(initial=0))):
+        here = np.flatnonzero(depth > level)
+        c, r = cls[here], rank[here]
+        shift = STEP * (depth[here] - 1 - level)
+        at.append(here)
+        node.append(m.first[c, level] + (r >> (shift + STEP)))
+        branch.append((r >> shift) & (WIDTH - 1))
+        upper += len(here) if level < PAIR_LEVELS else 0
+    none = [np.zeros(0, np.int64)]
+    return np.concatenate(at or none), np.concatenate(node or none), np.concatenate(branch or none), upper
 
 
-def class_rows(m: Model, before: np.ndarray) -> np.ndarray:
-    return (before >> K.U(65 - len(m.by_class).bit_length())).astype(np.int64)
+#: Rows of a table: one array for each feature, for the cases (tokens or choices) in turn, or the first of them.
+Rows = list[np.ndarray]
 
 
-def choice_rows(m: Model, before: np.ndarray, node: np.ndarray) -> np.ndarray:
-    """Rows of the last word and of the last two, with a node."""
+def class_rows(m: Model, before: np.ndarray) -> Rows:
+    return list((before >> K.U(65 - len(m.by_class).bit_length())).astype(np.int64))
+
+
+def choice_rows(m: Model, before: np.ndarray, at: np.ndarray, node: np.ndarray, upper: int) -> Rows:
+    """Rows of the last word, and on upper levels of the last two, each with a node."""
     key = node.astype(np.uint64) * K.U(0xD6E8FEB86659FD93)
-    return (((before[:2] ^ key) * K.U(0x9E3779B97F4A7C15)) >> K.U(65 - len(m.by_choice).bit_length())).astype(np.int64)
+    hashes = np.concatenate([before[0][at] ^ key, before[1][at[:upper]] ^ key[:upper]])
+    rows = ((hashes * K.U(0x9E3779B97F4A7C15)) >> K.U(65 - len(m.by_choice).bit_length())).astype(np.int64)
+    return [rows[: len(at)], rows[len(at) :]]
 
 
-def _values(bias: np.ndarray, table: np.ndarray, rows: np.ndarray, chosen: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """The exponentials of each row's values, their sums, and the value at the chosen place."""
+def _values(bias: np.ndarray, table: np.ndarray, rows: Rows, chosen: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """The exponentials of each case's values, their sums, and the value at the chosen place."""
     x = np.take(table, rows[0], axis=0)
     for r in rows[1:]:
-        x += np.take(table, r, axis=0)
+        x[: len(r)] += np.take(table, r, axis=0)
     x += bias
     np.minimum(x, 60, out=x)
-    value = x.reshape(-1)[np.arange(len(x)) * x.shape[1] + chosen]
+    value = np.take(x, np.arange(len(x)) * x.shape[1] + chosen)
     np.exp(x, out=x)
     return x, x @ np.ones(x.shape[1], np.float32), value
 
@@ -289,8 +303,8 @@ def log10_parts(m: Model, cls: np.ndarray, rank: np.ndarray, before: np.ndarray)
         c, near = cls[part], before[:, part]
         _, total, value = _values(m.class_bias, m.by_class, class_rows(m, near), c)
         of_class[part] = _log10(total, value)
-        at, node, branch = choices(m, c, rank[part])
-        _, total, value = _values(np.take(m.node_bias, node, axis=0), m.by_choice, choice_rows(m, near[:, at], node), branch)
+        at, node, branch, upper = choices(m, c, rank[part])
+        _, total, value = _values(np.take(m.node_bias, node, axis=0), m.by_choice, choice_rows(m, near, at, node, upper), branch)
         below[part] = np.bincount(at, _log10(total, value), len(c))
     return of_class, below
 
@@ -306,36 +320,41 @@ class Trainer:
         self.touched = [np.zeros(len(t), np.uint32) for t in tables]
         self.spare = [np.zeros(len(t), np.int32) for t in tables]
 
-    def _descend(self, which: int, table: np.ndarray, rows: np.ndarray, gradient: np.ndarray) -> None:
-        """One step on the given rows of a table, each feature of which has the same gradient."""
-        flat = rows.reshape(-1)
+    def _descend(self, which: int, table: np.ndarray, rows: Rows, gradient: np.ndarray) -> None:
+        """One step on the given rows of a table; each has the gradient of its case. Whole rows are put as one value each."""
+        flat, width = np.concatenate(rows), table.shape[1]
         if not len(flat):
             return
         number, spare = np.arange(len(flat), dtype=np.int32), self.spare[which]
-        spare[flat] = number  # one of a row's places stands for it
-        stands = spare[flat]
+        np.put(spare, flat, number)  # one of a row's places stands for it
+        stands = np.take(spare, flat)
         own = stands == number
-        at = (np.cumsum(own) - 1)[stands]
+        at = np.take(np.cumsum(own) - 1, stands)
         unique = flat[own]
-        columns = np.tile(gradient.T.astype(np.float64), (1, len(rows)))
-        total = np.empty((len(unique), table.shape[1]), np.float32)
-        for j, column in enumerate(columns):
-            total[:, j] = np.bincount(at, column, len(unique))
-        self.squares[which][unique] += np.einsum("ij,ij->i", total, total) / total.shape[1]
-        self.touched[which][unique] += np.bincount(at, minlength=len(unique)).astype(np.uint32)
-        total *= (self.rate / np.sqrt(self.squares[which][unique]))[:, None]
-        table[unique] -= total
+        columns = gradient.T.astype(np.float64)
+        total = np.empty((width, len(unique)))
+        for j in range(width):
+            total[j] = np.bincount(at, np.concatenate([columns[j, : len(r)] for r in rows]), len(unique))
+        total = np.ascontiguousarray(total.T, np.float32)
+        squares = np.take(self.squares[which], unique) + np.einsum("ij,ij->i", total, total) / width
+        np.put(self.squares[which], unique, squares)
+        np.put(self.touched[which], unique, np.take(self.touched[which], unique) + np.bincount(at, minlength=len(unique)).astype(np.uint32))
+        total *= (self.rate / np.sqrt(squares))[:, None]
+        new, one = np.take(table, unique, axis=0), np.dtype((np.void, 4 * width))
+        new -= total
+        np.put(table.view(one).reshape(-1), unique, new.view(one).reshape(-1))
 
     def learn(self, cls: np.ndarray, rank: np.ndarray, before: np.ndarray) -> None:
         m = self.m
         for lo in range(0, len(cls), BATCH):
             part = slice(lo, lo + BATCH)
             c, near = cls[part], before[:, part]
-            at, node, branch = choices(m, c, rank[part])
-            for which, table, bias, rows, chosen in ((0, m.by_class, m.class_bias, class_rows(m, near), c), (1, m.by_choice, np.take(m.node_bias, node, axis=0), choice_rows(m, near[:, at], node), branch)):
+            at, node, branch, upper = choices(m, c, rank[part])
+            for which, table, bias, rows, chosen in ((0, m.by_class, m.class_bias, class_rows(m, near), c), (1, m.by_choice, np.take(m.node_bias, node, axis=0), choice_rows(m, near, at, node, upper), branch)):
                 p, total, _ = _values(bias, table, rows, chosen)
                 p /= np.maximum(total, 1e-30)[:, None]
-                p.reshape(-1)[np.arange(len(p)) * p.shape[1] + chosen] -= 1
+                place = np.arange(len(p)) * p.shape[1] + chosen
+                np.put(p, place, np.take(p, place) - 1)
                 self._descend(which, table, rows, p)
 
 
