@@ -2,6 +2,7 @@
 
 import hashlib
 import math
+import random
 import zlib
 from collections import Counter
 
@@ -53,55 +54,123 @@ def test_lm_beats_its_base_on_held_out_texts(spark):
     assert row["s"] > row["b"]
 
 
-def test_lm_probabilities_sum_to_one():
-    rng = np.random.default_rng(1)
-    words = np.unique(rng.integers(1, 1 << 62, 50, dtype=np.uint64))
-    head = maxent_lm.Head(words, np.arange(len(words), 0, -1) * 10, int(np.arange(len(words), 0, -1).sum()) * 10, len(words))
-    m, rare_tokens, rare_words = maxent_lm.initial(head, classes=4, width=8, bits=15)
-    trainer = maxent_lm.Trainer(m)
-    tokens = rng.choice(words, 500)
-    one, two = maxent_lm.contexts(tokens, np.array([0, 500]))
-    trainer.learn(m.slots(tokens), one, two)
-    total = sum(10 ** maxent_lm.log10_probability(trainer.m, np.array([s]), one[5:6], two[5:6])[0] for s in range(4 * 8 + 1))
-    assert total == pytest.approx(1, abs=1e-4)
-    assert rare_words == len(words) - 32 and rare_tokens > 0
+def lm_head(rng, n, least=1):
+    words = np.unique(rng.integers(1, 1 << 63, n, dtype=np.uint64) * np.uint64(2))
+    counts = np.maximum(n // np.arange(1, len(words) + 1), least)
+    rng.shuffle(counts)
+    return maxent_lm.Head(words, counts, int(counts.sum()), len(words), int((counts == 1).sum()), int((counts == 2).sum()))
 
 
-def test_lm_words_outside_the_classes_use_their_context():
-    rng = np.random.default_rng(2)
-    words = np.unique(rng.integers(1, 1 << 63, 3000, dtype=np.uint64) * np.uint64(2))
-    counts = np.arange(len(words), 0, -1) + 10
-    head = maxent_lm.Head(words, counts, int(counts.sum()), len(words))
-    m, rare_tokens, rare_words = maxent_lm.initial(head, classes=4, width=8)
-    bits = maxent_lm.tree_bits(rare_words)
-    assert 1 << bits >= rare_words
-    outside = words[m.slots(words) == 32]
-    mass = np.bincount((outside >> np.uint64(64 - bits)).astype(np.int64), head.look_up(outside) + 1, 1 << bits)
-    assert mass.sum() == rare_tokens + rare_words == (head.look_up(outside) + 1).sum()
-    m = maxent_lm.with_tree(m, mass)
-    a, b, x, y = words[0], words[1], outside[3], outside[-3]
-    tokens = np.tile(np.array([a, x, b, y], np.uint64), 2000)
-    trainer = maxent_lm.Trainer(m)
-    one, two = maxent_lm.contexts(tokens, np.array([0, len(tokens)]))
-    trainer.learn(m.slots(tokens), one, two, tokens)
+def lm_leaves(head, bits):
+    once = head.words[head.counts == 1]
+    return np.bincount((once >> np.uint64(64 - bits)).astype(np.int64), minlength=1 << bits) * head.once_weight
+
 
-    def given(model, before, word):
-        n = len(word)
-        _, below = maxent_lm.log10_parts(model, model.slots(word), np.full(n, before), np.full(n, maxent_lm.BEFORE), word)
-        return below
+def every_share(head, m, before):
+    """log10 of each known word's probability behind the given hashes, and of the unknown word's."""
+    _, cls, rank = m.places(head, head.words)
+    of_class, below = maxent_lm.log10_parts(m, cls, rank, np.repeat(before[:, None], len(cls), 1))
+    rare = cls == maxent_lm.CLASSES
+    known = of_class + np.where(rare, m.known + below - m.leaves[np.where(rare, rank, 0)] + np.log10(head.once_weight), below)
+    none, _ = maxent_lm.log10_parts(m, np.array([maxent_lm.CLASSES]), np.array([0]), before[:, None])
+    return known, none[0] + m.unknown
 
-    for w, near, far in ((x, a, b), (y, b, a)):
-        assert given(trainer.m, near, np.array([w]))[0] > given(trainer.m, far, np.array([w]))[0] + 1
-    # leaves sum to one, before training in proportion to their masses
-    full = np.flatnonzero(mass)
-    shares = 10 ** given(m, a, full.astype(np.uint64) << np.uint64(64 - bits))
-    assert shares == pytest.approx(mass[full] / mass.sum(), rel=1e-3)
-    assert (10 ** given(trainer.m, a, full.astype(np.uint64) << np.uint64(64 - bits))).sum() == pytest.approx(1, abs=1e-3)
+
+@pytest.mark.parametrize("n", [3, 60, 3000])
+def test_lm_probabilities_sum_to_one(n):
+    rng = np.random.default_rng(n)
+    head = lm_head(rng, n)
+    m = maxent_lm.initial(head, lm_leaves(head, 6))
+    assert m.leaf_bits == 6 and len(m.by_class) >= 4096
+    known, unknown = every_share(head, m, np.zeros(3, np.uint64))
+    of = head.counts / (head.total + head.once * (head.once_weight - 1) + max(head.once, 1) + 0.0)
+    assert 10**known == pytest.approx(np.where(head.counts == 1, of * head.once_weight, of), rel=1e-3)
+    trainer = maxent_lm.Trainer(m)
+    tokens = rng.choice(head.words, 5000)
+    before = maxent_lm.contexts(tokens, np.array([0, len(tokens)]))
+    _, cls, rank = m.places(head, tokens)
+    trainer.learn(cls, rank, before)
+    for at in (0, 7):
+        known, unknown = every_share(head, trainer.m, before[:, at])
+        assert (10**known).sum() + 10**unknown == pytest.approx(1, abs=1e-3)
 
 
-def test_lm_sizes_follow_the_training_texts():
-    assert maxent_lm.feature_bits(40_000) == 15 and maxent_lm.feature_bits(4_000_000) == 17
-    assert [maxent_lm.tree_bits(n) for n in (0, 1, 2, 1000, 404_000)] == [0, 0, 1, 10, 19]
+def test_lm_every_known_word_uses_its_context():
+    rng = np.random.default_rng(2)
+    head = lm_head(rng, 3000)
+    m = maxent_lm.initial(head, lm_leaves(head, 6))
+    _, cls, rank = m.places(head, head.words)
+    assert len(set(zip(cls[head.counts > 1].tolist(), rank[head.counts > 1].tolist()))) == (head.counts > 1).sum()
+    mass = np.bincount(cls, head.counts)[: maxent_lm.CLASSES]
+    assert mass.min() > 0 and (cls == maxent_lm.CLASSES).sum() == head.once
+    alone = int(np.argmax(head.counts))
+    for x, y in ((cls == 3, cls == 6), (cls == 6, cls == maxent_lm.CLASSES)):
+        a, b, x, y = head.words[alone], head.words[(alone + 1) % 3], head.words[np.flatnonzero(x)[0]], head.words[np.flatnonzero(y)[-1]]
+        tokens = np.tile(np.array([a, x, b, y], np.uint64), 4000)
+        trainer = maxent_lm.Trainer(m)
+        before = maxent_lm.contexts(tokens, np.array([0, len(tokens)]))
+        _, c, r = m.places(head, tokens)
+        trainer.learn(c, r, before)
+        of_class, below = maxent_lm.log10_parts(trainer.m, c, r, before)
+        start, start_below = maxent_lm.log10_parts(m, c, r, before)
+        assert (of_class + below)[-4:].sum() > (start + start_below)[-4:].sum() + 4
+        other, other_below = maxent_lm.log10_parts(trainer.m, c[-4:], r[-4:], before[:, [-2, -1, -4, -3]])  # behind what never stands there
+        assert (of_class + below)[-4:][[1, 3]].sum() > (other + other_below)[[1, 3]].sum() + 1
+
+
+def test_lm_score_recomputed(docs, texts):
+    """The score of each text from the fitted weights, word by word in plain Python."""
+    training = docs.where(F.pmod(F.crc32(F.col("doc_id").cast("string").cast("binary")), F.lit(7)) != 2).select(F.coalesce("text", F.lit("")).alias("text"))
+    fitted = maxent_lm.fit(training)
+    head, m = fitted.head, fitted.model
+    seen = Counter(w for i, t in pairs(texts) if not held_out(i) for w in [*brute.words((t or "").encode().lower().decode()), None])
+    once, twice = sum(c == 1 for c in seen.values()), sum(c == 2 for c in seen.values())
+    assert (head.once, head.twice, head.distinct) == (once, twice, len(seen))
+    weight = min(1.0, (2 * twice + 1) / (once + 1))
+
+    def hashes(words):
+        raw = b" ".join(w for w in words if w is not None)
+        got = maxent_lm.token_hashes(K.Slice(0, 1, np.frombuffer(raw, np.uint8), np.array([0, len(raw)])))[0]
+        return dict(zip([*[w for w in words if w is not None], None], got.tolist(), strict=True))
+
+    def softmax(bias, table, rows):
+        x = [sum(float(table[r][j]) for r in rows) + float(bias[j]) for j in range(len(bias))]
+        top = max(x)
+        total = math.log(sum(math.exp(v - top) for v in x)) + top
+        return [(v - total) / math.log(10) for v in x]
+
+    place = {int(w): i for i, w in enumerate(head.words)}
+    leaf_mass = Counter()
+    of = hashes(list(seen))
+    for w, c in seen.items():
+        if c == 1:
+            leaf_mass[of[w] >> (64 - m.leaf_bits) if m.leaf_bits else 0] += weight
+    got = by_id(maxent_lm.score(docs), "score")
+    for i, t in pairs(texts[:24] + texts[30:40]):
+        if texts[i] != t:
+            continue
+        words = [*brute.words((t or "").encode().lower().decode()), None]
+        mine, total = hashes(words), 0.0
+        h = np.array([mine[w] for w in words], np.uint64)
+        before = maxent_lm.contexts(h, np.array([0, len(h)]))
+        for k, w in enumerate(words):
+            at = place.get(mine[w])
+            cls = int(m.cls[at]) if at is not None else maxent_lm.CLASSES
+            near = before[:, k : k + 1]
+            total += softmax(m.class_bias, m.by_class, np.concatenate(maxent_lm.class_rows(m, near)))[cls]
+            if at is None:
+                total += math.log10(max(once, 1) / (max(once, 1) + sum(leaf_mass.values())))
+                continue
+            rank = int(m.rank[at]) if cls < maxent_lm.CLASSES else (mine[w] >> (64 - m.leaf_bits) if m.leaf_bits else 0)
+            for level in range(int(m.depth[cls])):
+                up = maxent_lm.STEP * (int(m.depth[cls]) - level)
+                node = int(m.first[cls, level]) + (rank >> up)
+                rows = np.concatenate(maxent_lm.choice_rows(m, near, np.array([0]), np.array([node]), int(level < maxent_lm.PAIR_LEVELS)))
+                assert len(rows) == (2 if level < maxent_lm.PAIR_LEVELS else 1)
+                total += softmax(m.node_bias[node], m.by_choice, rows)[rank >> (up - maxent_lm.STEP) & (maxent_lm.WIDTH - 1)]
+            if cls == maxent_lm.CLASSES:
+                total += math.log10(sum(leaf_mass.values()) / (max(once, 1) + sum(leaf_mass.values()))) + math.log10(weight / leaf_mass[rank])
+        assert got[i] == pytest.approx(total, rel=1e-3, abs=1e-2)
 
 
 def test_lm_odd_and_empty(odd, none, spark, texts):
@@ -179,9 +248,16 @@ def test_token_counts_and_cache(docs, texts, odd, none, spark):
     assert token_counts.count_tokens(none, tokenizer(BPE), cache).collect() == []
 
 
-def test_chunks_are_encoded_as_the_library_does():
-    import random
+def test_counts_of_later_batches_come_from_the_cache(docs, texts, spark):
+    cache = token_counts.fresh_cache(spark)
+    twice = docs.union(docs.withColumn("doc_id", F.col("doc_id") + 1000))
+    got = by_id(token_counts.count_tokens(twice, tokenizer(BPE), cache, 3), "n_tokens")
+    want = {i: len(ids) for i, ids in enumerate(library_ids(texts))}
+    assert got == want | {i + 1000: n for i, n in want.items()}
+    assert spark.read.parquet(cache).count() == len({t or "" for t in texts})
 
+
+def test_chunks_are_encoded_as_the_library_does():
     from keyroute.llm.bpe_chunks import ChunkEncoder
 
     rng = random.Random(2)
@@ -205,6 +281,9 @@ def test_coder_round_trip(n):
     step = range_coder.STRIDE * range_coder.LANES
     if n > step:
         assert (range_coder.decode_block(n, *parts, f, since=1, until=2) == ids[step : 2 * step]).all()
+    row = {"n_tokens": n} | b
+    assert np.concatenate([x for _, x in range_coder.ranges(row, f)]).tolist() == ids.tolist()
+    assert all((x == ids[at : at + len(x)]).all() and at < n - n // 4 and at + len(x) > n // 4 for at, x in range_coder.ranges(row, f, n // 4, n - n // 4))
 
 
 def test_ids_in_files(docs, texts, odd, none, spark):
@@ -215,6 +294,9 @@ def test_ids_in_files(docs, texts, odd, none, spark):
         ids = [*ids, 2]
         assert got[i] == (at, len(ids), zlib.crc32(np.array(ids, "<u4").tobytes()))
         at += len(ids)
+    every = [i for ids in library_ids(texts) for i in [*ids, 2]]
+    lo, hi = at // 3, at // 3 + 2 * range_coder.STRIDE
+    assert [(r["position"], r["id"]) for r in range_coder.read_span(spark, path, lo, hi).orderBy("position").collect()] == list(enumerate(every))[lo:hi]
     for df in (odd, none):
         path = fresh_path(spark, "ids")
         range_coder.write_ids(df, tokenizer(BPE), 2, path)
@@ -227,7 +309,9 @@ def test_ids_in_files(docs, texts, odd, none, spark):
 # --- decontamination ---
 
 
-def test_decontamination(spark, docs, texts, odd, none):
+@pytest.mark.parametrize("broadcast_bytes", [spaced_seeds.BROADCAST_BYTES, 0])
+def test_decontamination(spark, docs, texts, odd, none, monkeypatch, broadcast_bytes):
+    monkeypatch.setattr(spaced_seeds, "BROADCAST_BYTES", broadcast_bytes)
     passage = texts[23].split()[25:60]
     changed = [w if k % 9 else "other" for k, w in enumerate(passage)]
     items = [(1, " ".join(passage)), (2, " ".join(changed)), (3, texts[5]), (4, "no such words are in any of the texts at all here"), (5, None), (None, texts[6]), (7, "one two")]
@@ -380,3 +464,21 @@ def test_line_chunks(docs, texts, odd, none):
     assert line_chunks.report(none).collect() == []
     shorter = by_id(line_chunks.deduplicate(docs), "text", "n_chars")
     assert all(t is None or len(t) == n for t, n in shorter.values())
+
+
+def test_short_passages_lose_lines(spark):
+    """Runs of a few lines that another text has too: the share of them that loses a line, by length."""
+    rng = random.Random(4)
+
+    def line():
+        return " ".join(str(rng.randrange(10**6)) for _ in range(6))
+
+    shares = {2: 0.3, 3: 0.65, 4: 0.85, 6: 0.97}
+    for n, share in shares.items():
+        rows = []
+        for k in range(150):
+            passage = [line() for _ in range(n)]
+            rows += [(2 * k + j, "\n".join([line(), line(), *passage, line(), line()])) for j in range(2)]
+        got = by_id(line_chunks.report(spark.createDataFrame(rows, "doc_id long, text string")), "n_removed")
+        assert all(got[2 * k] == 0 and got[2 * k + 1] <= n for k in range(150))
+        assert sum(got[2 * k + 1] > 0 for k in range(150)) >= share * 150, n
