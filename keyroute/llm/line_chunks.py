@@ -29,18 +29,14 @@ def line_value(line: Column) -> Column:
     return F.conv(F.substring(F.md5(line), 1, 7), 16, 10).cast("long")
 
 
-def _is_boundary(values: Column) -> Column:
-    """For each line: is it a boundary?"""
+def _boundaries(values: Column) -> Column:
+    """Numbers, from 0, of the boundary lines among lines of the given values. values must be a column: as an
+    expression it would be computed anew for each line."""
 
     def at(i: Column, back: int) -> Column:
         return F.when(i >= back, F.get(values, i - back)).otherwise(F.lit(0))
 
-    return F.transform(values, lambda _, i: sum((at(i, k) * w for k, w in enumerate(WEIGHTS)), F.lit(0)) % 1_000_003 % ONE_IN != 0)
-
-
-def boundaries(lines: Column) -> Column:
-    """Numbers of the boundary lines, from 0."""
-    marks = _is_boundary(F.transform(lines, line_value))
+    marks = F.transform(values, lambda _, i: sum((at(i, k) * w for k, w in enumerate(WEIGHTS)), F.lit(0)) % 1_000_003 % ONE_IN != 0)
     return F.filter(F.transform(marks, lambda e, i: F.when(e, i)), lambda x: x.isNotNull())
 
 
@@ -50,12 +46,14 @@ def body(lines: Column, first: Column, n: Column) -> Column:
 
 def chunked(docs: DataFrame, text: str = "text") -> DataFrame:
     """docs' key columns with first line, number of lines and two hashes of the bytes of each chunk."""
-    lines = F.split(F.col(text), "\n", -1)
-    d = docs.withColumn("lines", lines).withColumn("stops", boundaries(F.col("lines")))
-    pairs = F.transform(F.slice("stops", 2, F.size("stops")), lambda stop, i: F.struct(F.get("stops", i).alias("first_line"), (stop - F.get("stops", i) + 1).alias("n_lines")))
-    d = d.where(F.size("stops") > 1).select(*[c for c in docs.columns if c != text], "lines", F.explode(pairs).alias("at"))
-    text_of = body(F.col("lines"), F.col("at.first_line"), F.col("at.n_lines"))
-    return d.select(*[c for c in docs.columns if c != text], "at.first_line", "at.n_lines", F.xxhash64(text_of).alias("h1"), F.crc32(text_of).alias("h2"))
+    keys = [c for c in docs.columns if c != text]
+    d = docs.withColumn("lines", F.split(F.col(text), "\n", -1)).withColumn("values", F.transform("lines", line_value))
+    d = d.withColumn("stops", _boundaries(F.col("values"))).withColumn("n", F.greatest(F.size("stops") - 1, F.lit(0)))
+    pairs = F.arrays_zip(F.slice("stops", 1, F.col("n")).alias("first"), F.slice("stops", 2, F.col("n")).alias("last"))
+    d = d.select(*keys, "lines", F.explode(pairs).alias("at"))
+    d = d.select(*keys, "lines", F.col("at.first").alias("first_line"), (F.col("at.last") - F.col("at.first") + 1).alias("n_lines"))
+    d = d.select(*keys, "first_line", "n_lines", body(F.col("lines"), F.col("first_line"), F.col("n_lines")).alias("body"))
+    return d.select(*keys, "first_line", "n_lines", F.xxhash64("body").alias("h1"), F.crc32("body").alias("h2"))
 
 
 def keyed(docs: DataFrame) -> DataFrame:
