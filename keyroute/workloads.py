@@ -47,7 +47,7 @@ def prototype_input(spark: SparkSession, sf_dir: str, rows: int = 192_000, n_sit
 def prototype(spark: SparkSession, sf_dir: str, rows: int = 192_000) -> dict[str, dict[str, float]]:
     """Wall time and Spark's counters of each phase of the prototype's sort."""
     df = prototype_input(spark, sf_dir, rows)
-    plan = krs.sort(df.drop(SITE).withColumn("s", df[SITE]), line_spec(), SiteSpec(SITES, expr=F.col("s")))
+    plan = krs.sort(df.withColumnRenamed(SITE, "s"), line_spec(), SiteSpec(SITES, expr=F.col("s")))
     return measure.run(plan)
 
 
