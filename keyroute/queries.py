@@ -10,6 +10,7 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from . import cost, functions, measure, streaming, workloads
+from .operators import boundaries as bounds
 from .operators import merge, relational as rel, sampling, schedule, sites, udf
 from .operators.gather import recover_rank
 from .plans import baselines, krs, pipeline, rrs
@@ -880,7 +881,7 @@ def stream_interval_join(spark, d):
 @query
 def stream_static_ranges(spark, d):
     spec = SortSpec(["value"], ties=["event_id"], columns=["event_id"])
-    cuts = rel.cuts_of(table(spark, d, "events").select("event_id", "value"), spec, 8)
+    cuts = bounds.exact(spec.select(table(spark, d, "events")), spec, 8)
     return streaming.finish(streaming.ranged(_events(spark, d), cuts)).groupBy("range_id").agg(F.count("*").alias("n"))
 
 
