@@ -20,6 +20,7 @@ from __future__ import annotations
 
 import functools
 import hashlib
+import itertools
 import re
 import struct
 import zlib
@@ -99,68 +100,119 @@ class PieceModel:
         self.floor = min((self.scores[i] for i in self.ids.values()), default=0.0) - 10.0
         self.automaton = ahocorasick.Automaton()
         for p, i in self.ids.items():
-            self.automaton.add_word(p, (i, len(p)))
+            self.automaton.add_word(p, (i, len(p), {}))  # {}: may it follow the piece of this number?
         self.automaton.make_automaton()
-        self._pairs: dict[tuple[int, int], bool] = {}
+        self.lengths, self._n_pairs = list(map(len, self.pieces)), 0
+        self._made: dict[int, tuple[list[float], list[str], list[str]] | None] = {}
         raw_of = {i: bytes([b]) for b, i in self.bytes.items()}
         hidden = [k not in (NORMAL, USER, BYTE, UNKNOWN) for k in kinds]
         self.raw = [b"" if h else raw_of.get(i, b" \xe2\x81\x87 " if i == self.unknown else p.replace(MARK, " ").encode()) for i, (p, h) in enumerate(zip(self.pieces, hidden, strict=True))]
 
-    def merged(self, text: str) -> list[int]:
-        """Ids by merging the neighbours of best rank again and again; the rule that segment() must meet."""
+    def _merges(self, text: str) -> Iterator[tuple[float, list[str]]]:
+        """Score and parts behind each merge of the neighbours of best rank."""
         parts = list(text)
-        while len(parts) > 1:
-            best = max(((self.scores[i], -k) for k in range(len(parts) - 1) if (i := self.ids.get(parts[k] + parts[k + 1])) is not None), default=None)
-            if best is None:
-                break
+        while best := max(((self.scores[i], -k) for k in range(len(parts) - 1) if (i := self.ids.get(parts[k] + parts[k + 1])) is not None), default=None):
             k = -best[1]
             parts[k : k + 2] = [parts[k] + parts[k + 1]]
+            yield best[0], parts
+
+    def merged(self, text: str) -> list[int]:
+        """Ids by merging the neighbours of best rank again and again; the rule that segment() must meet."""
+        parts = list(text)
+        for _, parts in self._merges(text):
+            pass
         return [self.ids.get(p, -1) for p in parts]
 
-    def _follows(self, a: int, b: int) -> bool:
-        """May piece b stand behind piece a (a = -1: at a start or behind a character without a piece)?"""
-        known = self._pairs.get((a, b))
-        if known is None:
-            if len(self._pairs) > PAIRS:
-                self._pairs.clear()
-            left = self.pieces[a] if a >= 0 else ""
-            known = self._pairs[a, b] = self.merged(left + self.pieces[b]) == ([a, b] if a >= 0 else [b])
-        return known
+    def _steps(self, piece: int) -> tuple[list[float], list[str], list[str]] | None:
+        """Scores of the merges that make a piece, and its first and last part before each and at the end; None if merging ends elsewhere."""
+        if piece not in self._made:
+            text = self.pieces[piece]
+            parts, scores, first, last = list(text), [], [text[0]], [text[-1]]
+            for score, parts in self._merges(text):
+                scores.append(score)
+                first.append(first[-1] if first[-1] == parts[0] else parts[0])
+                last.append(last[-1] if last[-1] == parts[-1] else parts[-1])
+            self._made[piece] = ([*scores, -np.inf], first, last) if parts == [text] else None
+        return self._made[piece]
 
-    def segment(self, text: str) -> list[int]:
+    def _follows(self, a: int, b: int) -> bool:
+        """May piece b stand behind piece a (a = -1: at a start or behind a character without a piece)?
+
+        That is, does merged() of the joined text give both? Either side goes its own steps, the better one first and
+        the left one of equals, until parts of the two merge or no step is left.
+        """
+        if self._n_pairs >= PAIRS:
+            self._n_pairs = 0
+            for _, _, known in self.automaton.values():
+                known.clear()
+        self._n_pairs += 1
+        right = self._steps(b)
+        if a < 0 or right is None:
+            return right is not None
+        left = self._steps(a)
+        if left is None:
+            return False
+        (gone, _, ends), (come, begins, _) = left, right
+        i = j = 0
+        while True:
+            across = self.ids.get(ends[i] + begins[j])
+            if across is not None and self.scores[across] > gone[i] and self.scores[across] >= come[j]:
+                return False
+            if gone[i] == come[j] == -np.inf:
+                return True
+            if gone[i] >= come[j]:
+                i += 1
+            else:
+                j += 1
+
+    def _merging(self, text: str) -> list[int]:
+        """The piece that ends at each position on the way there that merging takes; -1 behind a character without one.
+
+        Every match is met here, so it costs no call unless its pair is new.
+        """
+        last = [-1] * (len(text) + 1)
+        for at, (piece, size, known) in self.automaton.iter(text):
+            if last[at + 1] < 0:
+                before = last[at + 1 - size]
+                if before not in known:
+                    follows = self._follows(before, piece)  # may forget what is known
+                    known[before] = follows
+                if known[before]:
+                    last[at + 1] = piece
+        return last
+
+    def _scoring(self, text: str) -> list[int]:
+        """The piece that ends at each position on the way there of greatest score; -1 behind a character without one."""
         n = len(text)
-        last, since, best = [-1] * (n + 1), [0] * (n + 1), [0.0] + [-np.inf] * n
-        end = 0  # positions below are settled
-        bpe, scores, follows = self.kind == BPE, self.scores, self._follows
-        settled = 0
+        last, best = [-1] * (n + 1), [0.0] + [-np.inf] * n
+        scores, settled = self.scores, 0
 
-        def bare(i: int) -> None:
-            """A character without a piece, where nothing reaches position i."""
-            if since[i] == 0 and last[i] == -1 and best[i] == -np.inf:
-                since[i], best[i] = i - 1, best[i - 1] + self.floor
+        def settle(end: int) -> None:
+            nonlocal settled
+            for i in range(settled + 1, end):
+                if best[i] == -np.inf:
+                    best[i] = best[i - 1] + self.floor
+            settled = max(settled, end - 1)
 
-        for at, (piece, size) in self.automaton.iter(text):
+        for at, (piece, size, _) in self.automaton.iter(text):
             end = at + 1
-            while settled + 1 < end:
-                settled += 1
-                bare(settled)
-            start = end - size
-            if bpe:
-                if best[end] == -np.inf and follows(last[start], piece):
-                    last[end], since[end], best[end] = piece, start, 0.0
-            elif best[start] + scores[piece] > best[end]:
-                last[end], since[end], best[end] = piece, start, best[start] + scores[piece]
-        while settled < n:
-            settled += 1
-            bare(settled)
+            settle(end)
+            if best[end - size] + scores[piece] > best[end]:
+                last[end], best[end] = piece, best[end - size] + scores[piece]
+        return last
+
+    def segment(self, text: str) -> list[int]:
+        last = self._merging(text) if self.kind == BPE else self._scoring(text)
         out: list[int] = []
+        n, lengths = len(text), self.lengths
         while n:
-            if last[n] >= 0:
-                out.append(last[n])
+            piece = last[n]
+            if piece >= 0:
+                out.append(piece)
+                n -= lengths[piece]
             else:
-                raw = text[since[n] : n].encode()
-                out += [self.bytes[b] for b in reversed(raw)] if self.bytes else [self.unknown]
-            n = since[n]
+                out += [self.bytes[b] for b in reversed(text[n - 1].encode())] if self.bytes else [self.unknown]
+                n -= 1
         return out[::-1]
 
     def decode(self, ids: np.ndarray) -> str:
@@ -190,7 +242,7 @@ class PieceEncoder(ChunkEncoder):
     def _learn(self, chunks: list[str], number: int) -> None:
         ids = self._whole(chunks)
         length = np.fromiter(map(len, ids), np.int64, len(ids))
-        flat = np.fromiter((i for x in ids for i in x), np.int32, int(length.sum()))
+        flat = np.fromiter(itertools.chain.from_iterable(ids), np.int32, int(length.sum()))
         self._put(np.arange(number, number + len(chunks)), flat, np.cumsum(length) - length)
 
 

@@ -3,6 +3,7 @@
 import hashlib
 import math
 import random
+import sys
 import zlib
 from collections import Counter
 
@@ -16,6 +17,7 @@ from keyroute.llm.queries import tokenizer
 from keyroute.llm.store import fresh_path
 
 from . import brute
+from .conftest import sentence
 
 BPE, PIECES = "byte_bpe_50k.json", "piece_bpe_32k.model"
 
@@ -435,6 +437,43 @@ def test_pieces_equal_the_library(docs, texts, odd, none):
     assert piece_codec.report(none, tokenizer(PIECES)).collect() == []
 
 
+def test_pair_rule_is_that_of_merging():
+    model = piece_codec.PieceModel(tokenizer(PIECES))
+    rng, ids = random.Random(5), sorted(model.ids.values())
+    joins = [(rng.choice([-1, *rng.sample(ids, 3)]), rng.choice(ids)) for _ in range(3000)]
+    for i in rng.sample(ids, 1000):  # neighbours that merging may join
+        p = model.pieces[i]
+        joins += [(model.ids[p[:k]], model.ids[p[k:]]) for k in range(1, len(p)) if p[:k] in model.ids and p[k:] in model.ids]
+    seen = set()
+    for a, b in joins:
+        want = model.merged((model.pieces[a] if a >= 0 else "") + model.pieces[b]) == ([a, b] if a >= 0 else [b])
+        assert model._follows(a, b) == want, (a, b)
+        seen.add(want)
+    assert seen == {True, False}
+
+
+def test_matches_of_known_pairs_cost_no_call(monkeypatch):
+    """A word whose pairs of pieces are known takes a fixed number of calls, not some for each match or character."""
+    model = piece_codec.PieceModel(tokenizer(PIECES))
+    word = "▁" + sentence(random.Random(8), 40).replace(" ", "")
+    calls = [0]
+
+    def count(frame, event, arg):
+        calls[0] += event == "call"
+
+    first = model.segment(word)
+    sys.setprofile(count)
+    try:
+        again = model.segment(word)
+    finally:
+        sys.setprofile(None)
+    assert again == first == model.merged(word)
+    assert calls[0] <= 5
+    monkeypatch.setattr(piece_codec, "PAIRS", 7)  # forgets within the word
+    assert model.segment(word) == first
+    assert piece_codec.PieceModel(tokenizer(PIECES)).segment(word) == first
+
+
 def test_viterbi_of_a_unigram_model():
     model = piece_codec.PieceModel(tokenizer(PIECES))
     model.kind = piece_codec.UNIGRAM
