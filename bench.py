@@ -9,7 +9,6 @@ from __future__ import annotations
 import json
 import os
 import sys
-import time
 
 sys.path.insert(0, os.path.dirname(os.path.abspath(__file__)))
 
@@ -44,10 +43,8 @@ def main() -> None:
     seconds, moved = {}, {}
     for name, run in runs.items():
         noop(run())  # compiles
-        before, began = measure.stage_totals(spark), time.perf_counter()
-        noop(run())
-        seconds[name] = round(time.perf_counter() - began, 3)
-        moved[name] = round(measure.stage_totals(spark)["shuffle_write_mb"] - before["shuffle_write_mb"], 2)
+        got = measure.measured(spark, {name: lambda run=run: noop(run())})[name]
+        seconds[name], moved[name] = round(got["wall_s"], 3), round(got["shuffle_write_mb"], 2)
     rows = lines.count()
     print(json.dumps({"metric": "key-routed sort and companions, wall time", "value": round(sum(seconds.values()), 3), "unit": "sec", "queries": seconds, "shuffle_mb": moved, "sf": os.path.basename(SF_DIR.rstrip("/")), "rows_per_s_krs": round(rows / seconds["lineitem_krs"])}))
     spark.stop()

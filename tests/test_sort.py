@@ -293,3 +293,20 @@ def test_measured_phases(spark, small):
     got = measure.run(orders_plan(spark, small))
     assert set(got) == {"local_sort", "synchronisation", "merge", "return"}
     assert got["merge"]["shuffle_rows"] >= 1500
+
+
+def test_counters_are_those_of_a_phase_alone(spark):
+    """Also when Spark drops stages meanwhile, as it holds a thousand of them."""
+
+    def shuffles(jobs, steps=50):
+        for _ in range(jobs):
+            rows = spark.sparkContext._jsc.parallelize([1, 2], 1)
+            for _ in range(steps):
+                rows = rows.repartition(1)
+            assert rows.count() == 2
+
+    got = measure.measured(spark, {name: lambda: shuffles(12) for name in "abc"} | {"none": lambda: None})
+    assert [got[name]["shuffle_rows"] for name in got] == [1200, 1200, 1200, 0]
+    assert all(got[name]["shuffle_write_mb"] == pytest.approx(got["c"]["shuffle_write_mb"], rel=0.2) for name in "abc")
+    with pytest.raises(ValueError, match="retainedStages"):
+        measure.measured(spark, {"long": lambda: shuffles(24)})
