@@ -13,6 +13,9 @@ from . import boundaries as bounds
 from . import routing
 
 BROADCAST_ROWS = 1_000_000
+#: Joins that each task can finish with the whole of that side and a part of the other.
+RIGHT_SENT = ("inner", "cross", "left", "leftouter", "semi", "leftsemi", "anti", "leftanti")
+LEFT_SENT = ("inner", "cross", "right", "rightouter")
 
 
 def cuts_of(df: DataFrame, spec: SortSpec, ranges: int | None = None) -> bounds.Boundaries:
@@ -59,16 +62,27 @@ def merge_join(a: DataFrame, b: DataFrame, left: str, right: str, how: str = "in
 
 
 def join(a: DataFrame, b: DataFrame, on, how: str = "inner", strategy: str | None = None) -> DataFrame:
-    """strategy: broadcast (refused when b has over BROADCAST_ROWS rows), shuffle_hash, merge, or Spark's choice."""
+    """strategy: broadcast, shuffle_hash, merge, or Spark's choice.
+
+    broadcast: of the sides that this kind of join lets each task hold whole, the right one or else the left one, if it
+    has BROADCAST_ROWS rows at most. Where neither can be sent, Spark chooses; rows are the same in any case.
+    """
     if strategy == "broadcast":
-        if b.limit(BROADCAST_ROWS + 1).count() > BROADCAST_ROWS:
-            raise ValueError("the right side is too large to broadcast")
-        return a.join(F.broadcast(b), on, how)
+        kind = how.lower().replace("_", "")
+        if kind in RIGHT_SENT and _fits(b):
+            return a.join(F.broadcast(b), on, how)
+        if kind in LEFT_SENT and _fits(a):
+            return F.broadcast(a).join(b, on, how)
+        return a.join(b, on, how)
     return a.join(b.hint(strategy) if strategy else b, on, how)
 
 
+def _fits(df: DataFrame) -> bool:
+    return df.limit(BROADCAST_ROWS + 1).count() <= BROADCAST_ROWS
+
+
 def theta_join(a: DataFrame, b: DataFrame, condition: Column) -> DataFrame:
-    """Any condition, for small sides: the right one is broadcast behind join()'s check."""
+    """Any condition, for small sides: one of them is broadcast behind join()'s check."""
     return join(a, b, condition, "inner", "broadcast")
 
 

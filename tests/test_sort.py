@@ -143,6 +143,41 @@ def test_groups_combine_before_they_are_cut(spark, small):
     assert bounds.bounded_sample(rows.select("l_quantity"), 1).count() < 1500
 
 
+@pytest.mark.parametrize("how", ["inner", "left", "left_outer", "right", "rightouter", "full", "outer", "left_semi", "anti"])
+def test_a_broadcast_join_is_whole_whichever_side_is_large(spark, monkeypatch, how):
+    from keyroute.operators import relational as rel
+
+    a = spark.createDataFrame([(i, i % 7) for i in range(0, 60, 2)] + [(None, 1)], "x long, y int")
+    b = spark.createDataFrame([(i % 45, i) for i in range(0, 300, 3)] + [(None, 2)], "z long, w int")
+
+    def rows(df):
+        return sorted(map(repr, df.collect()))
+
+    def side(df):
+        return next((s for s in ("BuildRight", "BuildLeft") if s in df._jdf.queryExecution().executedPlan().toString()), None)
+
+    want = rows(a.join(b, a["x"] == b["z"], how))
+    threshold = spark.conf.get("spark.sql.autoBroadcastJoinThreshold")
+    spark.conf.set("spark.sql.autoBroadcastJoinThreshold", "-1")
+    try:
+        for most, inner in ((1000, "BuildRight"), (50, "BuildLeft"), (5, None)):  # both sides fit, the left one, none
+            monkeypatch.setattr(rel, "BROADCAST_ROWS", most)
+            got = rel.join(a, b, a["x"] == b["z"], how, "broadcast")
+            assert got.columns == a.join(b, a["x"] == b["z"], how).columns and rows(got) == want, most
+            assert how != "inner" or side(got) == inner
+    finally:
+        spark.conf.set("spark.sql.autoBroadcastJoinThreshold", threshold)
+
+
+def test_a_theta_join_of_large_sides_is_whole(spark, monkeypatch):
+    from keyroute.operators import relational as rel
+
+    a, b = spark.range(40).withColumnRenamed("id", "x"), spark.range(30).withColumnRenamed("id", "z")
+    for most in (50, 35, 5):
+        monkeypatch.setattr(rel, "BROADCAST_ROWS", most)
+        assert rel.theta_join(a, b, a["x"] > b["z"]).count() == rel.theta_join(b, a, a["x"] > b["z"]).count() == 435 + 300
+
+
 def test_owner_packing():
     counts = [50, 10, 10, 10, 10, 10]
     assert bounds.owners(counts, 2) == [0, 1, 0, 1, 0, 1]
