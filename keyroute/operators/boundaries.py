@@ -93,11 +93,16 @@ def equi_depth(samples: DataFrame, spec: SortSpec, ranges: int, weighted: bool =
     return _collect(last.select("tile", *[F.col(f"k.{n}").alias(n) for n in names]), spec, split)
 
 
-def exact(runs: DataFrame, spec: SortSpec, ranges: int) -> Boundaries:
-    """Cuts after each ranges-th part of all keys, by one distributed sort of the keys."""
+def exact(runs: DataFrame, spec: SortSpec, ranges: int, split: Sequence[str] = ()) -> Boundaries:
+    """Cuts after each ranges-th part of all keys, by one distributed sort of the keys.
+
+    Equal keys stay together, so ranges are even but for them; with columns to split by, which make rows unique, sizes
+    differ by one at most.
+    """
     from ..plans.order import numbered
 
-    placed = numbered(runs.select(*spec.names), spec.order())
+    names = [*spec.names, *split]
+    placed = numbered(runs.select(*names), [*spec.order(), *(F.col(c).asc_nulls_first() for c in split)])
     n = placed.count()
     size, more = divmod(n, ranges)
     ends, at = {}, 0
@@ -105,10 +110,10 @@ def exact(runs: DataFrame, spec: SortSpec, ranges: int) -> Boundaries:
         at += size + (tile <= more)
         ends[at] = tile
     if not n:
-        return Boundaries((), T.StructType([runs.schema[k] for k in spec.names]), spec)
-    tiles = F.create_map(*[F.lit(x) for pair in ends.items() for x in pair]) if ends else None
-    found = placed.where(F.col("pos").isin(list(ends))).withColumn("tile", tiles[F.col("pos").cast("int")]) if ends else placed.limit(0).withColumn("tile", F.lit(0))
-    return _collect(found, spec)
+        return Boundaries((), T.StructType([runs.schema[k] for k in names]), spec, tuple(split))
+    tiles = F.create_map(*[x for end, tile in ends.items() for x in (F.lit(end).cast("long"), F.lit(tile))]) if ends else None
+    found = placed.where(F.col("pos").isin(list(ends))).withColumn("tile", tiles[F.col("pos")]) if ends else placed.limit(0).withColumn("tile", F.lit(0))
+    return _collect(found, spec, split)
 
 
 def owners(counts: Sequence[int], n: int, strategy: str = "identity") -> list[int]:

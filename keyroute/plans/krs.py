@@ -70,7 +70,7 @@ class SortPlan:
     @cached_property
     def boundaries(self) -> bounds.Boundaries:
         if self.sample == "exact":
-            return bounds.exact(self.runs, self.spec, self.ranges)
+            return bounds.exact(self.runs, self.spec, self.ranges, (SITE, RANK) if self.tie_split else ())
         if self.tie_split:
             rows = self.runs.where(F.pmod(F.col(RANK), F.lit(self.rows_a_page)) == self.rows_a_page - 1)
             return bounds.equi_depth(bounds.sample_rows(rows), self.spec, self.ranges, split=(SITE, RANK))

@@ -87,6 +87,34 @@ def test_tie_split_evens_out_heavy_ties(spark):
     assert measure.balance_summary(parted)["most"] < 1.3
 
 
+@pytest.mark.parametrize("kind", ["equal", "odd"])
+def test_exact_cuts_that_part_ties_are_even(spark, kind):
+    df = frame(spark, kind, 407)
+    spec = SortSpec(["k"], ties=["id"], nulls_first=kind != "odd")
+    for ranges in (1, 300, 12):
+        plan = krs.sort(df, spec, at_sites("id", 5), ranges, sample="exact", tie_split=True)
+        sizes = [r["n_rows"] for r in measure.balance(plan).orderBy("range_id").collect()]
+        assert sizes == [407 // ranges + (i < 407 % ranges) for i in range(ranges)]
+    order = [r["id"] for r in plan.result().orderBy("pos").collect()]
+    assert order == [r["id"] for r in krs.sort(df, spec, at_sites("id", 5)).result().orderBy("pos").collect()]
+
+
+@pytest.mark.parametrize("n", [0, 5, 100])
+def test_skew_merge_balance_on_equal_prices(spark, tmp_path, n):
+    import duckdb
+
+    from keyroute.oracle import SQL
+    from keyroute.queries import QUERIES
+
+    path = f"{tmp_path}/orders.parquet"
+    rows = [(i, None if i % 11 == 0 else float(i % 3)) for i in range(n)]
+    spark.createDataFrame(rows, "o_orderkey long, o_totalprice double").coalesce(1).write.parquet(path)
+    got = QUERIES["skew_merge_balance"](spark, str(tmp_path)).collect()
+    c = duckdb.connect()
+    c.execute(f"CREATE VIEW orders AS SELECT * FROM read_parquet('{path}/*.parquet')")
+    assert sorted(map(tuple, got)) == sorted(c.execute(SQL["skew_merge_balance"]).fetchall())
+
+
 def test_staggering_helps_sites_in_step(spark, small):
     spec = SortSpec(["ts"], ties=["event_id"], columns=["event_id"])
     most = {}
